@@ -108,19 +108,26 @@ def hit_words(text: bytes, engines: list[WuManber]) -> tuple[int, set[bytes]]:
     return n, seen
 
 
+def packed_engines(items: list[tuple[str, str | None]], window: int) -> bytes:
+    found = windows_of(items, window)
+    return checked(pickle.dumps((found, [vars(e) for e in searchers(list(found))])), "a block of windows")
+
+
+def unpacked(data: bytes) -> tuple[dict[bytes, list[str]], list[WuManber]]:
+    owners, states = pickle.loads(data)
+    own = []
+    for state in states:
+        own.append(WuManber.__new__(WuManber))
+        own[-1].__dict__.update(state)
+    return owners, own
+
+
 def matches(docs: DataFrame, items: list[tuple[str, str | None]], window: int = WINDOW, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """HITS of every row against the windows of items."""
-    found = windows_of(items, window)
-    engines = searchers(list(found))
-    shipped = docs.sparkSession.sparkContext.broadcast(checked(pickle.dumps((found, [vars(e) for e in engines])), "a block of windows"))
+    shipped = docs.sparkSession.sparkContext.broadcast(packed_engines(items, window))
 
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        owners, states = pickle.loads(shipped.value)
-        own = []
-        for state in states:
-            e = WuManber.__new__(WuManber)
-            e.__dict__.update(state)
-            own.append(e)
+        owners, own = unpacked(shipped.value)
         for b in batches:
             n_words, n_hit, hit_items = [], [], []
             for text in b.column(1):
@@ -149,3 +156,17 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) ->
         "doc_id", "n_words", "n_hit", "items", F.size("items").cast("long").alias("n_items"),
         F.sha2(F.array_join("items", ",").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"),
     )
+
+
+def kept(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
+    """The rows of docs, with all their columns, that hold no window of the benchmark."""
+    shipped = docs.sparkSession.sparkContext.broadcast(packed_engines(items_of(benchmark), window))
+    at = docs.columns.index("text")
+
+    def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _, own = unpacked(shipped.value)
+        for b in batches:
+            texts = (b" %b " % b" ".join(words_of(t.as_py())) for t in b.column(at))
+            yield b.filter(pa.array([not any(True for e in own for _ in e.search(t)) for t in texts], pa.bool_()))
+
+    return docs.mapInArrow(find, docs.schema)

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from closegroups.llm import decontam, html, langid, media, packing, quality, toxicity, urlfilter
+from closegroups.llm import decontam, html, langid, media, neardup, packing, quality, substrings, toxicity, urlfilter
 from closegroups.llm.common import table
 
 
@@ -42,6 +42,24 @@ def op9_html_consensus(spark: SparkSession, sf_dir: str) -> DataFrame:
     return html.extracted(table(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_media_columns, op2_url_rules, op3_toxicity_grammar, op5_quality_bayes, op6_packing, op7_decontamination, op8_language_id, op9_html_consensus)}
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.deduplicated(table(spark, sf_dir, "documents"), digest_only=True).drop("text")
+
+
+def op10_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.near_duplicates(table(spark, sf_dir, "documents")).drop("digest")
+
+
+QUERIES = {f.__name__: f for f in (op1_media_columns, op2_url_rules, op3_toxicity_grammar, op4_substring_dedup, op5_quality_bayes, op6_packing, op7_decontamination, op8_language_id, op9_html_consensus, op10_near_duplicates)}
+
+
+
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES["pipeline"] = pipeline
 
 ORACLES: dict[str, str] = {}

@@ -23,6 +23,7 @@ from __future__ import annotations
 import math
 import pickle
 import re
+import zlib
 from collections import Counter
 from collections.abc import Iterator
 
@@ -31,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from closegroups.llm.common import checked, crc_of
+from closegroups.llm.common import checked, crc_of, saved
 
 BOUND = 8_000  # labelled rows of each class that are learned from, about
 FOLDS, HELD = 5, 0
@@ -187,8 +188,6 @@ def forms_of(text: str) -> set[str]:
 
 def near_copy_key(text: str) -> int:
     """Equal for most near copies: the three smallest word hashes."""
-    import zlib
-
     return hash(tuple(sorted({zlib.crc32(w.encode()) for w in text.split()})[:3])) & 0x7FFFFFFFFFFFFFFF
 
 
@@ -255,8 +254,6 @@ def train(docs: DataFrame, labels: DataFrame, bound: int = BOUND) -> dict:
         for b in batches:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array([near_copy_key(t.as_py()) for t in b.column(1)], pa.int64())], ["doc_id", "text", "toxic", "key"])
 
-    from closegroups.llm.common import saved
-
     sample = saved(rows.select("doc_id", "text", "toxic").mapInArrow(keyed, "doc_id long, text string, toxic int, key long").dropDuplicates(["key", "toxic"]), "toxic-sample")
     forms = learned_forms(sample)
     model = {"forms": forms, "weights": DEFAULT}
@@ -292,3 +289,18 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
 
 def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
     return score(docs, train(docs, labels))
+
+
+def kept(docs: DataFrame, model: dict, bound: float = 0.5) -> DataFrame:
+    """The rows of docs, with all their columns, that score below the bound."""
+    shipped = docs.sparkSession.sparkContext.broadcast(checked(pickle.dumps((model, composed())), "the grammar"))
+    at = docs.columns.index("text")
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own, table = pickle.loads(shipped.value)
+        lexicon, w = Lexicon(own["forms"]), np.array(own["weights"])
+        for b in batches:
+            logits = [w[0] + w[1:] @ np.log1p(channels(t.as_py() or "", lexicon, table)[0]) for t in b.column(at)]
+            yield b.filter(pa.array([bool(1 / (1 + np.exp(-x)) < bound) for x in logits], pa.bool_()))
+
+    return docs.mapInArrow(read, docs.schema)
