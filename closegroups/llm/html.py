@@ -22,8 +22,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from closegroups.llm.common import saved
 from closegroups.llm.urlfilter import host_of
 
+SENT_HOSTS = 100_000  # hosts whose winning paths, a few hundred bytes each, are sent to every task
+SALTS = 64
+
 VOTES = "host string, path string, weight double"
 TEXTS = "page_id long, url string, text string, n_chars long"
 
@@ -248,7 +252,13 @@ def extract(pages: DataFrame, winners: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], ["page_id", "url", "text", "n_chars"])
 
     own = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", F.col("html").cast("string").alias("html"), host_of(F.col("url")).alias("host"))
-    return own.join(winners, "host", "left").select("page_id", "url", "html", "winning").mapInArrow(read, TEXTS)
+    won = saved(winners, "winners")
+    if won.limit(SENT_HOSTS + 1).count() <= SENT_HOSTS:
+        both = own.join(F.broadcast(won), "host", "left")
+    else:  # each host's paths go to every salt, so that the pages of a hot host are dealt out
+        salts = won.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        both = own.withColumn("salt", F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int")).join(salts, ["host", "salt"], "left")
+    return both.select("page_id", "url", "html", "winning").mapInArrow(read, TEXTS)
 
 
 def extracted(pages: DataFrame) -> DataFrame:
