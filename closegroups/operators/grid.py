@@ -27,7 +27,7 @@ LEVELS = tuple(4**i for i in range(0, 21))
 
 
 def query_table(spark: SparkSession, queries: dict[int, GroupQuery]) -> DataFrame:
-    return spark.createDataFrame([(q, i, t) for q, query in queries.items() for i, t in enumerate(query.terms)], "query_id long, pos int, term int")
+    return spark.createDataFrame([(q, i, t) for q, query in queries.items() for i, t in enumerate(query.terms)], "query_id long, pos int, term long")
 
 
 def candidates(postings: DataFrame, terms: DataFrame, k: int = 1) -> DataFrame:
