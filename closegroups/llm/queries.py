@@ -62,4 +62,23 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES["pipeline"] = pipeline
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op4_substring_dedup": r"""
+WITH d AS MATERIALIZED (SELECT doc_id, coalesce(regexp_extract_all(text, '[^\x20\x09-\x0D]+'), []) AS w FROM documents),
+  win AS MATERIALIZED (SELECT doc_id, s, md5(array_to_string(w[s:s + 49], ' ')) AS h FROM (SELECT doc_id, w, unnest(range(1, len(w) - 48)) AS s FROM d WHERE len(w) >= 50)),
+  least AS MATERIALIZED (SELECT h, min(doc_id) AS owner FROM win GROUP BY h),
+  gone AS MATERIALIZED (SELECT DISTINCT doc_id, unnest(range(s, s + 50)) AS i FROM win JOIN least USING (h) WHERE owner < doc_id),
+  own AS MATERIALIZED (SELECT doc_id, i, w[i] AS x FROM (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM d)),
+  kept AS (SELECT own.doc_id, string_agg(x, ' ' ORDER BY own.i) AS t, count(*) AS n FROM own LEFT JOIN gone USING (doc_id, i) WHERE gone.i IS NULL GROUP BY own.doc_id)
+SELECT d.doc_id, cast(len(w) AS bigint) AS n_words, cast(len(w) - coalesce(n, 0) AS bigint) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256 FROM d LEFT JOIN kept USING (doc_id)""",
+    "op7_decontamination": r"""
+WITH lc AS (SELECT 'doc' AS kind, cast(doc_id AS varchar) AS id, text FROM documents UNION ALL SELECT 'item', cast(item_id AS varchar), text FROM benchmark),
+  w AS MATERIALIZED (SELECT kind, id, coalesce(regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+'), []) AS w FROM lc),
+  iw AS MATERIALIZED (SELECT DISTINCT id AS item, array_to_string(w[s:s + 9], ' ') AS x, least(len(w), 10) AS n FROM (SELECT id, w, unnest(range(1, greatest(len(w) - 9, 1) + 1)) AS s FROM w WHERE kind = 'item' AND len(w) > 0)),
+  dw AS MATERIALIZED (SELECT id, s, n, array_to_string(w[s:s + n - 1], ' ') AS x FROM (SELECT id, w, n, unnest(range(1, len(w) - n + 2)) AS s FROM w, (SELECT DISTINCT n FROM iw) WHERE kind = 'doc' AND len(w) >= n)),
+  hit AS MATERIALIZED (SELECT dw.id, s, dw.n, item FROM dw JOIN iw ON dw.x = iw.x AND dw.n = iw.n),
+  words AS (SELECT id, count(*) AS n_hit FROM (SELECT DISTINCT id, unnest(range(s, s + n)) AS i FROM hit) GROUP BY id),
+  items AS (SELECT id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS l FROM (SELECT DISTINCT id, item FROM hit) GROUP BY id)
+SELECT cast(w.id AS bigint) AS doc_id, cast(len(w.w) AS bigint) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(l, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM w LEFT JOIN words USING (id) LEFT JOIN items USING (id) WHERE kind = 'doc'""",
+}

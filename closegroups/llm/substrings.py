@@ -204,7 +204,8 @@ def removals(docs: DataFrame, window: int = WINDOW, mini: int = MINI, crowd: int
     """(row, cuts): merged spans [first word, end) that leave each row; docs has row, doc_id (never null) and text."""
     own = saved(runs(docs, window, mini), "runs")
     by_mini = own.groupBy("mini").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.approx_count_distinct("doc_id", 0.2).alias("docs"))
-    shared = by_mini.where("lo != hi").select("mini", (F.col("docs") >= crowd).alias("crowd"))
+    # Written, so that both sides of the next join are plain exchanges, which Spark splits where a minimiser is hot.
+    shared = saved(by_mini.where("lo != hi").select("mini", (F.col("docs") >= crowd).alias("crowd")), "shared")
     need = own.join(shared, "mini").groupBy("row").agg(F.collect_set(F.struct("mini", "start", "n", "crowd")).alias("own"))
     wanted = docs.join(need, "row").select("row", "doc_id", "text", "own")
     strings = packed_strings(wanted, window).repartition("bucket").sortWithinPartitions("bucket")
