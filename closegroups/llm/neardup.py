@@ -7,8 +7,9 @@ bucket key.  Texts that share an order of k-mers share buckets, so the sketch fo
 
 Exact copies are one node.  In each bucket the nodes are compared with its first node,
 not with each other; verified links are joined to components, and a bucket whose nodes lie in
-one component is done.  Of a bucket that is not, the first node has been compared with all others and leaves,
-and the rest goes on, so no pair of a bucket is skipped but those already connected.
+one component is done.  Of a bucket that is not, the first `HEADS` nodes are compared with all
+others that are not connected to them and then leave, and the rest goes on, so no pair of a bucket is skipped but those already connected
+or of lengths that cannot reach the bound.
 
 A candidate pair is verified by banded alignment of the two k-mer sequences:
 with L aligned of n and m, the similarity is L / (n + m - L); pairs of 0.8 or more are links.
@@ -28,6 +29,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from closegroups.llm.common import saved
 
@@ -35,6 +37,7 @@ K = 5
 SIMILARITY = 0.8
 PICK, HASHES = 4, 24  # a pair of similarity 0.8 misses all buckets with a chance of 3 in a million
 CHUNK = 1 << 15
+HEADS = 64  # nodes of an open bucket that are compared with the rest in one round
 
 ODD = np.random.default_rng(2024).integers(1, 1 << 63, HASHES, dtype=np.uint64) | np.uint64(1)
 MIX1, MIX2, MIX3 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
@@ -97,6 +100,12 @@ def sketch(text: str) -> list[int]:
     return key.view(np.int64).tolist()
 
 
+def size_of(text: str) -> int:
+    """Number of k-mers."""
+    n = len(text.encode("utf-8", "surrogatepass").split())
+    return max(1, n - K + 1) if n else 0
+
+
 # --- verification ------------------------------------------------------------------------------------------------
 
 
@@ -157,14 +166,14 @@ def digest(text: Column) -> Column:
 
 
 def sketched(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
-    """(uid, doc_id, digest, keys) of every row; uid is fixed once this is written."""
+    """(uid, doc_id, digest, keys, size) of every row; uid is fixed once this is written."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([sketch(t.as_py()) for t in b.column(2)], pa.list_(pa.int64()))], ["doc_id", "digest", "keys"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([sketch(t.as_py()) for t in b.column(2)], pa.list_(pa.int64())), pa.array([size_of(t.as_py()) for t in b.column(2)], pa.int64())], ["doc_id", "digest", "keys", "size"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), digest(F.col(text_col)).alias("digest"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    return rows.mapInArrow(read, "doc_id long, digest binary, keys array<long>").select(F.monotonically_increasing_id().alias("uid"), "*")
+    return rows.mapInArrow(read, "doc_id long, digest binary, keys array<long>, size long").select(F.monotonically_increasing_id().alias("uid"), "*")
 
 
 def verified(pairs: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
@@ -216,11 +225,12 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
     The class of a text is named by its smallest doc_id; keep is true for the rows with that id and that text.
     """
     rows = saved(sketched(docs, id_col, text_col), "sketches")
-    nodes = saved(rows.groupBy("digest").agg(F.min("uid").alias("node"), F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n"), F.first("keys").alias("keys")), "nodes")
-    buckets = nodes.select("node", F.explode("keys").alias("key"))
-    shared = buckets.groupBy("key").agg(F.count(F.lit(1)).alias("size"), F.min("node").alias("lead")).where("size > 1")
-    member = saved(buckets.join(shared, "key").select("key", "node", "lead"), "members")
-    first = member.where("node != lead").groupBy(F.col("node").alias("a")).agg(F.min("lead").alias("b"))
+    nodes = saved(rows.groupBy("digest").agg(F.min("uid").alias("node"), F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n"), F.first("keys").alias("keys"), F.first("size").alias("size")), "nodes")
+    buckets = nodes.select("node", "size", F.explode("keys").alias("key"))
+    shared = saved(buckets.groupBy("key").agg(F.count(F.lit(1)).alias("held"), F.min(F.struct("node", "size")).alias("lead")).where("held > 1"), "buckets")
+    member = saved(buckets.join(shared, "key").select("key", "node", "size", "lead"), "members")
+    alike = lambda x, y: F.least(x, y) >= F.greatest(x, y) * bound - 1e-9  # noqa: E731  needed for any similarity of the bound
+    first = member.where((F.col("node") != F.col("lead.node")) & alike(F.col("size"), F.col("lead.size"))).groupBy(F.col("node").alias("a")).agg(F.min("lead.node").alias("b"))
     involved = nodes.join(member.select("node").distinct(), "node", "left_semi").select("node", "rep", "digest")
     source = docs.select(F.col(id_col).cast("long").alias("rep"), digest(F.col(text_col)).alias("digest"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     same = source["rep"].eqNullSafe(involved["rep"]) & (source["digest"] == involved["digest"])
@@ -228,20 +238,22 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
 
     tried = saved(first, "pairs")
     links = saved(verified(tried, texts, bound), "verified")
-    active = member.select("key", "node")
+    active = member.select("key", "node", "size")
     comp = components(links)
     while True:
-        # Of each bucket that lies in several components: its first node against all that are not connected to it.
-        now = active.join(comp, "node", "left").select("key", "node", F.coalesce("comp", "node").alias("comp"))
-        heads = now.groupBy("key").agg(F.min("node").alias("lead"), F.min_by("comp", "node").alias("lead_comp"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi")
-        open_ = saved(now.join(heads.select("key", "lead", "lead_comp"), "key").where("node != lead"), "open")
+        now = active.join(comp, "node", "left").select("key", "node", "size", F.coalesce("comp", "node").alias("comp"))
+        apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
+        open_ = saved(now.join(apart, "key"), "open")
         if not open_.limit(1).count():
             break
-        pairs = open_.where("comp != lead_comp").select(F.col("node").alias("a"), F.col("lead").alias("b")).distinct()
+        nth = F.row_number().over(Window.partitionBy("key").orderBy("node"))  # limited in each partition before the shuffle
+        heads = saved(open_.withColumn("nth", nth).where(F.col("nth") <= HEADS).select("key", F.col("node").alias("head"), F.col("comp").alias("head_comp"), F.col("size").alias("head_size")), "heads")
+        met = open_.join(heads, "key").where((F.col("node") > F.col("head")) & (F.col("comp") != F.col("head_comp")) & alike(F.col("size"), F.col("head_size")))
+        pairs = met.select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()
         pairs = saved(pairs.join(tried, ["a", "b"], "left_anti"), "pairs")
         more = saved(verified(pairs, texts, bound), "verified")
         tried = tried.union(pairs)
-        active = open_.select("key", "node")
+        active = open_.join(heads, (open_["key"] == heads["key"]) & (open_["node"] == heads["head"]), "left_anti").select("key", "node", "size")
         if more.limit(1).count():
             links = links.union(more)
             comp = components(links)
