@@ -239,7 +239,7 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
     tried = saved(first, "pairs")
     links = saved(verified(tried, texts, bound), "verified")
     active = member.select("key", "node", "size")
-    comp = components(links)
+    comp, n_heads = components(links), 1  # the first round joins most of a class to one node
     while True:
         now = active.join(comp, "node", "left").select("key", "node", "size", F.coalesce("comp", "node").alias("comp"))
         apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
@@ -247,12 +247,12 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
         if not open_.limit(1).count():
             break
         nth = F.row_number().over(Window.partitionBy("key").orderBy("node"))  # limited in each partition before the shuffle
-        heads = saved(open_.withColumn("nth", nth).where(F.col("nth") <= HEADS).select("key", F.col("node").alias("head"), F.col("comp").alias("head_comp"), F.col("size").alias("head_size")), "heads")
+        heads = saved(open_.withColumn("nth", nth).where(F.col("nth") <= n_heads).select("key", F.col("node").alias("head"), F.col("comp").alias("head_comp"), F.col("size").alias("head_size")), "heads")
         met = open_.join(heads, "key").where((F.col("node") > F.col("head")) & (F.col("comp") != F.col("head_comp")) & alike(F.col("size"), F.col("head_size")))
         pairs = met.select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()
         pairs = saved(pairs.join(tried, ["a", "b"], "left_anti"), "pairs")
         more = saved(verified(pairs, texts, bound), "verified")
-        tried = tried.union(pairs)
+        tried, n_heads = tried.union(pairs), HEADS
         active = open_.join(heads, (open_["key"] == heads["key"]) & (open_["node"] == heads["head"]), "left_anti").select("key", "node", "size")
         if more.limit(1).count():
             links = links.union(more)

@@ -191,17 +191,12 @@ def near_copy_key(text: str) -> int:
     return hash(tuple(sorted({zlib.crc32(w.encode()) for w in text.split()})[:3])) & 0x7FFFFFFFFFFFFFFF
 
 
-def marked(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Learning rows (doc_id, text, toxic): labels of the held-out fifth are left out, and the larger label wins."""
+def sampled_marks(labels: DataFrame, bound: int) -> DataFrame:
+    """(doc_id, toxic) of about `bound` labelled rows of each class, chosen by a hash of their id; the held-out fifth is left out, and the larger label wins."""
     marks = labels.where(F.col("toxic").isNotNull() & (crc_of(F.col("doc_id")) % FOLDS != HELD)).groupBy("doc_id").agg(F.max((F.col("toxic") > 0).cast("int")).alias("toxic"))
-    return docs.select("doc_id", "text").join(marks, "doc_id").where(F.col("text").isNotNull())
-
-
-def sampled(rows: DataFrame, bound: int) -> DataFrame:
-    """About `bound` rows of each class, chosen by a hash of their id."""
-    sizes = {r.toxic: r.n for r in rows.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
+    sizes = {r.toxic: r.n for r in marks.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     share = F.when(F.col("toxic") == 1, min(1.0, bound / max(1, sizes.get(1, 0)))).otherwise(min(1.0, bound / max(1, sizes.get(0, 0))))
-    return rows.where(F.crc32(F.concat(F.lit("sample"), F.col("doc_id").cast("string")).cast("binary")) / float(1 << 32) < share)
+    return marks.where(F.crc32(F.concat(F.lit("sample"), F.col("doc_id").cast("string")).cast("binary")) / float(1 << 32) < share)
 
 
 def learned_forms(sample: DataFrame) -> dict[str, float]:
@@ -248,7 +243,8 @@ def logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.
 
 
 def train(docs: DataFrame, labels: DataFrame, bound: int = BOUND) -> dict:
-    rows = sampled(marked(docs, labels), bound)
+    # The sample's ids, a few numbers each, go to the texts; the texts stay where they are.
+    rows = docs.select("doc_id", "text").where(F.col("text").isNotNull()).join(F.broadcast(sampled_marks(labels, bound)), "doc_id")
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
