@@ -7,8 +7,10 @@ bucket key.  Texts that share an order of k-mers share buckets, so the sketch fo
 
 Exact copies are one node.  In each bucket the nodes are compared with its first node,
 not with each other; verified links are joined to components, and a bucket whose nodes lie in
-one component is done.  Of a bucket that is not, the first `HEADS` nodes are compared with all
-others that are not connected to them and then leave, and the rest goes on, so no pair of a bucket is skipped but those already connected
+one component is done.  The nodes of the buckets that are not (a common passage makes unlike texts
+meet) are dealt anew, by their rarest k-mers: two texts of the wanted similarity share one among the rarest fifth of either's, and
+a common passage is none of those.  In these buckets the first node, and then `HEADS` nodes a round, are compared with all
+others that are not connected to them and leave, so no pair is skipped but those already connected
 or of lengths that cannot reach the bound.
 
 A candidate pair is verified by banded alignment of the two k-mer sequences:
@@ -197,6 +199,26 @@ def verified(pairs: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
     return two.select("a", "b", "text_a", "text_b").mapInArrow(check, "a long, b long, similarity double")
 
 
+def rare_buckets(nodes: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
+    """(key, node, size): each node under the rarest of its labelled k-mers, as many as two texts within the bound can't both avoid.
+
+    With n k-mers, at least bound * n must be shared, so one is among the first n - bound * n + 1 in any common order; here the order is by frequency.
+    """
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([labelled(kmers(t.as_py())).view(np.int64).tolist() for t in b.column(1)], pa.list_(pa.int64()))], ["node", "keys"])
+
+    own = texts.join(nodes.select("node").distinct(), "node", "left_semi").select("node", "text").mapInArrow(read, "node long, keys array<long>")
+    one = saved(own.select("node", F.size("keys").cast("long").alias("size"), F.explode("keys").alias("key")), "kmers")
+    held = saved(one.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), "frequencies")
+    w = Window.partitionBy("node")
+    nth, shared = F.row_number().over(w.orderBy("held", "key")), F.count(F.lit(1)).over(w)
+    ranked = one.join(held, "key").withColumn("nth", nth).withColumn("shared", shared)
+    first = F.col("size") - F.ceil(F.col("size") * F.lit(bound) - 1e-9) + 1 - (F.col("size") - F.col("shared"))  # k-mers of one text alone come before all shared ones
+    return ranked.where(F.col("nth") <= first).select("key", "node", "size")
+
+
 def components(links: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
     """(node, comp) of every node that a link touches: comp is the smallest node connected to it.
 
@@ -239,13 +261,16 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
     tried = saved(first, "pairs")
     links = saved(verified(tried, texts, bound), "verified")
     active = member.select("key", "node", "size")
-    comp, n_heads = components(links), 1  # the first round joins most of a class to one node
+    comp, n_heads, dealt = components(links), 1, False
     while True:
         now = active.join(comp, "node", "left").select("key", "node", "size", F.coalesce("comp", "node").alias("comp"))
         apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
         open_ = saved(now.join(apart, "key"), "open")
         if not open_.limit(1).count():
             break
+        if not dealt:
+            active, dealt = saved(rare_buckets(open_, texts, bound), "rare"), True
+            continue
         nth = F.row_number().over(Window.partitionBy("key").orderBy("node"))  # limited in each partition before the shuffle
         heads = saved(open_.withColumn("nth", nth).where(F.col("nth") <= n_heads).select("key", F.col("node").alias("head"), F.col("comp").alias("head_comp"), F.col("size").alias("head_size")), "heads")
         met = open_.join(heads, "key").where((F.col("node") > F.col("head")) & (F.col("comp") != F.col("head_comp")) & alike(F.col("size"), F.col("head_size")))
