@@ -286,6 +286,18 @@ for _d in (2, 3, 4):
     for _m in (3, 5, 7):
         group(f"w4_dm{_d}_m{_m}", f"li4_{_d}", first(_m), strategy="grid" if _m != 5 else "tree", leaf=4096)
     group(f"w4_emb_d{_d}", f"emb{_d}", [0, 1, 2])
+_FACETS = ["brand:Brand#2", "name:small", "noun:ring", "type:ECONOMY", "flag:R", "status:O"]
+
+
+def _parts_kd6(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Six natural keywords an object; the text keywords are numbered by a hash on both sides."""
+    register(spark, sf_dir, "lineitem", "part")
+    own = spark.sql(sql_of("lp")).dropna().withColumn("term", F.xxhash64("term"))
+    asked = spark.createDataFrame([(0, i, w) for i, w in enumerate(_FACETS)], "query_id long, pos int, word string")
+    return flat(grid.closest_groups(own, asked.select("query_id", "pos", F.xxhash64("word").alias("term")), len(_FACETS)), len(_FACETS))
+
+
+add("w3_parts_kd6", _parts_kd6, oracles.chain("lp", [f"'{w}'" for w in _FACETS]))
 group("w4_emb_d8", "emb8", [0, 1, 2])
 group("w4_emb_d64", "emb64", [0, 1, 2])
 group("w4_products", "prod", [1, 2, 3])

@@ -7,6 +7,7 @@ for each query keyword they hold, and their own box is the union of those.
 
 from __future__ import annotations
 
+from bisect import bisect_left, bisect_right
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
 from itertools import combinations
@@ -238,11 +239,13 @@ def expand(lists: list[list[Child]], rules: Rules, how: str = "product") -> list
 def solve(tuples: list[tuple[int, int, int, tuple]], m: int, delta: float, metric: str, leaves: int) -> tuple | None:
     """Best group (d, ids) among (keyword, leaf, obj_id, point) of a leaf set, each leaf giving at least one; ties by ids.
 
-    Branch and bound: keywords with fewest tuples first, partial groups beyond the best diameter are cut.
+    Branch and bound: keywords with fewest tuples first, partial groups beyond the best diameter are cut, and
+    only tuples within the best diameter of all chosen ones along the first axis are looked at.
     """
-    lists = [sorted((o, p, leaf) for k, leaf, o, p in tuples if k == i) for i in range(m)]
+    lists = [sorted((p, o, leaf) for k, leaf, o, p in tuples if k == i) for i in range(m)]
     if not all(lists):
         return None
+    firsts = [[p[0] for p, _, _ in own] for own in lists]
     order = sorted(range(m), key=lambda i: len(lists[i]))
     best: list = [delta, None]
     chosen: list = [None] * m
@@ -251,19 +254,21 @@ def solve(tuples: list[tuple[int, int, int, tuple]], m: int, delta: float, metri
         gaps = [abs(x - y) for x, y in zip(p, q, strict=True)]
         return sum(g * g for g in gaps) if metric == "l2" else sum(gaps) if metric == "l1" else max(gaps)
 
-    def go(depth: int, d: float, used: frozenset) -> None:
+    def go(depth: int, d: float, used: frozenset, low: float, high: float) -> None:
         if depth == m:
             ids = tuple(c[0] for c in chosen)
             if len(used) == leaves and (d < best[0] or (d == best[0] and (best[1] is None or ids < best[1]))):
                 best[0], best[1] = d, ids
             return
         i = order[depth]
-        for o, p, leaf in lists[i]:
+        reach = best[0] ** 0.5 * (1 + 1e-12) if metric == "l2" else best[0]
+        own = lists[i] if not depth else lists[i][bisect_left(firsts[i], high - reach) : bisect_right(firsts[i], low + reach)]
+        for p, o, leaf in own:
             now = max([d, *(dist(p, chosen[order[j]][1]) for j in range(depth))])
             if now <= best[0] and leaves - len(used | {leaf}) <= m - depth - 1:
                 chosen[i] = (o, p)
-                go(depth + 1, now, used | {leaf})
+                go(depth + 1, now, used | {leaf}, min(low, p[0]), max(high, p[0]))
         chosen[i] = None
 
-    go(0, 0, frozenset())
+    go(0, 0, frozenset(), float("inf"), float("-inf"))
     return None if best[1] is None else (best[0], best[1])

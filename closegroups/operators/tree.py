@@ -63,7 +63,9 @@ def solve_leaves(frontier: DataFrame, index: Index, terms: DataFrame, m: int, me
     """(query_id, d, ids): the best group of each leaf set within its delta."""
     axes = index.axes
     own = frontier.select("query_id", "delta", F.size("members").alias("leaves"), F.xxhash64("query_id", "members").alias("set_id"), F.explode("members").alias("leaf"))
-    rows = own.join(index.tuples.join(terms, "term"), ["query_id", "leaf"]).select("query_id", "set_id", "delta", "leaves", "leaf", "pos", "obj_id", F.array(*axes).alias("p"))
+    # Tuples of one keyword at one place stand for each other; the smallest id does.
+    places = index.tuples.join(terms, "term").groupBy("query_id", "leaf", "pos", *axes).agg(F.min("obj_id").alias("obj_id"))
+    rows = own.join(places, ["query_id", "leaf"]).select("query_id", "set_id", "delta", "leaves", "leaf", "pos", "obj_id", F.array(*axes).alias("p"))
 
     def kernel(key, pdf: pd.DataFrame) -> pd.DataFrame:
         tuples = [(int(k), int(leaf), int(o), tuple(map(int, p))) for k, leaf, o, p in zip(pdf["pos"], pdf["leaf"], pdf["obj_id"], pdf["p"], strict=True)]

@@ -33,7 +33,7 @@ _DEDUP = "(SELECT *, row_number() OVER (PARTITION BY l_orderkey, l_linenumber OR
 
 
 def sql_of(view: str, dialect: str = "spark") -> str:
-    """The SELECT of a view: ev, ev_kd<n>, li<TK>, li4_<d>, ord, ord_ps, emb<d>, prod, cu, doc, lp."""
+    """The SELECT of a view: ev, ev_kd<n>, li<TK>, li4_<d>, ord, ord_ps, emb<d>, prod, cu, doc; lp has text terms."""
     f = _SPARK if dialect == "spark" else _DUCK
     key = f["key"].format("props")
     if view == "ev":
@@ -42,6 +42,12 @@ def sql_of(view: str, dialect: str = "spark") -> str:
         n = int(view[5:])
         shifts = " UNION ALL ".join(f"SELECT {j} AS j" for j in range(n))
         return f"SELECT obj_id, c0, c1, cast((term + s.j * (1 + obj_id % 16)) % 100 AS int) AS term FROM ({sql_of('ev', dialect)}) e CROSS JOIN ({shifts}) s"
+    if view == "lp":
+        days = f["days"].format("1995-01-01", "l_shipdate")
+        first, second = ("split(p_name, ' ')[0]", "split(p_name, ' ')[1]") if dialect == "spark" else ("split_part(p_name, ' ', 1)", "split_part(p_name, ' ', 2)")
+        facets = {"brand": "p_brand", "type": "p_type", "name": first, "noun": second, "flag": "l_returnflag", "status": "l_linestatus"}
+        base = f"SELECT 8 * l_orderkey + l_linenumber AS obj_id, cast(floor(l_extendedprice) AS bigint) AS c0, cast(40 * {days} AS bigint) AS c1, q.*, part.* FROM {_DEDUP} q JOIN part ON l_partkey = p_partkey WHERE rn = 1"
+        return " UNION ALL ".join(f"SELECT obj_id, c0, c1, concat('{k}:', {x}) AS term FROM ({base}) b" for k, x in facets.items())
     if view.startswith("li4_"):
         d = int(view[4:])
         axes = ["cast(2000 * l_quantity AS bigint)", "cast(floor(l_extendedprice) AS bigint)", "cast(10000 * round(100 * l_discount) AS bigint)", "cast(12500 * round(100 * l_tax) AS bigint)"][:d]
