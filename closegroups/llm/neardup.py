@@ -9,8 +9,8 @@ Exact copies are one node.  In each bucket the nodes are compared with its first
 not with each other; verified links are joined to components, and a bucket whose nodes lie in
 one component is done.  The nodes of the buckets that are not (a common passage makes unlike texts
 meet) are dealt anew, by their rarest k-mers: two texts of the wanted similarity share one among the rarest fifth of either's, and
-a common passage is none of those.  In these buckets the first node, and then `HEADS` nodes a round, are compared with all
-others that are not connected to them and leave, so no pair is skipped but those already connected
+a common passage is none of those.  In these buckets the first node, then the next two, then four and so on up to `HEADS` a round, are
+compared with all others that are not connected to them and leave, so no pair is skipped but those already connected
 or of lengths that cannot reach the bound.
 
 A candidate pair is verified by banded alignment of the two k-mer sequences:
@@ -210,11 +210,12 @@ def rare_buckets(nodes: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([labelled(kmers(t.as_py())).view(np.int64).tolist() for t in b.column(1)], pa.list_(pa.int64()))], ["node", "keys"])
 
     own = texts.join(nodes.select("node").distinct(), "node", "left_semi").select("node", "text").mapInArrow(read, "node long, keys array<long>")
-    one = saved(own.select("node", F.size("keys").cast("long").alias("size"), F.explode("keys").alias("key")), "kmers")
+    one = saved(own.select("node", F.explode("keys").alias("key")), "kmers")
+    sizes = nodes.groupBy("node").agg(F.first("size").alias("size"))
     held = saved(one.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), "frequencies")
     w = Window.partitionBy("node")
     nth, shared = F.row_number().over(w.orderBy("held", "key")), F.count(F.lit(1)).over(w)
-    ranked = one.join(held, "key").withColumn("nth", nth).withColumn("shared", shared)
+    ranked = one.join(held, "key").withColumn("nth", nth).withColumn("shared", shared).join(sizes, "node")
     first = F.col("size") - F.ceil(F.col("size") * F.lit(bound) - 1e-9) + 1 - (F.col("size") - F.col("shared"))  # k-mers of one text alone come before all shared ones
     return ranked.where(F.col("nth") <= first).select("key", "node", "size")
 
@@ -277,7 +278,7 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
         pairs = met.select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()
         pairs = saved(pairs.join(tried, ["a", "b"], "left_anti"), "pairs")
         more = saved(verified(pairs, texts, bound), "verified")
-        tried, n_heads = tried.union(pairs), HEADS
+        tried, n_heads = tried.union(pairs), min(HEADS, 2 * n_heads)  # few at first, since each round connects most of what is left
         active = open_.join(heads, (open_["key"] == heads["key"]) & (open_["node"] == heads["head"]), "left_anti").select("key", "node", "size")
         if more.limit(1).count():
             links = links.union(more)
