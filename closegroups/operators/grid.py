@@ -126,7 +126,7 @@ def initial_bound(cand: DataFrame, m: int, metric: str = "l2", how: str = "ancho
     if how == "cell" and k == 1:
         return cell_bound(cand, m, metric)
     axes = axes_of(cand)
-    start = cell_bound(cand, m, metric) if k == 1 else extent_bound(cand, metric)
+    start = saved(cell_bound(cand, m, metric) if k == 1 else extent_bound(cand, metric), "start")  # a row a query, used twice
     anchors = cand.join(rarest(cand), "query_id").where(F.col("pos") == F.col("apos")).drop("pos")
     if how == "sample":
         anchors = anchors.where(F.pmod(F.xxhash64("obj_id"), F.lit(1000)) < int(1000 * share))

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from closegroups import api, measures
 from closegroups.api import closest_group
 from closegroups.functions.bands import pairs_within
+from closegroups.functions.shared import saved
 from closegroups.model import GroupQuery, to_postings, vocabulary
 from closegroups.operators import baselines, grid, tree
 from closegroups.plans.index import append, build_index, open_index
@@ -121,7 +122,7 @@ def test_metamorphic(spark, random_rows):
 
 def test_anchor_bound_is_within_twice_the_optimum(spark, random_rows):
     for terms in ((0, 1, 2, 3, 4),):
-        cand = grid.candidates(points(spark, random_rows[:160]), grid.query_table(spark, {0: GroupQuery(terms)}))
+        cand = saved(grid.candidates(points(spark, random_rows[:160]), grid.query_table(spark, {0: GroupQuery(terms)})), "candidates")
         bound = grid.initial_bound(cand, len(terms)).first()
         best = brute(random_rows[:160], terms)[0][0]
         assert best <= bound.bound and measures.bound_ratio(bound.bound, best) <= 2
