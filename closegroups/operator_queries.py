@@ -27,7 +27,7 @@ def read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 EV = f"ev AS MATERIALIZED ({sql_of('ev', 'duck')})"
 CELL = f"cast(floor(c0 / {SIDE}) AS bigint)"
 WHEN = "cast(date_diff('minute', TIMESTAMP '2024-01-01 00:00:00', ts) AS bigint)"
-SP_WHEN = F.expr("cast(timestampdiff(MINUTE, TIMESTAMP_NTZ'2024-01-01 00:00:00', cast(ts AS timestamp_ntz)) AS bigint)")
+SP_WHEN = "cast(timestampdiff(MINUTE, TIMESTAMP_NTZ'2024-01-01 00:00:00', cast(ts AS timestamp_ntz)) AS bigint)"
 
 
 def cell(side: int = SIDE):
@@ -43,11 +43,11 @@ add("filter_quality", lambda s, d: read(s, d, "documents").select("doc_id", "lan
 add("filter_like", lambda s, d: read(s, d, "part").where(F.col("p_type").like("%STEEL%") | F.col("p_name").rlike("^[a-c]")).select("p_partkey", "p_type"), "SELECT p_partkey, p_type FROM part WHERE p_type LIKE '%STEEL%' OR regexp_matches(p_name, '^[a-c]')")
 
 # --- joins ---
-_DEDUP = Window.partitionBy("l_orderkey", "l_linenumber").orderBy("l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_shipdate")
 
 
 def lines(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read(spark, sf_dir, "lineitem").withColumn("rn", F.row_number().over(_DEDUP)).where("rn = 1").drop("rn")
+    w = Window.partitionBy("l_orderkey", "l_linenumber").orderBy("l_partkey", "l_suppkey", "l_extendedprice", "l_quantity", "l_shipdate")
+    return read(spark, sf_dir, "lineitem").withColumn("rn", F.row_number().over(w)).where("rn = 1").drop("rn")
 
 
 LINES = "(SELECT * FROM lineitem QUALIFY row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey, l_extendedprice, l_quantity, l_shipdate) = 1) l"
@@ -83,7 +83,7 @@ add("nn_per_term", _nn, f"WITH {EV} SELECT anchor, d, nearest FROM (SELECT a.obj
 
 
 def timed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return read(spark, sf_dir, "events").select("event_id", "user_id", "event_type", SP_WHEN.alias("minute"))
+    return read(spark, sf_dir, "events").select("event_id", "user_id", "event_type", F.expr(SP_WHEN).alias("minute"))
 
 
 _KINDS = "SELECT min(event_type) FROM events"
