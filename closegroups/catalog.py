@@ -299,7 +299,6 @@ def _parts_kd6(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("w3_parts_kd6", _parts_kd6, oracles.chain("lp", [f"'{w}'" for w in _FACETS]))
 group("w4_emb_d8", "emb8", [0, 1, 2])
-group("w4_emb_d64", "emb64", [0, 1, 2])
 group("w4_products", "prod", [1, 2, 3])
 group("w4_customers", "cu", [0, 1, 2])
 _TOP = [c for c, _, _ in class_ranges()]
