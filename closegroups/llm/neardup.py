@@ -4,6 +4,8 @@ The k-mers of a text are its runs of five words, each labelled with its number o
 earlier occurrences.  Each of `HASHES` hash functions picks the `PICK` smallest
 labelled k-mers and keeps them in the order of the text; the tuple is a
 bucket key.  Texts that share an order of k-mers share buckets, so the sketch follows edit similarity.
+Texts of up to `SHORT` k-mers, where the sketch would miss more, go by k-mers of their own instead: the smallest fifth
+or so, as many as two texts within the bound can't both avoid, so that no pair of them is missed.
 
 Exact copies are one node.  In each bucket the nodes are compared with its first node,
 not with each other; verified links are joined to components, and a bucket whose nodes lie in
@@ -23,6 +25,7 @@ id that is not null.  Very long texts are read whole.  Empty table: no rows.
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections import Counter
 from collections.abc import Iterator
@@ -37,7 +40,9 @@ from closegroups.llm.common import saved
 
 K = 5
 SIMILARITY = 0.8
-PICK, HASHES = 4, 24  # a pair of similarity 0.8 misses all buckets with a chance of 3 in a million
+#: A pair at 0.8 misses all buckets with a chance of (1 - C(L, PICK) / C(L / 0.8, PICK)) ** HASHES, L k-mers being shared: 12 in a million for L = 16, 3 for long texts.
+PICK, HASHES = 4, 24
+SHORT = 16  # k-mers up to which a text's pairs are found without chance
 CHUNK = 1 << 15
 HEADS = 64  # nodes of an open bucket that are compared with the rest in one round
 
@@ -102,6 +107,18 @@ def sketch(text: str) -> list[int]:
     return key.view(np.int64).tolist()
 
 
+def short_keys(text: str, bound: float = SIMILARITY) -> list[int]:
+    """The smallest labelled k-mers, one of which is shared with any text of the wanted similarity."""
+    x = np.sort(labelled(kmers(text)))
+    return x[: len(x) - math.ceil(len(x) * bound - 1e-9) + 1].view(np.int64).tolist()
+
+
+def keys_of(text: str, bound: float = SIMILARITY) -> list[int]:
+    """Bucket keys.  A pair whose smaller text has up to SHORT k-mers meets by short_keys, since the larger has at most SHORT / bound."""
+    n = size_of(text)
+    return (short_keys(text, bound) if n <= SHORT / bound + 1e-9 else []) + (sketch(text) if n > SHORT else [])
+
+
 def size_of(text: str) -> int:
     """Number of k-mers."""
     n = len(text.encode("utf-8", "surrogatepass").split())
@@ -150,7 +167,7 @@ def similarity(a: list[int], b: list[int], bound: float = SIMILARITY) -> float:
     n, m = len(a), len(b)
     if not n or not m:
         return 1.0 if n == m else 0.0
-    least = -int(-bound * (n + m) // (1 + bound))
+    least = math.ceil(bound * (n + m) / (1 + bound) - 1e-9)  # rounding must not lift a whole number by one
     if min(n, m) < least:
         return 0.0
     if (Counter(a) & Counter(b)).total() < least:  # an upper bound of what can be aligned
@@ -167,12 +184,12 @@ def digest(text: Column) -> Column:
     return F.unhex(F.substring(F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256), 1, 32))
 
 
-def sketched(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def sketched(docs: DataFrame, bound: float, id_col: str, text_col: str) -> DataFrame:
     """(uid, doc_id, digest, keys, size) of every row; uid is fixed once this is written."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([sketch(t.as_py()) for t in b.column(2)], pa.list_(pa.int64())), pa.array([size_of(t.as_py()) for t in b.column(2)], pa.int64())], ["doc_id", "digest", "keys", "size"])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([keys_of(t.as_py(), bound) for t in b.column(2)], pa.list_(pa.int64())), pa.array([size_of(t.as_py()) for t in b.column(2)], pa.int64())], ["doc_id", "digest", "keys", "size"])
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), digest(F.col(text_col)).alias("digest"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     return rows.mapInArrow(read, "doc_id long, digest binary, keys array<long>, size long").select(F.monotonically_increasing_id().alias("uid"), "*")
@@ -247,7 +264,7 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
 
     The class of a text is named by its smallest doc_id; keep is true for the rows with that id and that text.
     """
-    rows = saved(sketched(docs, id_col, text_col), "sketches")
+    rows = saved(sketched(docs, bound, id_col, text_col), "sketches")
     nodes = saved(rows.groupBy("digest").agg(F.min("uid").alias("node"), F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n"), F.first("keys").alias("keys"), F.first("size").alias("size")), "nodes")
     buckets = nodes.select("node", "size", F.explode("keys").alias("key"))
     shared = saved(buckets.groupBy("key").agg(F.count(F.lit(1)).alias("held"), F.min(F.struct("node", "size")).alias("lead")).where("held > 1"), "buckets")

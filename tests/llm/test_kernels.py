@@ -122,6 +122,29 @@ def test_recall_at_the_bound():
     assert missed == 0
 
 
+def test_pairs_exactly_at_the_bound_are_links():
+    for shared in range(4, 400, 4):  # shared of shared * 5 / 4, split between the two sides in three ways
+        extra = shared // 4
+        for own in {0, extra // 2, extra}:
+            a = [*range(shared), *range(10_000, 10_000 + own)]
+            b = [*range(shared), *range(20_000, 20_000 + extra - own)]
+            assert neardup.similarity(a, b) == pytest.approx(0.8), (shared, own)
+            assert neardup.similarity(a, [*b, -1]) == 0.0
+
+
+def test_short_pairs_at_the_bound_always_share_a_key():
+    unmet = 0
+    for i in range(2000):
+        n = 8 + i % 13
+        a = [f"w{i}x{j}" for j in range(n)]
+        b = [*a, "y"]
+        if neardup.similarity(neardup.kmers(" ".join(a)).tolist(), neardup.kmers(" ".join(b)).tolist()):
+            unmet += not set(neardup.keys_of(" ".join(a))) & set(neardup.keys_of(" ".join(b)))
+    assert unmet == 0
+    edge = [f"e{j}" for j in range(neardup.SHORT + 4)]  # 16 k-mers against 20, on both sides of SHORT
+    assert set(neardup.keys_of(" ".join(edge))) & set(neardup.keys_of(" ".join([*edge, *"pqrs"])))
+
+
 def test_grammar_scopes():
     table, lexicon = toxicity.composed(), toxicity.Lexicon({})
     kinds = lambda t: {k for k, v in zip(toxicity.KINDS, toxicity.channels(t, lexicon, table)[0], strict=True) if v}

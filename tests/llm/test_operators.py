@@ -134,6 +134,15 @@ def test_a_bucket_of_unlike_texts_loses_no_link(spark):
     assert found[100] == 17 and found[101] == 23 and sum(k == v for k, v in found.items()) == 30
 
 
+def test_short_pairs_that_the_sketch_misses_are_found(spark):
+    pairs = [(f"s{i} " + " ".join(f"w{i}x{j}" for j in range(7)), i) for i in range(3000)]
+    missed = [(i, t) for t, i in pairs if not set(neardup.sketch(t)) & set(neardup.sketch(t + " tail"))]
+    rows = [*missed, *((10_000 + i, t + " tail") for i, t in missed)]
+    assert missed
+    found = {r.doc_id: r.class_id for r in neardup.near_duplicates(documents(spark, rows)).collect()}
+    assert all(found[10_000 + i] == i for i, _ in missed)
+
+
 def test_decontamination(spark, docs, none, texts):
     long = texts[3][1].split()
     items = spark.createDataFrame([(1, " ".join(long[5:30]).upper()), (2, "one two"), (3, None), (4, "..."), (5, "never seen words here at all in any of these texts ok"), (2, "one two")], "item_id long, text string")
