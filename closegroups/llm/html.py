@@ -1,7 +1,8 @@
 """HTML extraction by consensus host paths.
 
-Pass one scores the containers of every page and lets the page vote for the
-generalised path (tags with their classes, numbers in them dropped) of its best container.  Votes are
+Pass one scores the containers of every page by the text in and, less, below them, widens the best to the whole article
+(what lies beside it may be its headline or other parts), and lets the page vote for the
+generalised path (tags with their classes, numbers in them dropped) of that container.  Votes are
 summed per host in Spark; the paths that win enough of a host's votes are its consensus.  Pass two extracts from the first
 container of the page on a winning path, or from the page's own best container if
 it has none of them.
@@ -33,7 +34,8 @@ TEXTS = "page_id long, url string, text string, n_chars long"
 
 # Fixed values of HTML: elements without content, with raw content, and that begin a block.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes template svg math select button object canvas audio video head".split())
+RAW = frozenset("script style textarea title noscript iframe xmp noembed noframes head".split())
+SKIPPED = frozenset("template svg math select button object canvas audio video".split())  # passed over where they are closed; else their tag alone
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog dir div dl dt fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hgroup hr html legend li main menu nav ol option p pre section summary table tbody td tfoot th thead tr ul caption".split())
 CLOSES = {  # an opening tag ends these, if open within the nearest of BOUNDS
     "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"},
@@ -53,6 +55,10 @@ BODY_WORDS = frozenset("article content post entry story main body text maincont
 TAG = re.compile(r"""<(?:!--(.*?)(?:--!?>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|[!?/][^>]*>)""", re.S)
 ATTR = re.compile(r"""(?<![^\s"'/])(class|id|role|hidden|aria-hidden|style)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
 SPACE = re.compile(r"\s+")
+PAIRED = re.compile(rf"""<!--.*?(?:--!?>|\Z)|<({"|".join(sorted(RAW - {"head"}))})\b.*?(?:</\1\s*>|\Z)|<(/?)({"|".join(sorted(SKIPPED))})(?=[\s/>])((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.S | re.I)
+CONTAINERS = frozenset("#root html body main article section div td blockquote".split())
+DECAY = 0.75  # of a nested container's score that counts for the one around it
+SIBLING = 0.2  # of the best container's text that makes one beside it a part of the same article
 
 
 class Node:
@@ -65,9 +71,26 @@ class Node:
         self.side = False
 
 
+def paired(html: str) -> dict[int, int]:
+    """End of each SKIPPED element that is closed, by the end of its opening tag."""
+    ends: dict[int, int] = {}
+    opened: dict[str, list[int]] = {}
+    for m in PAIRED.finditer(html):
+        if not m[3]:
+            continue
+        tag = m[3].lower()
+        if not m[2]:
+            if not (m[4].endswith("/") and tag in ("svg", "math", "canvas")):
+                opened.setdefault(tag, []).append(m.end())
+        elif opened.get(tag):
+            ends[opened[tag].pop()] = m.end()
+    return ends
+
+
 def parse(html: str) -> Node:
     root = Node("#root", frozenset(), None)
     at, top, n = 0, root, len(html)
+    skips: dict[int, int] | None = None
 
     def unwind(names: set[str], bounds: set[str]) -> None:
         nonlocal top
@@ -98,9 +121,11 @@ def parse(html: str) -> Node:
             elif tag == "br":
                 top.kids.append(" ")
             continue
+        if tag in SKIPPED:
+            skips = paired(html) if skips is None else skips
+            at = skips.get(at, at)
+            continue
         if tag in RAW:
-            if m[4].endswith("/") and tag in ("svg", "math", "canvas"):
-                continue
             end = re.compile(rf"</{tag}\s*>", re.I).search(html, at)
             at = end.end() if end else n if tag != "head" else at
             continue
@@ -168,39 +193,61 @@ def blocks_of(node: Node) -> list[str]:
     return out
 
 
-def containers(root: Node) -> list[tuple[float, Node]]:
-    """Score of each container: text held directly in its paragraphs, less links, more for telling names."""
-    found: list[tuple[float, Node]] = []
-    stack = [root]
+def masses(root: Node) -> dict[Node, tuple[float, int]]:
+    """For each node outside of side parts: its text without links, less for nested containers, and the same in full."""
+    order, stack = [], [(root, False, False)]
     while stack:
-        x = stack.pop()
-        nodes = [k for k in x.kids if not isinstance(k, str) and not is_side(k, x.tag in ("article", "main"))]
-        stack += nodes
-        if x.tag in ("#root", "html", "body", "main", "article", "section", "div", "td", "blockquote"):
-            size = sum(len(k) for k in x.kids if isinstance(k, str)) + sum(weigh(k) for k in nodes if k.tag in ("p", "pre", "blockquote", "h1", "h2", "h3", "ul", "ol", "table", "section", "header"))
-            bonus = 3.0 if x.tag == "article" else 2.0 if x.tag == "main" or x.words & BODY_WORDS else 1.0
-            if size > 0:
-                found.append((bonus * size, x))
+        x, inside, link = stack.pop()
+        order.append((x, link))
+        inside, link = inside or x.tag in ("article", "main"), link or x.tag == "a"
+        stack += [(k, inside, link) for k in x.kids if not isinstance(k, str) and not is_side(k, inside)]
+    found: dict[Node, tuple[float, int]] = {}
+    for x, link in reversed(order):  # children before parents
+        own = 0 if link or x.tag == "a" else sum(len(k.strip()) for k in x.kids if isinstance(k, str))
+        score, size = float(own), own
+        for k in x.kids:
+            if not isinstance(k, str) and k in found:
+                score += found[k][0] * (DECAY if k.tag in CONTAINERS - {"section", "blockquote"} else 1.0)
+                size += found[k][1]
+        found[x] = (score, size)
     return found
 
 
-def weigh(node: Node) -> float:
-    size, links, stack = 0, 0, [(node, False)]
-    while stack:
-        x, link = stack.pop()
-        link = link or x.tag == "a"
-        for k in x.kids:
-            if isinstance(k, str):
-                size += len(k)
-                links += len(k) if link else 0
-            elif not is_side(k, True):
-                stack.append((k, link))
-    return size * (1 - links / size) if size else 0.0
+def containers(root: Node, mass: dict | None = None) -> list[tuple[float, Node]]:
+    """Score of each container: its text without links, more for telling names, less the deeper it lies in other containers."""
+    found: list[tuple[float, Node]] = []
+    for x, (score, _) in (masses(root) if mass is None else mass).items():
+        if x.tag in CONTAINERS and score > 0:
+            found.append(((3.0 if x.tag == "article" else 2.0 if x.tag == "main" or x.words & BODY_WORDS else 1.0) * score, x))
+    return found
 
 
-def best(root: Node) -> Node | None:
-    found = containers(root)
-    return min(found, key=lambda x: (-x[0], x[1].path))[1] if found else None
+def whole(node: Node, mass: dict[Node, tuple[float, int]]) -> Node:
+    """The article that a container is part of: the nearest article or else main around it, or the container that also holds its headline and other parts."""
+    for tag in ("article", "main"):
+        x: Node | None = node
+        while x is not None and x.tag != tag:
+            x = x.parent
+        if x is not None:
+            return x
+    top, below = node, node
+    while below.parent is not None:
+        x = below.parent
+        beside = [k for k in x.kids if not isinstance(k, str) and k is not below and k in mass and mass[k][1]]
+        if any(mass[k][1] >= SIBLING * mass[top][1] if k.tag in CONTAINERS else k.tag in BLOCKS for k in beside):
+            top = x
+        below = x
+    return top
+
+
+def best(root: Node) -> tuple[float, Node] | None:
+    """The article's container, and its share of the scores of the page's containers."""
+    mass = masses(root)
+    found = containers(root, mass)
+    if not found:
+        return None
+    score, node = min(found, key=lambda x: (-x[0], x[1].path))
+    return score / sum(f[0] for f in found), whole(node, mass)
 
 
 def main_text(html: str | None, winning: list[str] = ()) -> str:
@@ -208,7 +255,8 @@ def main_text(html: str | None, winning: list[str] = ()) -> str:
     if not html:
         return ""
     root = parse(html)
-    own = best(root)
+    top = best(root)
+    own = top[1] if top else None
     if winning and (own is None or own.path not in winning):
         at, stack = {}, [root]
         while stack:
@@ -216,22 +264,21 @@ def main_text(html: str | None, winning: list[str] = ()) -> str:
             at[x.path] = x if x.path not in at else at[x.path]
             stack += [k for k in reversed(x.kids) if not isinstance(k, str)]
         own = next((at[p] for p in winning if p in at and blocks_of(at[p])), own)
-    return "\n\n".join(blocks_of(own)) if own is not None else ""
+    return "\n\n".join(blocks_of(own if own is not None else root))
 
 
 def votes(pages: DataFrame) -> DataFrame:
-    """One vote a page: host, path of the best container, share of its score among the page's containers."""
+    """One vote a page: host, path of the article's container, share of the best score among the page's containers."""
 
     def score(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             hosts, paths, weights = [], [], []
             for host, html in zip(b.column(0).to_pylist(), b.column(1), strict=True):
-                found = containers(parse(html.as_py() or ""))
-                if found:
-                    top = min(found, key=lambda x: (-x[0], x[1].path))
+                top = best(parse(html.as_py() or ""))
+                if top:
                     hosts.append(host)
                     paths.append(top[1].path)
-                    weights.append(top[0] / sum(f[0] for f in found))
+                    weights.append(top[0])
             yield pa.RecordBatch.from_arrays([pa.array(hosts, pa.string()), pa.array(paths, pa.string()), pa.array(weights, pa.float64())], ["host", "path", "weight"])
 
     return pages.select(host_of(F.col("url")).alias("host"), F.col("html").cast("string").alias("html")).mapInArrow(score, VOTES)

@@ -198,6 +198,24 @@ def test_winning_path_beats_a_page_of_its_own():
     assert html.main_text(page, [path]) == "short"
 
 
+def test_an_article_split_over_containers_is_whole():
+    long, other = "first part " * 30, "second part " * 20
+    want = "\n\n".join(["T", long.strip(), other.strip()])
+    parts = f"<h1>T</h1><div><p>{long}</p></div><div><p>{other}</p></div>"
+    assert html.main_text(f"<body><article>{parts}</article></body>") == want
+    assert html.main_text(f"<body><main><div>{parts}</div></main></body>") == want
+    assert html.main_text(f"<body><div class=nav>Menu</div><div><div>{parts}</div></div></body>") == want
+    assert html.main_text(f"<body><article><div class=content>{parts}<h4>S</h4><dl><dd>d</dl></div></article></body>") == want + "\n\nS\n\nd"
+
+
+def test_an_unclosed_element_does_not_cut_the_page():
+    for tag in ("button", "svg", "object", "canvas", "video", "select", "math", "audio", "template"):
+        page = f"<body><article><p>before</p><{tag} class=x><p>after</p></article></body>"
+        assert html.main_text(page) == "before\n\nafter", tag
+        assert html.main_text(page.replace("</article>", f"<{tag}>no</{tag}><p>end</p></article>")) == "before\n\nafter\n\nend", tag
+    assert html.main_text("<p>a<button>no</button>b<script>'</svg>'</script><svg>c") == "abc"
+
+
 def test_crc_and_digest_of_an_empty_payload():
     p = media.as_payload(None)
     assert len(p) == 576 and zlib.crc32(p[-32:]) == zlib.crc32(b"\xff" * 32) and hashlib.sha256(p).hexdigest()
