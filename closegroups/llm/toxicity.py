@@ -11,7 +11,7 @@ clauses, kept apart by kind, through a logistic fit.
 The insults' weights, and further word forms and stems with theirs, are learned
 from labelled rows: log-odds of a form's presence in toxic texts, kept where chance does
 not explain them.  Near copies count once.  The fit uses a sample of about `bound` labelled
-rows of each class; labels of the held-out fifth are never read.
+rows of each class, weighted to the rates of the classes in the table; labels of the held-out fifth are never read.
 
 Null and empty texts score as texts without a match.  Repeated rows keep a row each.  Null ids
 are kept and held out of nothing.  Without labels the built-in lexicon and fixed
@@ -23,7 +23,6 @@ from __future__ import annotations
 import math
 import pickle
 import re
-import zlib
 from collections import Counter
 from collections.abc import Iterator
 
@@ -33,8 +32,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from closegroups.llm.common import checked, crc_of, saved
+from closegroups.llm.neardup import sketch
 
 BOUND = 8_000  # labelled rows of each class that are learned from, about
+COPY = 0.25  # of the sketch's keys that near copies share; texts of similarity 0.8 share 0.41 of them, of 0.5 0.06
 FOLDS, HELD = 5, 0
 STEMS = range(3, 9)
 MAX_FORMS = 200_000
@@ -186,17 +187,33 @@ def forms_of(text: str) -> set[str]:
     return words | {w[:n] + "*" for w in words for n in STEMS if n < len(w)}
 
 
-def near_copy_key(text: str) -> int:
-    """Equal for most near copies: the three smallest word hashes."""
-    return hash(tuple(sorted({zlib.crc32(w.encode()) for w in text.split()})[:3])) & 0x7FFFFFFFFFFFFFFF
+def unlike(rows: list[tuple[int, int, list[int]]]) -> list[int]:
+    """Ids of the rows (id, toxic, sketch) that are no near copies of an earlier row of their class: those share under COPY of their keys with it."""
+    first, kept = {}, []
+    for uid, toxic, keys in rows:
+        met = Counter(x for at, key in enumerate(keys) for x in first.get((toxic, at, key), ()))
+        if (not keys and (toxic,) in first) or (met and max(met.values()) >= COPY * len(keys)):
+            continue
+        kept.append(uid)
+        if not keys:
+            first[(toxic,)] = [uid]
+        for at, key in enumerate(keys):
+            first.setdefault((toxic, at, key), []).append(uid)
+    return kept
 
 
 def sampled_marks(labels: DataFrame, bound: int) -> DataFrame:
-    """(doc_id, toxic) of about `bound` labelled rows of each class, chosen by a hash of their id; the held-out fifth is left out, and the larger label wins."""
+    """(doc_id, toxic, weight) of about `bound` labelled rows of each class, chosen by a hash of their id; the held-out fifth is left out, and the larger label wins.
+
+    The weight is the number of rows of its class that a sampled row stands for, so that the fit sees the classes at their own rates.
+    """
     marks = labels.where(F.col("toxic").isNotNull() & (crc_of(F.col("doc_id")) % FOLDS != HELD)).groupBy("doc_id").agg(F.max((F.col("toxic") > 0).cast("int")).alias("toxic"))
     sizes = {r.toxic: r.n for r in marks.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     share = F.when(F.col("toxic") == 1, min(1.0, bound / max(1, sizes.get(1, 0)))).otherwise(min(1.0, bound / max(1, sizes.get(0, 0))))
-    return marks.where(F.crc32(F.concat(F.lit("sample"), F.col("doc_id").cast("string")).cast("binary")) / float(1 << 32) < share)
+    taken = marks.where(F.crc32(F.concat(F.lit("sample"), F.col("doc_id").cast("string")).cast("binary")) / float(1 << 32) < share)
+    got = {r.toxic: r.n for r in taken.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}  # what the hash took, not what it was asked for
+    weight = F.when(F.col("toxic") == 1, sizes.get(1, 0) / max(1, got.get(1, 0))).otherwise(sizes.get(0, 0) / max(1, got.get(0, 0)))
+    return taken.withColumn("weight", weight)
 
 
 def learned_forms(sample: DataFrame) -> dict[str, float]:
@@ -248,15 +265,20 @@ def train(docs: DataFrame, labels: DataFrame, bound: int = BOUND) -> dict:
 
     def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([near_copy_key(t.as_py()) for t in b.column(1)], pa.int64())], ["doc_id", "text", "toxic", "key"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t.as_py()) for t in b.column(1)], pa.list_(pa.int64()))], ["doc_id", "text", "toxic", "weight", "keys"])
 
-    sample = saved(rows.select("doc_id", "text", "toxic").mapInArrow(keyed, "doc_id long, text string, toxic int, key long").dropDuplicates(["key", "toxic"]), "toxic-sample")
+    one = rows.select("doc_id", "text", "toxic", "weight").mapInArrow(keyed, "doc_id long, text string, toxic int, weight double, keys array<long>").dropDuplicates(["keys", "toxic"])
+    one = saved(one.withColumn("uid", F.monotonically_increasing_id()), "toxic-keys")
+    known = [(r.uid, r.toxic, r["keys"]) for r in one.select("uid", "doc_id", "toxic", "keys").orderBy("doc_id", "keys").collect()]  # a few numbers a row of the bounded sample
+    own = docs.sparkSession.createDataFrame(pa.table({"uid": pa.array(unlike(known), pa.int64())}))
+    sample = saved(one.join(F.broadcast(own), "uid", "left_semi").select("doc_id", "text", "toxic", "weight"), "toxic-sample")
     forms = learned_forms(sample)
     model = {"forms": forms, "weights": DEFAULT}
     got = measured(sample.select("doc_id", F.lit(False).alias("held_out"), "text", "toxic"), forms).collect()  # a few numbers a row of the bounded sample
     if got and 0 < sum(r.toxic for r in got) < len(got):
+        shares = {r.toxic: r.weight for r in sample.select("toxic", "weight").distinct().collect()}  # one weight a class
         x = np.array([[1.0, *np.log1p(r.sums)] for r in got])
-        model["weights"] = tuple(logistic(x, np.array([float(r.toxic) for r in got]), np.ones(len(got))))
+        model["weights"] = tuple(logistic(x, np.array([float(r.toxic) for r in got]), np.array([shares[r.toxic] for r in got])))
     return model
 
 

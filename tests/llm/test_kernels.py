@@ -158,6 +158,17 @@ def test_grammar_scopes():
     assert len(table) < 5000
 
 
+def test_only_near_copies_count_once():
+    rng = random.Random(3)
+    least = sorted((f"w{i}" for i in range(9000)), key=lambda w: zlib.crc32(w.encode()))[:3]  # equal smallest words in unlike texts
+    texts = [" ".join([*least, *(f"t{i}x{rng.randrange(999)}" for _ in range(80))]) for i in range(20)]
+    near = texts[0].split()
+    near[50] = "edited"
+    rows = [(i, 1, neardup.sketch(t)) for i, t in enumerate([*texts, " ".join(near), texts[1], "", " "])]
+    assert toxicity.unlike(rows) == [*range(20), 22]
+    assert toxicity.unlike([(i, i % 2, k) for i, _, k in rows[:1] * 2] + [(7, 0, rows[0][2])]) == [0]
+
+
 def test_language_model_learns_and_calibrates():
     rng = random.Random(2)
     make = lambda parts: " ".join("".join(rng.choice(parts) for _ in range(3)) for _ in range(40))

@@ -6,6 +6,7 @@ import tarfile
 import zlib
 
 import pytest
+from pyspark.sql import functions as F
 
 from closegroups.llm import decontam, html, langid, media, neardup, packing, quality, substrings, toxicity, urlfilter
 from closegroups.llm.common import scratch
@@ -180,6 +181,17 @@ def test_toxicity(spark):
     assert 1002 not in {r.doc_id for r in toxicity.kept(docs, model).collect()}
 
 
+def test_the_base_rate_does_not_depend_on_the_sample(spark):
+    rng = random.Random(9)
+    rows = [(i, int(i % 10 == 0)) for i in range(2500)]
+    docs = documents(spark, [(i, prose(rng, 30) + (" you idiot" if rng.random() < (0.7 if t else 0.06) else "")) for i, t in rows])
+    labels = spark.createDataFrame([(i, 1, t) for i, t in rows], "doc_id long, quality int, toxic int")
+    whole, few = toxicity.train(docs, labels), toxicity.train(docs, labels, 190)
+    assert abs(whole["weights"][0] - few["weights"][0]) < 1.0
+    sizes = {r.toxic: (r.n, r.w) for r in toxicity.sampled_marks(labels, 190).groupBy("toxic").agg(F.count("*").alias("n"), F.sum("weight").alias("w")).collect()}
+    assert sizes[0][0] < 300 and sizes[0][1] / sizes[1][1] == pytest.approx(9, rel=0.15)
+
+
 def test_quality(spark):
     rng = random.Random(7)
     rows = [(i, prose(rng, 50) if i % 4 else "### | ### " * 40, "en", f"s{i % 3}") for i in range(300)] + [(900, None, None, None), (901, "", "en", "new")]
