@@ -2,7 +2,7 @@
 
 FP-growth mines the token combinations of labelled URLs together with an item
 that stands for the label.  Rules whose consequent is the blocking item are
-kept by support, confidence and lift.  Matching goes through an inverted index:
+kept by confidence, lift and a test against chance; no share of the table is asked for.  Matching goes through an inverted index:
 a rule is filed under its first token, a URL looks up each of its tokens there, and
 a rule fires if the URL holds all its other tokens.
 
@@ -16,6 +16,8 @@ one length: the smaller text.  Empty label tables: no mined rules.
 
 from __future__ import annotations
 
+import math
+
 from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -63,11 +65,25 @@ def url_tokens(url: Column) -> Column:
     return F.array_distinct(F.concat(F.array(F.concat(F.lit("h:"), host)), tag("l:", labels), tag("t:", parts), tag("p:", segments), tag("q:", query)))
 
 
-def mine_rules(labelled: DataFrame, support: float = 0.02, confidence: float = 0.5, lift: float = 1.5) -> DataFrame:
-    """Rules (tokens, confidence, lift, support) from rows (url, bad boolean); bad null counts as unlabelled."""
-    items = labelled.where(F.col("bad").isNotNull()).select(F.concat(url_tokens(F.col("url")), F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array())).alias("items"))
-    model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence).fit(items)
-    rules = model.associationRules.where((F.element_at("consequent", 1) == BAD) & (F.col("lift") >= lift))
+def mine_rules(labelled: DataFrame, chance: float = 0.01, confidence: float = 0.5, lift: float = 1.5) -> DataFrame:
+    """Rules (tokens, confidence, lift, support) from rows (url, bad boolean); bad null counts as unlabelled.
+
+    A rule must be so unlikely at the base rate that among all sets tested fewer than `chance` pass by accident.  Sets are mined
+    from the number of occurrences on below which even blocked ones alone can't pass, whatever the size of the table.
+    """
+    items = labelled.where(F.col("bad").isNotNull()).select("bad", F.concat(url_tokens(F.col("url")), F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array())).alias("items"))
+    total = items.agg(F.count(F.lit(1)).alias("n"), F.avg(F.col("bad").cast("double")).alias("base")).first()
+    n, base = total.n, total.base or 0.0
+    if not 0 < base < 1:  # no set can be worse than the rest
+        return items.limit(0).select(F.col("items").alias("tokens"), *[F.lit(0.0).alias(c) for c in ("confidence", "lift", "support")])
+    tests = items.select(F.explode("items").alias("item")).distinct().count()
+    least = max(1, math.ceil(math.log(tests / chance) / -math.log(base) - 1e-9))
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, (least - 0.5) / n), minConfidence=confidence).fit(items)
+    tests = max(tests, model.freqItemsets.count())
+    bad = F.round(F.col("support") * n)
+    seen = F.round(bad / F.col("confidence"))
+    gain = bad * F.log(bad / (seen * base)) + F.when(seen > bad, (seen - bad) * F.log((seen - bad) / (seen * (1 - base)))).otherwise(0.0)
+    rules = model.associationRules.where((F.element_at("consequent", 1) == BAD) & (F.col("lift") >= lift) & (gain >= math.log(tests / chance)))
     return rules.select(F.array_sort("antecedent").alias("tokens"), "confidence", "lift", "support")
 
 

@@ -246,3 +246,9 @@ def test_mined_rules(spark):
     assert "t:pills" in tokens and "l:news" not in tokens
     empty = spark.createDataFrame([], "url string, bad boolean")
     assert urlfilter.mine_rules(empty).count() == 0
+
+
+def test_a_small_spam_family_is_mined(spark):
+    rows = [(f"http://win-casino.site{i % 5}.com/p/{i}", True) for i in range(20)] + [(f"http://news.site{i % 7}.com/p/{i}", i % 5 == 0) for i in range(1980)]
+    mined = urlfilter.mine_rules(spark.createDataFrame(rows, "url string, bad boolean")).collect()
+    assert any(r.tokens == ["t:casino"] for r in mined) and all({"t:casino", "t:win", "l:win-casino"} & set(r.tokens) or any("win-casino" in t for t in r.tokens) for r in mined)
