@@ -252,3 +252,17 @@ def test_a_small_spam_family_is_mined(spark):
     rows = [(f"http://win-casino.site{i % 5}.com/p/{i}", True) for i in range(20)] + [(f"http://news.site{i % 7}.com/p/{i}", i % 5 == 0) for i in range(1980)]
     mined = urlfilter.mine_rules(spark.createDataFrame(rows, "url string, bad boolean")).collect()
     assert any(r.tokens == ["t:casino"] for r in mined) and all({"t:casino", "t:win", "l:win-casino"} & set(r.tokens) or any("win-casino" in t for t in r.tokens) for r in mined)
+
+
+def test_decontamination_in_blocks_equals_one_block(spark, docs, texts, monkeypatch):
+    long = texts[3][1].split()
+    items = spark.createDataFrame([(1, " ".join(long[5:30])), (2, " ".join(long[12:40])), (3, texts[4][1]), (4, "one two"), (5, None), (6, texts[3][1])], "item_id long, text string")
+    run = lambda: sorted((str(r.doc_id), r.n_words, r.n_hit, r["items"]) for r in decontam.contaminated(docs, items).collect())
+    left = lambda: sorted(str(r.doc_id) for r in decontam.kept(docs, items).collect())
+    whole, clean = run(), left()
+    monkeypatch.setattr(decontam, "BLOCK_BYTES", 100)
+    assert len(list(decontam.blocks(decontam.streamed(items), 10))) > 5
+    assert run() == whole and left() == clean
+    monkeypatch.setattr(decontam, "BLOCK_BYTES", 8 << 20)
+    monkeypatch.setattr(decontam, "MODEL_BYTES", 20_000)
+    assert run() == whole and left() == clean
