@@ -35,18 +35,29 @@ def landmark_axes(edges: DataFrame, landmarks: list[int], depth: int = 6) -> Dat
 def graph_groups(edges: DataFrame, node_terms: DataFrame, landmarks: list[int], query: GroupQuery, depth: int = 6, k: int = 50) -> DataFrame:
     """(d, ids): keyword groups of smallest hop diameter among the k closest by landmark distance, verified by search in the graph.
 
-    Exact where the k-th landmark distance is not below the best verified diameter; that is reported as `certain`.
+    Nodes that no landmark reaches count as depth + 1 hops away from all of them.  As they share one place and may fill the k groups,
+    the k closest groups without them are verified too.
+    Exact where the k-th landmark distance over all nodes is not below the best verified diameter, and that is within the depth; this is reported as `certain`.
     """
-    axes = landmark_axes(edges, landmarks, depth)
-    postings = node_terms.join(axes, "obj_id")
-    near = saved(grid.closest_group(postings, GroupQuery(query.terms, "linf", k)), "graph-groups")
+    axes = saved(landmark_axes(edges, landmarks, depth), "axes")
+    names = [f"c{i}" for i in range(len(landmarks))]
+    linf = GroupQuery(query.terms, "linf", k)
+    reached = node_terms.join(axes, "obj_id")
+    unreached = node_terms.where(F.col("term").isin(*query.terms)).join(axes, "obj_id", "left_anti")
+    near = grid.closest_group(reached, linf).select("rank", "d", "ids", F.lit(False).alias("full"))
+    if unreached.limit(1).count():
+        placed = saved(node_terms.join(axes, "obj_id", "left").select(*node_terms.columns, *[F.coalesce(c, F.lit(depth + 1)).cast("long").alias(c) for c in names]), "placed")
+        near = near.withColumn("rank", F.col("rank") + k).unionByName(grid.closest_group(placed, linf).select("rank", "d", "ids", F.lit(True).alias("full")))
+    else:
+        near = near.withColumn("full", F.lit(True))
+    near = saved(near, "graph-groups")
     members = near.select("rank", F.posexplode("ids").alias("pos", "node"))
     starts = [r.node for r in members.select("node").distinct().collect()]  # at most k * m nodes
     far = hop_counts(edges, starts, depth)
     pairs = members.alias("x").join(members.alias("y"), (F.col("x.rank") == F.col("y.rank")) & (F.col("x.pos") < F.col("y.pos"))).select("x.rank", F.col("x.node").alias("landmark"), F.col("y.node").alias("node"))
     hops = pairs.join(far, ["landmark", "node"], "left").groupBy("rank").agg(F.max(F.coalesce("hops", F.lit(depth + 1))).alias("hops"))
-    best = hops.join(near, "rank").agg(F.min(F.struct("hops", "ids")).alias("g"), F.max("d").alias("reach"), F.count(F.lit(1)).alias("n"))
-    return best.where("g IS NOT NULL").select(F.col("g.hops").cast("long").alias("d"), "g.ids", ((F.col("reach") >= F.col("g.hops")) | (F.col("n") < k)).alias("certain"))
+    best = hops.join(near, "rank").agg(F.min(F.struct("hops", "ids")).alias("g"), F.max(F.when(F.col("full"), F.col("d"))).alias("reach"), F.count_if("full").alias("n"))
+    return best.where("g IS NOT NULL").select(F.col("g.hops").cast("long").alias("d"), "g.ids", ((F.col("g.hops") <= depth) & ((F.col("reach") >= F.col("g.hops")) | (F.col("n") < k))).alias("certain"))
 
 
 def hybrid_split(postings: DataFrame, cut: int) -> DataFrame:

@@ -220,3 +220,19 @@ def test_entry_imports_without_the_llm_package():
     code = "import sys; sys.modules['closegroups.llm'] = None; import __spark_entry__ as e; q = e.queries(); assert 'ckg_m3_l2' in q and not any(x.startswith('op') and x[2].isdigit() for x in q); assert set(e.oracle_sql()) <= set(q)"
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
     assert subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, timeout=120).returncode == 0
+
+
+def test_graph_groups_see_nodes_that_no_landmark_reaches(spark):
+    from closegroups.model import GroupQuery
+    from closegroups.operators import experimental
+
+    chain = [(1, 2), (2, 3), (3, 4), (4, 5)]  # landmark 1; its keywords 0 and 1 lie three hops apart
+    edges = spark.createDataFrame([*chain, (11, 12)], "a long, b long")
+    terms = lambda rows: spark.createDataFrame(rows, "obj_id long, term long")
+    run = lambda rows, k: experimental.graph_groups(edges, terms(rows), [1], GroupQuery((0, 1)), depth=4, k=k).first()
+    got = run([(2, 0), (5, 1), (11, 0), (12, 1)], 50)
+    assert got.d == 1 and got.ids == [11, 12] and got.certain
+    crowd = [(100 + i, i % 2) for i in range(8)]  # nodes without edges, at one place with 11 and 12
+    got = run([(2, 0), (5, 1), *crowd], 3)
+    assert got.d == 3 and not got.certain
+    assert run([(2, 0), (5, 1)], 50).certain
