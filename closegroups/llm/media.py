@@ -177,16 +177,16 @@ def read_headers(locations: DataFrame) -> DataFrame:
     return locations.select("doc_id", "digest", "shard", "offset", "media_bytes").mapInArrow(read, HEADERS)
 
 
-def read_features(locations: DataFrame) -> DataFrame:
-    """Reads the stored bytes back, decodes the samples and computes FEATURES."""
+def read_features(headed: DataFrame) -> DataFrame:
+    """Reads the stored bytes of read_headers' rows back, decodes the samples and computes FEATURES; the metadata is carried over."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shards = ShardReader()
         for b in batches:
             rows = []
-            for doc_id, digest, shard, offset, size in zip(*(c.to_pylist() for c in b.columns), strict=True):
+            for doc_id, digest, shard, offset, size, *head in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 data = shards.read(shard, offset, size)
-                payload, head = from_png(data), png_header(data)
+                payload = from_png(data)
                 sha = hashlib.sha256(payload).hexdigest()
                 if sha != digest:
                     raise ValueError(f"{shard} at {offset}: stored bytes do not match their address")
@@ -195,10 +195,10 @@ def read_features(locations: DataFrame) -> DataFrame:
             cols = list(zip(*rows, strict=True)) or [()] * len(kinds)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [x.split()[0] for x in FEATURES.split(", ")])
 
-    return locations.select("doc_id", "digest", "shard", "offset", "media_bytes").mapInArrow(read, FEATURES)
+    return headed.select("doc_id", "digest", "shard", "offset", "media_bytes", "width", "height", "bit_depth").mapInArrow(read, FEATURES)
 
 
 def media_features(docs: DataFrame) -> DataFrame:
-    """Stores all payloads, then reads them back."""
+    """Stores all payloads, fills the metadata from their headers alone, then reads them back."""
     folder = scratch(docs.sparkSession, "shards")
-    return read_features(saved(store_payloads(docs, folder), "locations"))
+    return read_features(read_headers(saved(store_payloads(docs, folder), "locations")))

@@ -266,3 +266,9 @@ def test_decontamination_in_blocks_equals_one_block(spark, docs, texts, monkeypa
     monkeypatch.setattr(decontam, "BLOCK_BYTES", 8 << 20)
     monkeypatch.setattr(decontam, "MODEL_BYTES", 20_000)
     assert run() == whole and left() == clean
+
+
+def test_media_metadata_comes_from_header_reads(docs, monkeypatch):
+    own = media.read_headers
+    monkeypatch.setattr(media, "read_headers", lambda x: own(x).withColumn("height", F.col("height") + 1000))
+    assert all(r.height > 1000 for r in media.media_features(docs).select("height").collect())
