@@ -7,13 +7,16 @@ bucket key.  Texts that share an order of k-mers share buckets, so the sketch fo
 Texts of up to `SHORT` k-mers, where the sketch would miss more, go by k-mers of their own instead: the smallest fifth
 or so, as many as two texts within the bound can't both avoid, so that no pair of them is missed.
 
-Exact copies are one node.  In each bucket the nodes are compared with its first node,
-not with each other; verified links are joined to components, and a bucket whose nodes lie in
-one component is done.  The nodes of the buckets that are not (a common passage makes unlike texts
-meet) are dealt anew, by their rarest k-mers: two texts of the wanted similarity share one among the rarest fifth of either's, and
-a common passage is none of those.  In these buckets the first node, then the next two, then four and so on up to `HEADS` a round, are
-compared with all others that are not connected to them and leave, so no pair is skipped but those already connected
-or of lengths that cannot reach the bound.
+Exact copies are one node.  Candidates come in three steps, each a fixed number of jobs:
+
+1. Each node meets the first node of one of its sketch buckets.  Verified links are joined to components, and a bucket whose
+   nodes lie in one component is done.
+2. The nodes of the buckets that are not (a common passage makes unlike texts meet, or copies of copies) are dealt anew by
+   their rarest k-mers.  Two texts of n and m k-mers that share at least t meet in the first n - t + 1 and m - t + 1 of any common
+   order; here the order is by frequency, so that a common passage comes last and what only one text holds comes first.
+   Each node meets one first node of these buckets, and components are joined again.
+3. In the buckets that still hold several components, the nodes outside the first node's component are compared with all
+   others that lie within both prefixes and in another component.  Hot buckets are split into blocks.  Nothing is skipped but pairs that are connected already or can't reach the bound.
 
 A candidate pair is verified by banded alignment of the two k-mer sequences:
 with L aligned of n and m, the similarity is L / (n + m - L); pairs of 0.8 or more are links.
@@ -44,7 +47,7 @@ SIMILARITY = 0.8
 PICK, HASHES = 4, 24
 SHORT = 16  # k-mers up to which a text's pairs are found without chance
 CHUNK = 1 << 15
-HEADS = 64  # nodes of an open bucket that are compared with the rest in one round
+BLOCK = 4096  # nodes of an open bucket that one task compares with the bucket's outsiders
 
 ODD = np.random.default_rng(2024).integers(1, 1 << 63, HASHES, dtype=np.uint64) | np.uint64(1)
 MIX1, MIX2, MIX3 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
@@ -216,33 +219,71 @@ def verified(pairs: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
     return two.select("a", "b", "text_a", "text_b").mapInArrow(check, "a long, b long, similarity double")
 
 
+def needed(n: Column, m: Column, bound: float) -> Column:
+    """K-mers that texts of n and m must share; rounding must not lift a whole number by one."""
+    return F.ceil((n + m) * F.lit(bound / (1 + bound)) - 1e-9)
+
+
 def rare_buckets(nodes: DataFrame, texts: DataFrame, bound: float) -> DataFrame:
-    """(key, node, size): each node under the rarest of its labelled k-mers, as many as two texts within the bound can't both avoid.
+    """(key, node, size, nth): each node under the rarest of its labelled k-mers, with their places in the order by frequency.
 
-    With n k-mers, at least bound * n must be shared, so one is among the first n - bound * n + 1 in any common order; here the order is by frequency.
+    Of n k-mers at least bound * n must be shared, with the smallest text allowed, so the first n - bound * n + 1 do for any partner.
     """
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([labelled(kmers(t.as_py())).view(np.int64).tolist() for t in b.column(1)], pa.list_(pa.int64()))], ["node", "keys"])
 
-    own = texts.join(nodes.select("node").distinct(), "node", "left_semi").select("node", "text").mapInArrow(read, "node long, keys array<long>")
-    one = saved(own.select("node", F.explode("keys").alias("key")), "kmers")
-    sizes = nodes.groupBy("node").agg(F.first("size").alias("size"))
-    held = saved(one.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1"), "frequencies")
+    own = texts.join(nodes, "node", "left_semi").select("node", "text").mapInArrow(read, "node long, keys array<long>")
+    one = saved(own.select("node", F.size("keys").cast("long").alias("size"), F.explode("keys").alias("key")), "kmers")
+    held = one.groupBy("key").agg(F.count(F.lit(1)).alias("held")).where("held > 1")
     w = Window.partitionBy("node")
-    nth, shared = F.row_number().over(w.orderBy("held", "key")), F.count(F.lit(1)).over(w)
-    ranked = one.join(held, "key").withColumn("nth", nth).withColumn("shared", shared).join(sizes, "node")
-    first = F.col("size") - F.ceil(F.col("size") * F.lit(bound) - 1e-9) + 1 - (F.col("size") - F.col("shared"))  # k-mers of one text alone come before all shared ones
-    return ranked.where(F.col("nth") <= first).select("key", "node", "size")
+    alone = F.col("size") - F.count(F.lit(1)).over(w)  # k-mers of one text alone come before all shared ones
+    ranked = one.join(held, "key").withColumn("nth", alone + F.row_number().over(w.orderBy("held", "key")))
+    return ranked.where(F.col("nth") <= F.col("size") - F.ceil(F.col("size") * F.lit(bound) - 1e-9) + 1).select("key", "node", "size", "nth")
+
+
+def may_link(a: str, b: str, bound: float) -> Column:
+    """Whether two entries of one bucket lie in different components and within the prefixes of their sizes."""
+    n, m = F.col(f"{a}.size"), F.col(f"{b}.size")
+    t = needed(n, m, bound)
+    return (F.col(f"{a}.comp") != F.col(f"{b}.comp")) & (F.col(f"{a}.nth") <= n - t + 1) & (F.col(f"{b}.nth") <= m - t + 1)
+
+
+def still_open(dealt: DataFrame, comp: DataFrame) -> DataFrame:
+    """Entries of the buckets that hold several components, with their component and the bucket's first entry and count."""
+    now = saved(dealt.join(comp, "node", "left").select("key", "node", "size", "nth", F.coalesce("comp", "node").alias("comp")), "dealt")
+    apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.min(F.struct("nth", "node", "size", "comp")).alias("lead"), F.count(F.lit(1)).alias("held"))
+    return saved(now.join(apart.where("lo != hi").select("key", "lead", "held"), "key"), "open")
+
+
+def lead_pairs(entries: DataFrame, bound: float) -> DataFrame:
+    """(a, b): each node with one first node of its open buckets."""
+    met = entries.alias("x").where(may_link("x", "lead", bound))
+    return met.groupBy(F.col("x.node").alias("a")).agg(F.min("lead.node").alias("b"))
 
 
-def components(links: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
+def outsider_pairs(entries: DataFrame, bound: float) -> DataFrame:
+    """(a, b): all pairs of the open buckets that may link two components.
+
+    Of such a pair, one node at least lies outside the first node's component; these are sent to all blocks of the bucket.
+    """
+    blocks = F.ceil(F.col("held") / BLOCK).cast("long")
+    outside = entries.where(F.col("comp") != F.col("lead.comp")).select("key", "node", "size", "nth", "comp", F.explode(F.sequence(F.lit(0).cast("long"), blocks - 1)).alias("block"))
+    everyone = entries.select("key", "node", "size", "nth", "comp", (F.col("comp") == F.col("lead.comp")).alias("inside"), F.pmod(F.xxhash64("node"), blocks).alias("block"))
+    x, y = outside.alias("x"), everyone.alias("y")
+    once = F.col("y.inside") | (F.col("x.node") > F.col("y.node"))
+    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.block") == F.col("y.block")) & once & may_link("x", "y", bound))
+    return met.select(F.greatest("x.node", "y.node").alias("a"), F.least("x.node", "y.node").alias("b")).distinct()
+
+
+def components(links: DataFrame) -> DataFrame:
     """(node, comp) of every node that a link touches: comp is the smallest node connected to it.
 
     Alternates hooking of each component to its smallest neighbour with pointer jumping.
     """
-    both = saved(links.select("a", "b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "links")
+    ends = F.explode(F.array(F.struct("a", "b"), F.struct(F.col("b").alias("a"), F.col("a").alias("b")))).alias("e")
+    both = saved(links.select(ends).select("e.a", "e.b").distinct(), "links")
     comp = saved(both.groupBy(F.col("a").alias("node")).agg(F.least("a", F.min("b")).alias("comp")), "comp")
     while True:
         jumped = comp.alias("x").join(comp.alias("y"), F.col("x.comp") == F.col("y.node")).select(F.col("x.node").alias("node"), F.col("y.comp").alias("comp"), (F.col("x.comp") != F.col("y.comp")).alias("moved"))
@@ -259,6 +300,15 @@ def components(links: DataFrame, nodes: DataFrame | None = None) -> DataFrame:
         comp = saved(comp.join(hooks, "comp", "left").select("node", F.coalesce("to", "comp").alias("comp")), "comp")
 
 
+def joined(comp: DataFrame, links: DataFrame) -> DataFrame:
+    """Components after more links; only the links between components are gone through."""
+    of = lambda end: comp.select(F.col("node").alias(end), F.col("comp").alias(f"c{end}"))
+    between = links.join(of("a"), "a", "left").join(of("b"), "b", "left").select(F.coalesce("ca", "a").alias("a"), F.coalesce("cb", "b").alias("b")).where("a != b")
+    merged = components(between)
+    known = comp.union(merged.select("node", F.col("node").alias("comp"))).distinct()
+    return saved(known.join(merged.select(F.col("node").alias("comp"), F.col("comp").alias("to")), "comp", "left").select("node", F.coalesce("to", "comp").alias("comp")), "comp")
+
+
 def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, digest, class_id, n_class, keep) of every row; keep marks one row's document of each class.
 
@@ -269,37 +319,19 @@ def near_duplicates(docs: DataFrame, bound: float = SIMILARITY, id_col: str = "d
     buckets = nodes.select("node", "size", F.explode("keys").alias("key"))
     shared = saved(buckets.groupBy("key").agg(F.count(F.lit(1)).alias("held"), F.min(F.struct("node", "size")).alias("lead")).where("held > 1"), "buckets")
     member = saved(buckets.join(shared, "key").select("key", "node", "size", "lead"), "members")
-    alike = lambda x, y: F.least(x, y) >= F.greatest(x, y) * bound - 1e-9  # noqa: E731  needed for any similarity of the bound
-    first = member.where((F.col("node") != F.col("lead.node")) & alike(F.col("size"), F.col("lead.size"))).groupBy(F.col("node").alias("a")).agg(F.min("lead.node").alias("b"))
+    alike = F.least("size", "lead.size") >= needed(F.col("size"), F.col("lead.size"), bound)
+    first = member.where((F.col("node") != F.col("lead.node")) & alike).groupBy(F.col("node").alias("a")).agg(F.min("lead.node").alias("b"))
     involved = nodes.join(member.select("node").distinct(), "node", "left_semi").select("node", "rep", "digest")
     source = docs.select(F.col(id_col).cast("long").alias("rep"), digest(F.col(text_col)).alias("digest"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     same = source["rep"].eqNullSafe(involved["rep"]) & (source["digest"] == involved["digest"])
     texts = saved(source.join(involved, same).select("node", "text").dropDuplicates(["node"]), "texts")
 
-    tried = saved(first, "pairs")
-    links = saved(verified(tried, texts, bound), "verified")
-    active = member.select("key", "node", "size")
-    comp, n_heads, dealt = components(links), 1, False
-    while True:
-        now = active.join(comp, "node", "left").select("key", "node", "size", F.coalesce("comp", "node").alias("comp"))
-        apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
-        open_ = saved(now.join(apart, "key"), "open")
-        if not open_.limit(1).count():
-            break
-        if not dealt:
-            active, dealt = saved(rare_buckets(open_, texts, bound), "rare"), True
-            continue
-        nth = F.row_number().over(Window.partitionBy("key").orderBy("node"))  # limited in each partition before the shuffle
-        heads = saved(open_.withColumn("nth", nth).where(F.col("nth") <= n_heads).select("key", F.col("node").alias("head"), F.col("comp").alias("head_comp"), F.col("size").alias("head_size")), "heads")
-        met = open_.join(heads, "key").where((F.col("node") > F.col("head")) & (F.col("comp") != F.col("head_comp")) & alike(F.col("size"), F.col("head_size")))
-        pairs = met.select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()
-        pairs = saved(pairs.join(tried, ["a", "b"], "left_anti"), "pairs")
-        more = saved(verified(pairs, texts, bound), "verified")
-        tried, n_heads = tried.union(pairs), min(HEADS, 2 * n_heads)  # few at first, since each round connects most of what is left
-        active = open_.join(heads, (open_["key"] == heads["key"]) & (open_["node"] == heads["head"]), "left_anti").select("key", "node", "size")
-        if more.limit(1).count():
-            links = links.union(more)
-            comp = components(links)
+    comp = components(saved(verified(first, texts, bound), "verified"))
+    now = member.join(comp, "node", "left").select("key", "node", F.coalesce("comp", "node").alias("comp"))
+    apart = now.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
+    dealt = saved(rare_buckets(member.join(apart, "key", "left_semi").select("node").distinct(), texts, bound), "rare")
+    for candidates in (lead_pairs, outsider_pairs):
+        comp = joined(comp, saved(verified(candidates(still_open(dealt, comp), bound), texts, bound), "verified"))
     named = nodes.join(comp, "node", "left").select("node", "digest", "rep", "n", F.coalesce("comp", "node").alias("comp"))
     named = saved(named, "named")
     classes = named.groupBy("comp").agg(F.min("rep").alias("class_id"), F.min_by("node", "rep").alias("by_rep"), F.min("node").alias("by_node"), F.sum("n").alias("n_class"))

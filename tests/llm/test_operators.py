@@ -125,6 +125,50 @@ def test_near_duplicates(docs, none, texts):
     assert neardup.near_duplicates(none).count() == 0 and neardup.deduplicated(none).count() == 0
 
 
+def brute_classes(rows):
+    """doc_id -> smallest doc_id connected to it, by comparing all pairs of texts."""
+    seqs = [(i, neardup.kmers(t or "").tolist()) for i, t in rows]
+    up = {i: i for i, _ in rows}
+
+    def top(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for p, (i, a) in enumerate(seqs):
+        for j, b in seqs[:p]:
+            x, y = top(i), top(j)
+            if x != y and neardup.similarity(a, b):
+                up[max(x, y)] = min(x, y)
+    return {i: top(i) for i, _ in rows}
+
+
+@pytest.mark.parametrize("block", [4096, 4])
+def test_near_duplicates_equal_brute_force(spark, monkeypatch, block):
+    """Near copies with pairs on both sides of the bound, some of which share edits, in one group and in chains."""
+    monkeypatch.setattr(neardup, "BLOCK", block)
+    rng = random.Random(21)
+    rows = []
+    for group in range(4):
+        base = prose(rng, 100).split()
+        for i in range(25 if group else 60):
+            w = list(base)
+            for at in rng.sample(range(8, 92, 6), rng.choice((1, 1, 2, 2, 3))):
+                w[at] = rng.choice(("edit", "change", f"own{i}"))
+            rows.append((100 * group + i, " ".join(w)))
+    rng.shuffle(rows)
+    found = {r.doc_id: r.class_id for r in neardup.near_duplicates(documents(spark, rows)).collect()}
+    want = brute_classes(rows)
+    assert found == want and len(set(want.values())) > 8
+
+
+def test_near_duplicates_of_the_given_documents_equal_brute_force(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
+    found = {r.doc_id: r.class_id for r in neardup.near_duplicates(docs).collect()}
+    assert found == brute_classes(rows)
+
+
 def test_a_bucket_of_unlike_texts_loses_no_link(spark):
     """Texts that share one long passage meet in many buckets; the two true pairs among them are found."""
     rng = random.Random(4)
