@@ -15,6 +15,7 @@ rows are packed each.  Null ids are kept.  Empty table: no rows.
 from __future__ import annotations
 
 import base64
+import json
 import zlib
 from collections.abc import Iterator
 
@@ -34,19 +35,27 @@ PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long,
 
 
 class Encoder:
-    """Ids of a byte-level vocabulary; equal to the tokenizers library on the JSON form of the same vocabulary."""
+    """Ids of a byte-level vocabulary; equal to the tokenizers library on the JSON form of the same vocabulary.
 
-    def __init__(self, ranks_path: str | None = None):
+    special: the string of a special token in a text gives that token's id, as the library does by itself; otherwise it is ordinary text.
+    """
+
+    def __init__(self, ranks_path: str | None = None, vocabulary_path: str | None = None, special: bool = True):
         from closegroups import _tokenizer_assets
         import tiktoken
 
         with open(ranks_path or _tokenizer_assets.path("byte_bpe_50k.tiktoken"), "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-        self.encode = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+        self.special = {}
+        if special:
+            with open(vocabulary_path or _tokenizer_assets.path("byte_bpe_50k.json"), encoding="utf-8") as f:
+                self.special = {t["content"]: t["id"] for t in json.load(f)["added_tokens"]}
+        self.encoding = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=self.special)
 
     def ids(self, text: str) -> np.ndarray:
         """Ids of the text, then the end id."""
-        return np.array([*self.encode(text), END], "<u4")
+        marked = any(t in text for t in self.special)
+        return np.array([*(self.encoding.encode(text, allowed_special="all") if marked else self.encoding.encode_ordinary(text)), END], "<u4")
 
 
 def tokenized(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", ranks_path: str | None = None) -> DataFrame:

@@ -36,10 +36,13 @@ def test_encoder_equals_tokenizers_library():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-    t.encode_special_tokens = True
-    encoder = packing.Encoder()
-    for text in ("", " ", "Hello  world\n\n x", "été ñ 漢字 🎉", "it's <|endoftext|> here", "a" * 3000, "\t\r\n mixed   spaces "):
+    encoder, plain = packing.Encoder(), packing.Encoder(special=False)
+    assert encoder.ids("<|endoftext|>").tolist() == [50256, 0]
+    for text in ("<|endoftext|><|endoftext|>", " <|endoftext|>\nx", "<|endoftext", "", " ", "Hello  world\n\n x", "été ñ 漢字 🎉", "it's <|endoftext|> here", "a" * 3000, "\t\r\n mixed   spaces "):
+        t.encode_special_tokens = False
         assert encoder.ids(text).tolist() == [*t.encode(text, add_special_tokens=False).ids, 0]
+        t.encode_special_tokens = True
+        assert plain.ids(text).tolist() == [*t.encode(text, add_special_tokens=False).ids, 0]
 
 
 @given(WORDS, st.lists(st.lists(st.sampled_from("a b c dd ee f".split()), min_size=0, max_size=14), min_size=1, max_size=4))
