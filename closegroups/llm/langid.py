@@ -3,7 +3,7 @@
 N-grams of one to three letters are hashed into a fixed number of columns.
 Document frequencies come from all learning rows, by one distributed pass.
 The classifier is fitted with follow-the-regularised-leader steps and an
-elastic-net penalty on a sample of at most about `bound` labelled rows, spread over the languages; a
+elastic-net penalty on a sample of at most about `bound` labelled rows, spread over the languages, and of at most about `SAMPLE_BYTES` of vectors; a
 tenth of it is kept aside to fit the temperature that calibrates the scores.
 
 Texts without a letter, empty ones and null ones are `und` with score 0.  Rows
@@ -26,6 +26,8 @@ from closegroups.llm.common import checked, crc_of
 BITS = 13
 COLUMNS = 1 << BITS
 BOUND = 12_000  # rows that the classifier is fitted on, about
+SAMPLE_BYTES = 128 << 20  # of their vectors, about: fewer rows where texts are long
+ENTRY = 6  # bytes of a vector's entry
 MAX_LANGUAGES = 500
 FOLDS, HELD = 4, 2
 MULTIPLIERS = (2654435761, 2246822519, 3266489917)  # odd numbers that spread the hashes
@@ -139,7 +141,9 @@ def document_frequencies(rows: DataFrame) -> np.ndarray:
 def train(docs: DataFrame, bound: int = BOUND) -> dict:
     """A model (languages, idf, weights, temperature) from the learning rows."""
     rows = learning_rows(docs)
-    sizes = {r.lang: r.n for r in rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).orderBy("lang").limit(MAX_LANGUAGES + 1).collect()}
+    entries = F.least(F.length("text") * len(MULTIPLIERS), F.lit(COLUMNS))
+    found = rows.groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.avg(entries).alias("entries")).orderBy("lang").limit(MAX_LANGUAGES + 1).collect()
+    sizes = {r.lang: r.n for r in found}
     if len(sizes) > MAX_LANGUAGES:
         raise ValueError(f"more than {MAX_LANGUAGES} languages")
     if not sizes:
@@ -147,7 +151,8 @@ def train(docs: DataFrame, bound: int = BOUND) -> dict:
     df = document_frequencies(rows)
     idf = np.log((1 + sum(sizes.values())) / (1 + df)) + 1
     languages = sorted(sizes)
-    share = F.create_map(*[x for lang, n in sizes.items() for x in (F.lit(lang), F.lit(min(1.0, bound / len(sizes) / n)))])
+    most = {r.lang: min(bound, SAMPLE_BYTES / ENTRY / max(1.0, r.entries)) / len(sizes) for r in found}
+    share = F.create_map(*[x for lang, n in sizes.items() for x in (F.lit(lang), F.lit(min(1.0, most[lang] / n)))])
     sample = rows.where((F.crc32(F.concat(F.lit("sample"), F.col("doc_id").cast("string")).cast("binary")) / float(1 << 32)) < share[F.col("lang")])
 
     def vectors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -156,13 +161,13 @@ def train(docs: DataFrame, bound: int = BOUND) -> dict:
             for t in b.column(1):
                 c = counts_of(t.as_py())
                 nz = np.flatnonzero(c)
-                cols.append(nz.astype(np.int32).tobytes())
+                cols.append(nz.astype(np.uint16).tobytes())
                 vals.append(c[nz].astype(np.int32).tobytes())
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(cols, pa.binary()), pa.array(vals, pa.binary())], ["doc_id", "lang", "cols", "vals"])
 
     got = sample.select("doc_id", "text", "lang").mapInArrow(vectors, "doc_id long, lang string, cols binary, vals binary").collect()
     of = {x: i for i, x in enumerate(languages)}
-    samples = [(np.frombuffer(r.cols, np.int32), np.frombuffer(r.vals, np.int32), of[r.lang]) for r in sorted(got, key=lambda r: (r.doc_id is None, r.doc_id, r.cols))]
+    samples = [(np.frombuffer(r.cols, np.uint16).astype(np.int32), np.frombuffer(r.vals, np.int32), of[r.lang]) for r in sorted(got, key=lambda r: (r.doc_id is None, r.doc_id, r.cols))]
     w, t = fit(samples, idf, len(languages))
     return {"languages": languages, "idf": idf.astype(np.float32), "weights": w.astype(np.float32), "temperature": t}
 
