@@ -71,7 +71,7 @@ def super_kmers(words: list[str], window: int = WINDOW, mini: int = MINI) -> lis
 
 
 def row_key(id_col: str = "doc_id", text_col: str = "text"):
-    """Tells rows of one id apart by their text; equal rows share all results."""
+    """Tells rows of one id apart by their text; equal rows share all results.  Used together with the id, so that texts of different ids never meet."""
     return F.xxhash64(F.col(id_col), F.col(text_col))
 
 
@@ -201,19 +201,19 @@ def counted(strings: DataFrame, window: int) -> DataFrame:
 
 
 def removals(docs: DataFrame, window: int = WINDOW, mini: int = MINI, crowd: int = CROWD) -> DataFrame:
-    """(row, cuts): merged spans [first word, end) that leave each row; docs has row, doc_id (never null) and text."""
+    """(row, doc_id, cuts): merged spans [first word, end) that leave each row; docs has row, doc_id (never null) and text."""
     own = saved(runs(docs, window, mini), "runs")
     by_mini = own.groupBy("mini").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.approx_count_distinct("doc_id", 0.2).alias("docs"))
     # Written, so that both sides of the next join are plain exchanges, which Spark splits where a minimiser is hot.
     shared = saved(by_mini.where("lo != hi").select("mini", (F.col("docs") >= crowd).alias("crowd")), "shared")
-    need = own.join(shared, "mini").groupBy("row").agg(F.collect_set(F.struct("mini", "start", "n", "crowd")).alias("own"))
-    wanted = docs.join(need, "row").select("row", "doc_id", "text", "own")
+    need = own.join(shared, "mini").groupBy("row", "doc_id").agg(F.collect_set(F.struct("mini", "start", "n", "crowd")).alias("own"))
+    wanted = docs.join(need, ["row", "doc_id"]).select("row", "doc_id", "text", "own")
     strings = packed_strings(wanted, window).repartition("bucket").sortWithinPartitions("bucket")
     spans = counted(strings, window)
     hit = references(wanted, window).join(spans, "ref").select("row", "doc_id", F.col("start").alias("base"), F.explode("spans").alias("s")).where(F.col("s.owner") < F.col("doc_id"))
     first = F.col("base") + F.col("s.at")
-    pieces = hit.select("row", F.struct(first.alias("a"), (first + F.col("s.n") + F.lit(window - 1)).alias("b")).alias("cut"))
-    return pieces.groupBy("row").agg(F.array_sort(F.collect_set("cut")).alias("cuts"))
+    pieces = hit.select("row", "doc_id", F.struct(first.alias("a"), (first + F.col("s.n") + F.lit(window - 1)).alias("b")).alias("cut"))
+    return pieces.groupBy("row", "doc_id").agg(F.array_sort(F.collect_set("cut")).alias("cuts"))
 
 
 def kept_words(words: list[str], cuts: list[dict] | None) -> tuple[list[str], int]:
@@ -250,14 +250,15 @@ def deduplicated(docs: DataFrame, window: int = WINDOW, mini: int = MINI, crowd:
             kinds = [pa.int64(), pa.int64(), pa.string(), pa.string()]
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, k) for c, k in zip(out, kinds, strict=True))], ["doc_id", "n_words", "n_removed", "kept_sha256", "text"])
 
-    both = src.join(cuts, "row", "left").select(F.when(F.col("doc_id") != LAST, F.col("doc_id")).alias("doc_id"), "text", "cuts")
+    both = src.join(cuts, ["row", "doc_id"], "left").select(F.when(F.col("doc_id") != LAST, F.col("doc_id")).alias("doc_id"), "text", "cuts")
     return both.mapInArrow(read, "doc_id long, n_words long, n_removed long, kept_sha256 string, text string")
 
 
 def cleaned(docs: DataFrame, window: int = WINDOW, mini: int = MINI, crowd: int = CROWD) -> DataFrame:
     """All rows and columns of docs; a text that loses words becomes its kept words joined by a space, and n_chars, if there, its length."""
-    cuts = removals(prepared(docs), window, mini, crowd).select(F.col("row").alias("__row"), F.col("cuts").alias("__cuts"))
-    both = docs.withColumn("__row", row_key()).join(cuts, "__row", "left").select(*docs.columns, "__cuts")
+    cuts = removals(prepared(docs), window, mini, crowd).select(F.col("row").alias("__row"), F.col("doc_id").alias("__id"), F.col("cuts").alias("__cuts"))
+    own = docs.withColumn("__row", row_key()).withColumn("__id", F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST)))
+    both = own.join(cuts, ["__row", "__id"], "left").select(*docs.columns, "__cuts")
     at, size_at = docs.columns.index("text"), docs.columns.index("n_chars") if "n_chars" in docs.columns else None
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
