@@ -7,6 +7,8 @@ The prior strengths are estimated from the spread of the groups themselves by mo
 site follows its parent and a well-known one stands for itself.  All of it is
 grouped aggregation; a hot host is summed before the shuffle.
 
+By default `source` stands in for the host and `lang` for the path, since documents have no URL; `judged` takes other columns.
+
 A null text counts as empty.  A null host or path is a group of its own.  Labels of the held-out fifth
 are never read; the larger of several labels of a document wins.  Without labels every score is one
 half.  Repeated rows keep a row each.
@@ -19,7 +21,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from closegroups.llm.common import crc_of
+from closegroups.llm.common import crc_of, saved
 
 FOLDS, HELD = 5, 0
 BINS = 12
@@ -111,5 +113,5 @@ def score(rows: DataFrame, model: dict | None) -> DataFrame:
 
 
 def judged(docs: DataFrame, labels: DataFrame, host: str = "source", path: str = "lang") -> DataFrame:
-    rows = measured(docs, host, path)
+    rows = saved(measured(docs, host, path), "measures")  # the texts are read and measured once
     return score(rows, train(rows, labels))
