@@ -9,19 +9,34 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Used only where the session names no shared folder, as in tests on one machine.
+#: Used only where the session names no shared folder and runs on one machine, as in tests.
 UNSET_DIR = "file:///tmp/checkpoints/closegroups"
 
 #: Models and rule tables sent to every task must stay below this many bytes.
 MODEL_BYTES = 64 << 20
 
 
+def root(spark: SparkSession) -> str:
+    """This application's folder below the one that all executors share."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        base = UNSET_DIR
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{base.rstrip('/')}/closegroups-{spark.sparkContext.applicationId}")
+    named = path.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(path).toString()  # with its scheme, for readers outside Spark
+    return named if "://" in named else named.replace(":/", ":///", 1)
+
+
 def scratch(spark: SparkSession, name: str) -> str:
     """A fresh path below the folder that all executors share."""
-    base = spark.conf.get("spark.checkpoint.dir", None) or UNSET_DIR
-    if "://" not in base and not base.startswith("file:"):
-        base = f"file://{base}" if base.startswith("/") else base
-    return f"{base.rstrip('/')}/closegroups-{name}-{uuid.uuid4().hex}"
+    return f"{root(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def clear(spark: SparkSession) -> bool:
+    """Removes all intermediate tables of this application; call it when its results are written."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(root(spark))
+    return path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def saved(df: DataFrame, name: str) -> DataFrame:

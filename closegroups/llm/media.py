@@ -39,7 +39,7 @@ SIGNATURE = b"\x89PNG\r\n\x1a\n"
 
 LOCATIONS = "doc_id long, digest string, shard string, offset long, media_bytes long"
 HEADERS = LOCATIONS + ", width int, height int, bit_depth int, mime string"
-FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, width int, height int, bit_depth int"
+FEATURES = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string, width int, height int, bit_depth int, digest string, shard string, offset long"
 
 
 def as_payload(text: str | None) -> bytes:
@@ -178,7 +178,7 @@ def read_headers(locations: DataFrame) -> DataFrame:
 
 
 def read_features(headed: DataFrame) -> DataFrame:
-    """Reads the stored bytes of read_headers' rows back, decodes the samples and computes FEATURES; the metadata is carried over."""
+    """Reads the stored bytes of read_headers' rows back, decodes the samples and computes FEATURES; the metadata and the place (digest, shard, offset) are carried over."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shards = ShardReader()
@@ -190,8 +190,8 @@ def read_features(headed: DataFrame) -> DataFrame:
                 sha = hashlib.sha256(payload).hexdigest()
                 if sha != digest:
                     raise ValueError(f"{shard} at {offset}: stored bytes do not match their address")
-                rows.append((doc_id, len(payload.rstrip(FILL)), len(payload), sha, zlib.crc32(payload[-32:]), size, hashlib.sha256(data).hexdigest(), feature_of(payload), *head))
-            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int32()]
+                rows.append((doc_id, len(payload.rstrip(FILL)), len(payload), sha, zlib.crc32(payload[-32:]), size, hashlib.sha256(data).hexdigest(), feature_of(payload), *head, digest, shard, offset))
+            kinds = [pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.string(), pa.string(), pa.int64()]
             cols = list(zip(*rows, strict=True)) or [()] * len(kinds)
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], [x.split()[0] for x in FEATURES.split(", ")])
 

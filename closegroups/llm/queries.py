@@ -9,7 +9,7 @@ from closegroups.llm.common import table
 
 
 def op1_media_columns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return media.media_features(table(spark, sf_dir, "documents"))
+    return media.media_features(table(spark, sf_dir, "documents")).drop("digest", "shard", "offset")  # a shard's name differs from run to run
 
 
 def op2_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

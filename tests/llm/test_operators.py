@@ -57,6 +57,10 @@ def test_media(spark, docs, none, texts):
     want = sorted((str(i), hashlib.sha256(media.as_payload(t)).hexdigest(), zlib.crc32(media.as_payload(t)[-32:]), len((t or "").encode())) for i, t in texts)
     assert sorted((str(r.doc_id), r.payload_sha256, r.tail_crc32, r.n_bytes) for r in got) == want
     assert len({(r.payload_sha256, r.feature, r.media_sha256) for r in got}) == len({r.payload_sha256 for r in got})
+    for r in got[:20]:
+        with open(r.shard.removeprefix("file://"), "rb") as f:
+            f.seek(r.offset)
+            assert hashlib.sha256(f.read(r.media_bytes)).hexdigest() == r.media_sha256 and r.digest == r.payload_sha256
     heads = media.read_headers(located).collect()
     assert all(r.width == 576 and r.bit_depth == 8 and r.height >= 1 for r in heads)
     shards = {r.shard for r in heads}
