@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from closegroups.operators.lattice import solve
-from closegroups.plans.index import Index, append, build_index
+from closegroups.plans.index import Index, append, build_index, open_index
 
 EVENTS = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -47,17 +47,45 @@ def points_of(events: DataFrame) -> DataFrame:
     return events.select(F.col("event_id").alias("obj_id"), minute.alias("c0"), F.round(F.col("value") * 100).cast("long").alias("c1"), F.get_json_object("props", "$.k").cast("int").alias("term"))
 
 
-def keep_indexed(points: DataFrame, holder: list[Index], checkpoint: str, fanout: int = 30, leaf_capacity: int = 4096):
-    """Appends each micro-batch to the index in holder[0]; a batch that is replayed after a failure is recognised by its number."""
-    done: set[int] = set()
+def versions(spark: SparkSession, folder: str) -> list[int]:
+    """Numbers of the whole index versions below folder, oldest first; a version without its manifest was cut short and does not count."""
+    jvm = spark._jvm.org.apache.hadoop.fs
+    root = jvm.Path(folder)
+    fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(root):
+        return []
+    names = [s.getPath().getName() for s in fs.listStatus(root)]
+    return sorted(int(n.removeprefix("batch-")) for n in names if n.startswith("batch-") and fs.exists(jvm.Path(f"{folder}/{n}/manifest/_SUCCESS")))
+
+
+def latest(spark: SparkSession, folder: str) -> Index | None:
+    """The newest whole version of an index that keep_indexed maintains."""
+    found = versions(spark, folder)
+    return open_index(spark, f"{folder}/batch-{found[-1]}") if found else None
+
+
+def keep_indexed(points: DataFrame, folder: str, checkpoint: str, fanout: int = 30, leaf_capacity: int = 4096):
+    """Appends each micro-batch to the index below folder, as a version named by the batch's number.
+
+    A batch that is replayed after a failure or restart finds its version, or newer ones, and is left out; the last two versions are kept.
+    """
 
     def step(batch: DataFrame, number: int) -> None:
-        if number in done or not batch.limit(1).count():
+        spark = batch.sparkSession
+        done = versions(spark, folder)
+        if (done and done[-1] >= number) or not batch.limit(1).count():
             return
+        path = f"{folder}/batch-{number}"
+        jvm = spark._jvm.org.apache.hadoop.fs
+        fs = jvm.Path(folder).getFileSystem(spark._jsc.hadoopConfiguration())
+        fs.delete(jvm.Path(path), True)  # what an attempt that was cut short left
         own = batch.dropna()
-        index = append(holder[0], own) if holder else build_index(own, fanout, leaf_capacity)
-        holder[:] = [index]
-        done.add(number)
+        if done:
+            append(open_index(spark, f"{folder}/batch-{done[-1]}"), own, path)
+        else:
+            build_index(own, fanout, leaf_capacity, path=path)
+        for old in done[:-1]:
+            fs.delete(jvm.Path(f"{folder}/batch-{old}"), True)
 
     return points.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
