@@ -107,11 +107,13 @@ def multiway(postings: DataFrame, query: GroupQuery, topdown: bool = False, leaf
     within = None
     if topdown:
         within = join_boxes(parents, order, axes, bound, metric).select(*[F.col(f"b{i}").alias(f"u{i}") for i in range(m)])
-    sets = saved(join_boxes(leaves, order, axes, bound, metric, within).select(*[f"b{i}" for i in range(m)]), "windows")
+    feasible = [f"f{k}{a}" for a in axes for k in "lh"]
+    sets = saved(join_boxes(leaves, order, axes, bound, metric, within).select(*[f"b{i}" for i in range(m)], *feasible), "windows")
     groups = sets.withColumn("d", F.lit(0).cast("long"))
     for i, pos in enumerate(order):
         tuples = own.where(F.col("pos") == pos).select(F.col("leaf").alias(f"b{i}"), F.col("obj_id").alias(f"i{pos}"), *[F.col(a).alias(f"p{i}{a}") for a in axes])
-        groups = groups.join(tuples, f"b{i}")
+        inside = [F.col(f"p{i}{a}").between(F.col(f"fl{a}"), F.col(f"fh{a}")) for a in axes]  # tuples outside the feasible box are in no group
+        groups = groups.join(tuples, f"b{i}").where(reduce(lambda x, y: x & y, inside))
         gaps = [distance([F.col(f"p{j}{a}") for a in axes], [F.col(f"p{i}{a}") for a in axes], metric) for j in range(i)]
         if gaps:
             groups = groups.withColumn("d", F.greatest("d", *gaps)).where(F.col("d") <= bound)

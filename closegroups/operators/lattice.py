@@ -215,18 +215,33 @@ def cross_sets(lists: list[list[Child]], rules: Rules, how: str = "product") ->
     if how != "product":
         raise ValueError(how)
     own_sets = [lattice(own, rules, rules.m - n + 1) for own in lists]
-    partial = own_sets[0]
+    partial = [(s, (len(s.ids),)) for s in own_sets[0]]  # with how many members come from each list
     for i in range(1, n):
-        grown = []
-        for a in partial:
-            for b in own_sets[i]:  # ordered by size
+        grown, alive = [], set()
+        for a, sizes in sorted(partial, key=lambda x: len(x[0].ids)):
+            for b in own_sets[i]:  # ordered by size, so that a set comes after its subsets
                 if len(a.ids) + len(b.ids) > rules.m - (n - 1 - i):  # each member to come needs a place
                     break
+                ids, parts = a.ids + b.ids, (*sizes, len(b.ids))
+                if any(less not in alive for less in one_less(ids, parts)):
+                    rules.counts["subset"] += 1
+                    continue
                 s = rules.joined(a, b, [(x, y) for x in a.members for y in b.members], a.members + b.members)
                 if s is not None:
-                    grown.append(s)
+                    grown.append((s, parts))
+                    alive.add(ids)
         partial = grown
-    yield from partial
+    yield from (s for s, _ in partial)
+
+
+def one_less(ids: tuple, parts: tuple) -> Iterator[tuple]:
+    """The subsets with one member less that still hold a member of every list; parts tells how many ids each list gave."""
+    at = 0
+    for size in parts:
+        if size > 1:
+            for i in range(at, at + size):
+                yield ids[:i] + ids[i + 1 :]
+        at += size
 
 
 def expand(lists: list[list[Child]], rules: Rules, how: str = "product") -> list[NodeSet]:
