@@ -12,7 +12,7 @@ from closegroups.model import GroupQuery
 from closegroups.operators import baselines, grid, tree
 from closegroups.operators.grid import best_of, candidates, initial_bound, query_table
 from closegroups.plans.index import Index, build_index
-from closegroups.plans.planner import STRATEGIES, Choice, choose
+from closegroups.plans.planner import JOIN_TERMS, STRATEGIES, Choice, choose
 
 RESULT = "query_id long, rank int, d long, ids array<long>"
 
@@ -32,7 +32,7 @@ def closest_group(postings: DataFrame, query: GroupQuery, strategy: str = "auto"
         raise ValueError(f"{strategy}: one of {STRATEGIES}")
     if strategy == "auto":
         bound = None
-        if index is not None:
+        if index is not None or query.m <= JOIN_TERMS:
             head = initial_bound(candidates(postings, query_table(postings.sparkSession, {0: query}), query.k), query.m, query.metric, "cell" if query.k == 1 else "none", query.k).first()
             bound = head.bound if head else None
         pick = choose(postings, query, index is not None and query.k == 1, bound)

@@ -64,6 +64,7 @@ group("multiway_topdown_m3", "ev", first(3), strategy="multiway", topdown=True)
 for _m in (3, 5, 8):
     group(f"tree_m{_m}", "ev", first(_m), strategy="tree")
 group("tree_m5_bestfirst", "ev", first(5), strategy="tree", order="best_first")
+group("tree_m5_falling", "ev", first(5), strategy="tree", order="falling", how="cell")
 for _checks in ("none", "distance", "keyword", "both"):
     group(f"tree_checks_{_checks}_m4", "ev", first(4), strategy="tree", leaf=1024, checks=_checks)
 group("tree_exact_m4", "ev", first(4), strategy="tree", leaf=1024, keyword_check="exact")
@@ -104,7 +105,9 @@ add("batch_queries", _batch, " UNION ALL ".join(f"SELECT cast({q} AS bigint) AS
 def _bound_anchor(spark: SparkSession, sf_dir: str) -> DataFrame:
     cand = grid.candidates(postings(spark, sf_dir, "ev"), grid.query_table(spark, {0: GroupQuery(tuple(first(5)))}))
     anchors = cand.join(grid.rarest(cand), "query_id").where(F.col("pos") == F.col("apos")).drop("pos")
-    found = grid.anchor_bound(grid.near_anchors(cand, anchors, grid.extent_bound(cand, "l2"), "l2"), 5, axes_of(cand), "l2")
+    # The anchor of the cell's group has all keywords within its diameter, so the best anchor's group is within twice that.
+    twice = grid.cell_bound(cand, 5).withColumn("bound", F.col("bound") * 4)
+    found = grid.anchor_bound(grid.near_anchors(cand, anchors, twice, "l2"), 5, axes_of(cand), "l2")
     return flat(found.withColumnRenamed("bound", "d"), 5)
 
 
@@ -189,10 +192,6 @@ _NODES = f"n AS MATERIALIZED (SELECT node, {_BOX} FROM ev WHERE term BETWEEN 1 A
 _TERMS = f"t AS MATERIALIZED (SELECT node, term, {_BOX} FROM ev WHERE term BETWEEN 1 AND 3 GROUP BY node, term)"
 
 
-def _pairs(nodes: DataFrame) -> DataFrame:
-    return nodes.select(F.col("node").alias("x")).join(nodes.select(F.col("node").alias("y")), F.col("x") < F.col("y"))
-
-
 def _near_pairs(nodes: DataFrame) -> DataFrame:
     return lattice_frames.lattice_levels(nodes, NEAR, 2)[1].select(F.col("members")[0].alias("x"), F.col("members")[1].alias("y"))
 
@@ -228,17 +227,8 @@ add(
 
 def _feasible(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pairs of leaves whose grown boxes meet within both leaves' reach, in the largest-axis metric."""
-    nodes, _ = leaves(spark, sf_dir, 3)
-    axes = ["c0", "c1"]
-    side = lambda n: nodes.select(F.col("node").alias(n), *[F.col(f"{k}{c}").alias(f"{n}{k}{c}") for c in axes for k in "lh"])
-    met = side("x").join(side("y"), F.col("x") < F.col("y"))
-    ok = F.lit(True)
-    for c in axes:
-        lo, hi = F.greatest(F.col(f"xl{c}") - SIDE, F.col(f"yl{c}") - SIDE), F.least(F.col(f"xh{c}") + SIDE, F.col(f"yh{c}") + SIDE)
-        ok = ok & (lo <= hi)
-        for n in "xy":
-            ok = ok & (F.col(f"{n}l{c}") <= hi) & (F.col(f"{n}h{c}") >= lo)
-    return met.where(ok).select("x", "y")
+    pairs = lattice_frames.lattice_levels(leaves(spark, sf_dir, 3)[0], SIDE, 2, "linf")[1]
+    return pairs.select(F.col("members")[0].alias("x"), F.col("members")[1].alias("y"))
 
 
 add("feasible_pairs", _feasible, f"WITH {_EV}, {_NODES} SELECT a.node AS x, b.node AS y FROM n a JOIN n b ON a.node < b.node WHERE greatest(a.lc0 - b.hc0, b.lc0 - a.hc0, a.lc1 - b.hc1, b.lc1 - a.hc1) <= {SIDE}")
@@ -276,9 +266,14 @@ _BY_M = {3: "multiway", 5: "grid", 7: "tree", 8: "tree"}
 for _tk in (50, 100, 200, 400):
     for _m in (3, 5, 7):
         group(f"w1_tk{_tk}_m{_m}", f"li{_tk}", first(_m), strategy=_BY_M[_m], leaf=4096)
+for _m in (3, 5):
+    for _how in ("multiway", "tree"):
+        group(f"w1_tk100_{_how}_m{_m}", "li100", first(_m), strategy=_how, leaf=4096)
 for _m in (3, 5, 7, 8):
     group(f"w2_ds_m{_m}", "ev", first(_m), strategy=_BY_M[_m])
     group(f"w2_li_m{_m}", "li4_2", first(_m), strategy="grid")
+    for _how in ("multiway", "tree"):  # the two methods that the size sweep compares
+        group(f"w2_li_{_how}_m{_m}", "li4_2", first(_m), strategy=_how, leaf=4096)
 for _kd in range(1, 7):
     group(f"w3_kd{_kd}_m3", f"ev_kd{_kd}", [10, 13, 16], strategy="tree", leaf=4096)
     group(f"w3_kd{_kd}_m5", f"ev_kd{_kd}", first(5), strategy="grid")
@@ -316,13 +311,16 @@ def places(spark: SparkSession, sf_dir: str) -> DataFrame:
     return own.join(spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").alias("obj_id"), "text"), "obj_id")
 
 
+TURNS = 1 << 20  # turns that a conversation may have
+
+
 def query_texts(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     own = spark.read.parquet(f"{sf_dir}/{table}.parquet")
     if table == "benchmark":
         return own.select(F.col("item_id").alias("query_id"), "text")
     if table == "pages":
         return own.select(F.col("page_id").alias("query_id"), geotag.stripped(F.col("html")).alias("text"))
-    return own.select((F.col("conv_id") * 16 + F.col("turn")).alias("query_id"), "text")
+    return own.select((F.col("conv_id") * TURNS + F.col("turn")).alias("query_id"), "text")
 
 
 def _geotag(table: str) -> Run:
@@ -334,7 +332,7 @@ def _geotag(table: str) -> Run:
 
 
 _TOKENS = "list_distinct(list_filter(regexp_extract_all(lower(text), '([a-z]+)', 1), lambda t: length(t) >= 3))"
-_QTEXT = {"benchmark": "SELECT item_id AS query_id, text FROM benchmark", "conversations": "SELECT conv_id * 16 + turn AS query_id, text FROM conversations"}
+_QTEXT = {"pages": "SELECT page_id AS query_id, regexp_replace(html, '<[^>]*>', ' ', 'g') AS text FROM pages", "benchmark": "SELECT item_id AS query_id, text FROM benchmark", "conversations": f"SELECT conv_id * {TURNS} + turn AS query_id, text FROM conversations"}
 
 
 def _picked_sql(table: str) -> str:
@@ -364,7 +362,7 @@ add(
     lambda s, d: geotag.pick_terms(query_texts(s, d, "benchmark"), geotag.token_df(geotag.token_postings(places(s, d)))).select("query_id", F.col("pos").cast("long").alias("pos"), "token", "df"),
     f"WITH {_picked_sql('benchmark')} SELECT query_id, cast(pos AS bigint) AS pos, token, df FROM p3",
 )
-add("w6_geotag_pages", _geotag("pages"))
+add("w6_geotag_pages", _geotag("pages"), _geotag_sql("pages"))
 
 
 def _hit_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -377,7 +375,15 @@ def _hit_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return geotag.hit_rate(tagged, holding.select("query_id", F.col("c0").alias("tx"), F.col("c1").alias("ty")), 10.0).select(F.col("n"), F.col("hits").cast("long").alias("hits"))
 
 
-add("geotag_hit_rate", _hit_rate)
+add(
+    "geotag_hit_rate", _hit_rate,
+    f"""WITH tagged AS MATERIALIZED ({_geotag_sql('benchmark')}), {_picked_sql('benchmark')},
+      placed AS (SELECT query_id, unnest([id1, id2, id3]) AS obj_id FROM tagged),
+      centre AS (SELECT query_id, (min(c0) + max(c0)) / 2 AS x, (min(c1) + max(c1)) / 2 AS y FROM placed JOIN pl USING (obj_id) GROUP BY query_id),
+      truth AS (SELECT p3.query_id, pl.c0, pl.c1 FROM p3 JOIN tk USING (token) JOIN pl USING (obj_id) JOIN documents ON doc_id = obj_id JOIN benchmark ON item_id = query_id WHERE pos = 0 AND contains(documents.text, benchmark.text)),
+      hit AS (SELECT query_id, max(CASE WHEN (x - c0) * (x - c0) + (y - c1) * (y - c1) <= 100 THEN 1 ELSE 0 END) AS hit FROM centre JOIN truth USING (query_id) GROUP BY query_id)
+      SELECT count(*) AS n, cast(sum(hit) AS bigint) AS hits FROM hit""",
+)
 
 # --- named future directions -------------------------------------------------------------------------------------
 
@@ -414,7 +420,25 @@ def _turn_terms(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 add("cooccur_terms", lambda s, d: experimental.cooccurring(_turn_terms(s, d), 5), f"WITH q AS MATERIALIZED (SELECT query_id, unnest({_TOKENS}) AS t FROM ({_QTEXT['conversations']})) SELECT a.t AS a, b.t AS b, count(*) AS n FROM q a JOIN q b ON a.query_id = b.query_id AND a.t < b.t GROUP BY 1, 2 HAVING count(*) >= 5")
-add("term_groups", lambda s, d: experimental.group_terms(_turn_terms(s, d), 20))
+add(
+    "term_groups", lambda s, d: experimental.group_terms(_turn_terms(s, d), 20),
+    f"""WITH RECURSIVE q AS MATERIALIZED (SELECT query_id, unnest({_TOKENS}) AS t FROM ({_QTEXT['conversations']})),
+      p AS MATERIALIZED (SELECT a.t AS a, b.t AS b FROM q a JOIN q b ON a.query_id = b.query_id AND a.t <> b.t GROUP BY a.t, b.t HAVING count(*) >= 20),
+      r(term, grp) AS (SELECT DISTINCT a, a FROM p UNION SELECT p.b, r.grp FROM r JOIN p ON p.a = r.term WHERE r.grp < p.b),
+      g AS (SELECT term, min(grp) AS grp FROM r GROUP BY term)
+      SELECT t AS term, coalesce(grp, t) AS grp FROM (SELECT DISTINCT t FROM q) LEFT JOIN g ON term = t""",
+)
+
+
+def _grouped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """An index for the keywords 1..5 and one for 6..9, next to that of all; the query goes to the first."""
+    own = postings(spark, sf_dir, "ev")
+    groups = spark.createDataFrame([(t, 1 if t < 6 else 6) for t in range(1, 10)], "term int, grp int")
+    indexes = experimental.build_grouped(own, groups, leaf_capacity=512)
+    return flat(indexes.search(GroupQuery((1, 2, 3, 4))), 4)
+
+
+add("grouped_index_m4", _grouped, oracles.chain("ev", first(4)))
 _EDGES = "SELECT cast(c_custkey AS bigint) AS a, cast(1000000000 + c_nationkey AS bigint) AS b FROM customer UNION ALL SELECT cast(2000000000 + o_orderkey AS bigint), cast(o_custkey AS bigint) FROM orders"
 
 
@@ -434,9 +458,17 @@ add(
 def _graph(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Customers of three market segments that are few hops apart."""
     own = postings(spark, sf_dir, "cu").select("obj_id", "term")
-    found = experimental.graph_groups(_edges(spark, sf_dir), own, _MARKS, GroupQuery((0, 1, 2)), depth=4, k=10)
-    return found.select("d", "certain")
+    found = experimental.graph_search(_edges(spark, sf_dir), own, _MARKS, GroupQuery((0, 1, 2)), depth=4, k=10)
+    return found.select("d", F.size("ids").cast("long").alias("n"), "certain")
 
 
-add("graph_groups", _graph)
+add(
+    "graph_groups", _graph,
+    f"""WITH RECURSIVE e AS MATERIALIZED (SELECT a, b FROM ({_EDGES}) UNION SELECT b, a FROM ({_EDGES})), t AS MATERIALIZED (SELECT obj_id, term FROM ({sql_of('cu', 'duck')})),
+      r(start, node, hops) AS (SELECT obj_id, obj_id, 0 FROM t WHERE term = 0 UNION SELECT r.start, e.b, r.hops + 1 FROM r JOIN e ON e.a = r.node WHERE r.hops < 4),
+      near AS MATERIALIZED (SELECT start, node, min(hops) AS hops FROM r GROUP BY start, node),
+      s(start, node, hops) AS (SELECT obj_id, obj_id, 0 FROM t WHERE term = 1 UNION SELECT s.start, e.b, s.hops + 1 FROM s JOIN e ON e.a = s.node WHERE s.hops < 4),
+      far AS MATERIALIZED (SELECT start, node, min(hops) AS hops FROM s GROUP BY start, node)
+      SELECT cast(min(greatest(x.hops, y.hops, z.hops)) AS bigint) AS d, cast(3 AS bigint) AS n, true AS certain FROM near x JOIN t tb ON tb.obj_id = x.node AND tb.term = 1 JOIN near y ON y.start = x.start JOIN t tc ON tc.obj_id = y.node AND tc.term = 2 JOIN far z ON z.start = x.node AND z.node = y.node""",
+)
 

@@ -44,9 +44,31 @@ def pruning_power(stats: SearchStats) -> dict:
 
 
 def index_size(index: Index) -> dict:
-    """Rows of the summaries by level, next to the tuples."""
+    """Rows of the summaries by level, next to the tuples; bytes of each table; seconds of the build where this process built it."""
     levels = index.node_terms.groupBy("level").agg(F.count(F.lit(1)).alias("node_terms"), F.count_distinct("node").alias("nodes")).orderBy("level").collect()
-    return {"tuples": index.tuples.count(), "levels": [r.asDict() for r in levels]}
+    spark = index.tuples.sparkSession
+    names = ("tuples", "nodes", "node_terms") if index.path else ()
+    return {"tuples": index.tuples.count(), "levels": [r.asDict() for r in levels], "bytes": {n: folder_bytes(spark, f"{index.path}/{n}") for n in names}, "seconds": index.seconds}
+
+
+def folder_bytes(spark: SparkSession, path: str) -> int:
+    """Bytes of a folder's files, on whatever file system it lies."""
+    where = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+
+
+def data_touched(spark: SparkSession, run: Callable[[], DataFrame]) -> dict:
+    """Bytes that a whole run reads from tables and moves through shuffles, as its executors report them."""
+
+    def totals() -> dict:
+        own = spark.sparkContext._jsc.sc().statusStore().executorList(False)
+        each = [own.apply(i) for i in range(own.size())]
+        return {"input": sum(e.totalInputBytes() for e in each), "shuffle": sum(e.totalShuffleWrite() for e in each)}
+
+    before = totals()
+    run().collect()  # the ranked answer: a few rows
+    time.sleep(0.3)  # task ends reach the status store through a queue
+    return {k: v - before[k] for k, v in totals().items()}
 
 
 def bound_ratio(bound: int, optimum: int, metric: str = "l2") -> float:

@@ -72,11 +72,10 @@ add("full_outer_terms", lambda s, d: ev(s, d).where("term < 40").groupBy("term")
 
 
 def _nn(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Nearest tuple of keyword 2 to each of keyword 1, by a grid join over the extent's bound."""
+    """Nearest tuple of keyword 2 to each of keyword 1, by grid joins at a growing radius."""
     cand = grid.candidates(ev(spark, sf_dir), spark.createDataFrame([(0, 0, 1), (0, 1, 2)], "query_id long, pos int, term int"))
     anchors = cand.where("pos = 0").select("query_id", F.col("pos").alias("apos"), "obj_id", "c0", "c1")
-    near = grid.near_anchors(cand, anchors, grid.extent_bound(cand, "l2"), "l2")
-    return near.groupBy("anchor").agg(F.min(F.struct("gap", "obj_id")).alias("o")).select("anchor", F.col("o.gap").alias("d"), F.col("o.obj_id").alias("nearest"))
+    return grid.nearest(cand.where("pos = 1"), anchors).select("anchor", F.col("gap").alias("d"), F.col("obj_id").alias("nearest"))
 
 
 add("nn_per_term", _nn, f"WITH {EV} SELECT anchor, d, nearest FROM (SELECT a.obj_id AS anchor, (a.c0 - b.c0) * (a.c0 - b.c0) + (a.c1 - b.c1) * (a.c1 - b.c1) AS d, b.obj_id AS nearest FROM ev a, ev b WHERE a.term = 1 AND b.term = 2) QUALIFY row_number() OVER (PARTITION BY anchor ORDER BY d, nearest) = 1")
@@ -167,7 +166,15 @@ _CELLS = lambda s, d, t: ev(s, d).where(f"term = {t}").select(cell(1024).alias("
 _CELLS_SQL = "SELECT cast(floor(c0 / 1024) AS bigint) AS cell FROM ev WHERE term = {}"
 for _name, _op, _sql in (("intersect_cells", "intersect", "INTERSECT"), ("except_cells", "subtract", "EXCEPT"), ("union_cells", "union", "UNION ALL"), ("except_all_cells", "exceptAll", "EXCEPT ALL")):
     add(_name, lambda s, d, op=_op: getattr(_CELLS(s, d, 1), op)(_CELLS(s, d, 2)), f"WITH {EV} {_CELLS_SQL.format(1)} {_sql} {_CELLS_SQL.format(2)}")
-add("sample_terms", lambda s, d: ev(s, d).sampleBy("term", {1: 0.5, 2: 0.5}, seed=1))
+
+
+def hash_sample(rows: DataFrame, key: str, by: str, shares: dict) -> DataFrame:
+    """About a share of the rows of each value of `by`, chosen by a hash of their key: the same rows in any run, order or partitioning."""
+    least = F.create_map(*[F.lit(x) for v, share in shares.items() for x in (v, f"{min(int(share * (1 << 32)), (1 << 32) - 1):08x}")])
+    return rows.where(F.substring(F.md5(F.col(key).cast("string").cast("binary")), 1, 8) < F.try_element_at(least, F.col(by)))
+
+
+add("sample_terms", lambda s, d: hash_sample(ev(s, d), "obj_id", "term", {1: 0.5, 2: 0.25}), f"SELECT * FROM {duck('ev')} WHERE (term = 1 AND substr(md5(cast(obj_id AS varchar)), 1, 8) < '80000000') OR (term = 2 AND substr(md5(cast(obj_id AS varchar)), 1, 8) < '40000000')")
 add("token_df", lambda s, d: geotag.token_df(read(s, d, "documents").select(F.col("doc_id").alias("obj_id"), F.explode(geotag.tokens_of(F.col("text"))).alias("token"))), "SELECT token, count(DISTINCT doc_id) AS df FROM (SELECT doc_id, unnest(list_distinct(list_filter(regexp_extract_all(lower(text), '([a-z]+)', 1), lambda t: length(t) >= 3))) AS token FROM documents) GROUP BY token")
 add("pages_tokens", lambda s, d: read(s, d, "pages").select("page_id", F.size(geotag.tokens_of(geotag.stripped(F.col("html")))).cast("long").alias("n")), "SELECT page_id, len(list_distinct(list_filter(regexp_extract_all(lower(regexp_replace(html, '<[^>]*>', ' ', 'g')), '([a-z]+)', 1), lambda t: length(t) >= 3))) AS n FROM pages")
 add("string_parts", lambda s, d: read(s, d, "part").select("p_partkey", F.upper(F.trim("p_name")).alias("u"), F.concat_ws("|", "p_brand", F.substring("p_type", 1, 5)).alias("key"), F.translate("p_brand", "#", "-").alias("b"), F.split("p_name", " ")[0].alias("w")), "SELECT p_partkey, upper(trim(p_name)) AS u, concat_ws('|', p_brand, substring(p_type, 1, 5)) AS key, translate(p_brand, '#', '-') AS b, split_part(p_name, ' ', 1) AS w FROM part")

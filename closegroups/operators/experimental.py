@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,9 +15,13 @@ from closegroups.plans.index import Index, build_index
 
 def hop_counts(edges: DataFrame, landmarks: list[int], depth: int = 6) -> DataFrame:
     """(node, landmark, hops) up to a depth, by breadth-first rounds over undirected edges (a, b)."""
+    return reach_of(edges, edges.sparkSession.createDataFrame([(x,) for x in landmarks], "node long"), depth)
+
+
+def reach_of(edges: DataFrame, starts: DataFrame, depth: int) -> DataFrame:
+    """hop_counts from a table of nodes."""
     both = saved(edges.select("a", "b").union(edges.select(F.col("b"), F.col("a"))).distinct(), "edges")
-    spark = edges.sparkSession
-    seen = spark.createDataFrame([(x, x, 0) for x in landmarks], "node long, landmark long, hops int")
+    seen = saved(starts.select("node", F.col("node").alias("landmark"), F.lit(0).alias("hops")), "starts")
     front = seen
     for hops in range(1, depth + 1):
         step = front.join(both, front["node"] == both["a"]).select(F.col("b").alias("node"), "landmark").distinct()
@@ -60,6 +66,40 @@ def graph_groups(edges: DataFrame, node_terms: DataFrame, landmarks: list[int],
     return best.where("g IS NOT NULL").select(F.col("g.hops").cast("long").alias("d"), "g.ids", ((F.col("g.hops") <= depth) & ((F.col("reach") >= F.col("g.hops")) | (F.col("n") < k))).alias("certain"))
 
 
+def hop_groups(edges: DataFrame, node_terms: DataFrame, query: GroupQuery, most: int) -> DataFrame:
+    """(d, ids): all keyword groups of hop diameter up to `most`, grown from the nodes of the rarest keyword through their neighbourhoods."""
+    asked = node_terms.sparkSession.createDataFrame([(i, t) for i, t in enumerate(query.terms)], "pos int, term long")
+    own = saved(node_terms.join(asked, "term").select("obj_id", "pos").distinct(), "asked")
+    sizes = {r.pos: r.n for r in own.groupBy("pos").agg(F.count(F.lit(1)).alias("n")).collect()}  # m rows
+    order = sorted(range(query.m), key=lambda i: (sizes.get(i, 0), i))
+    near = saved(reach_of(edges, own.where(F.col("pos").isin(*order[:-1])).select(F.col("obj_id").alias("node")).distinct(), most), "hops")
+    groups = own.where(F.col("pos") == order[0]).select(F.col("obj_id").alias(f"i{order[0]}"), F.lit(0).alias("d"))
+    for n, pos in enumerate(order[1:], 1):
+        # Members within reach of the first, then of each other one.
+        of = lambda j, end: near.select(F.col("landmark").alias(f"i{order[j]}"), F.col("node").alias(end), F.col("hops").alias(f"h{j}"))
+        mine = own.where(F.col("pos") == pos).select(F.col("obj_id").alias(f"i{pos}"))
+        groups = groups.join(of(0, f"i{pos}").join(mine, f"i{pos}"), f"i{order[0]}")
+        for j in range(1, n):
+            groups = groups.join(of(j, f"i{pos}"), [f"i{order[j]}", f"i{pos}"])
+        groups = groups.withColumn("d", F.greatest("d", *[F.col(f"h{j}") for j in range(n)])).drop(*[f"h{j}" for j in range(n)])
+    return groups.select(F.col("d").cast("long").alias("d"), F.array(*[F.col(f"i{i}") for i in range(query.m)]).alias("ids"))
+
+
+def graph_search(edges: DataFrame, node_terms: DataFrame, landmarks: list[int], query: GroupQuery, depth: int = 6, k: int = 50) -> DataFrame:
+    """(d, ids, certain): graph_groups, made exact.
+
+    Where the landmarks leave it open, all groups that are closer than the one found are looked for in the graph itself; none there makes the found one certain.
+    No group within the depth: no rows.
+    """
+    found = saved(graph_groups(edges, node_terms, landmarks, query, depth, k).where(F.col("d") <= depth), "graph-answer")
+    head = found.first()
+    if head is not None and (head.certain or head.d == 0):
+        return found
+    closer = hop_groups(edges, node_terms, query, depth if head is None else head.d - 1).agg(F.min(F.struct("d", "ids")).alias("g")).where("g IS NOT NULL").select("g.d", "g.ids")
+    both = closer.unionByName(found.select("d", "ids")).agg(F.min(F.struct("d", "ids")).alias("g")).where("g IS NOT NULL")
+    return both.select("g.d", "g.ids", F.lit(True).alias("certain"))
+
+
 def hybrid_split(postings: DataFrame, cut: int) -> DataFrame:
     """(term, df, side): which keywords go into the one tree (frequent) and which keep lists of their own (rare)."""
     df = postings.groupBy("term").agg(F.count_distinct("obj_id").alias("df"))
@@ -81,6 +121,39 @@ def hybrid_group(index: Index, rare: DataFrame, query: GroupQuery) -> DataFrame:
     return tree.search(index, {0: query})
 
 
+@dataclass
+class GroupedIndexes:
+    """A tree for each group of keywords that are asked together, and one over all keywords for queries across groups."""
+
+    group_of: dict  # keyword -> group
+    of_group: dict[int, Index]
+    common: Index
+
+    def route(self, query: GroupQuery) -> Index:
+        """The smallest index that holds all keywords of the query."""
+        groups = {self.group_of.get(t) for t in query.terms}
+        return self.of_group.get(groups.pop(), self.common) if len(groups) == 1 else self.common
+
+    def search(self, query: GroupQuery, **options) -> DataFrame:
+        return tree.search(self.route(query), {0: query}, **options)
+
+
+MAX_GROUPS = 64  # trees of their own, for the groups with most tuples; the common tree serves the rest
+MAX_GROUPED_TERMS = 1_000_000  # keywords that the router holds
+
+
+def build_grouped(postings: DataFrame, groups: DataFrame, least: int = 2, **options) -> GroupedIndexes:
+    """Trees for the largest keyword groups (term, grp) of at least `least` keywords, and the common one."""
+    sizes = postings.join(groups, "term").groupBy("grp").agg(F.count(F.lit(1)).alias("n"), F.count_distinct("term").alias("terms")).where(F.col("terms") >= least)
+    largest = [r.grp for r in sizes.orderBy(F.desc("n"), "grp").limit(MAX_GROUPS).collect()]
+    own = groups.where(F.col("grp").isin(*largest)).limit(MAX_GROUPED_TERMS + 1).collect() if largest else []
+    if len(own) > MAX_GROUPED_TERMS:
+        raise ValueError(f"over {MAX_GROUPED_TERMS} keywords in {len(largest)} groups")
+    group_of = {r.term: r.grp for r in own}
+    trees = {g: build_index(postings.join(groups.where(F.col("grp") == g), "term", "left_semi"), **options) for g in largest}
+    return GroupedIndexes(group_of, trees, build_index(postings, **options))
+
+
 def cooccurring(queries: DataFrame, least: int = 2) -> DataFrame:
     """(a, b, n): keyword pairs asked together in at least `least` queries (query_id, terms)."""
     one = queries.select("query_id", F.explode(F.array_distinct("terms")).alias("a"))

@@ -11,6 +11,7 @@ smallest id is kept (the k smallest for k groups); a hot place is merged before
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -92,6 +93,34 @@ def near_anchors(cand: DataFrame, anchors: DataFrame, bounds: DataFrame, metric:
     return met.select("query_id", "apos", "anchor", "bound", *[f"a{a}" for a in axes], "pos", "obj_id", *axes, gap.alias("gap")).where((F.col("gap") <= F.col("bound")) & (F.col("pos") != F.col("apos")))
 
 
+def nearest(cand: DataFrame, anchors: DataFrame, metric: str = "l2") -> DataFrame:
+    """(query_id, anchor, gap, obj_id): the nearest candidate of another keyword to each anchor; ties to the smaller id.
+
+    The radius starts at the cell size that would hold a few candidates if they lay evenly, and doubles for the anchors that
+    found none; an anchor is done when a candidate lies within the radius.  anchors: query_id, apos, obj_id, c0...
+    """
+    axes = axes_of(cand)
+    r = cand.agg(F.count(F.lit(1)).alias("n"), *[(F.max(a) - F.min(a)).alias(a) for a in axes]).first()
+    if not r.n:
+        return anchors.limit(0).select("query_id", F.col("obj_id").alias("anchor"), F.lit(0).cast("long").alias("gap"), "obj_id")
+    both = cand.agg(*[F.min(a).alias(f"l{a}") for a in axes], *[F.max(a).alias(f"h{a}") for a in axes]).crossJoin(anchors.agg(*[F.min(a).alias(f"al{a}") for a in axes], *[F.max(a).alias(f"ah{a}") for a in axes])).first()  # two rows of extents
+    widest = max(max(both[f"h{a}"], both[f"ah{a}"] or 0) - min(both[f"l{a}"], both[f"al{a}"] or 0) for a in axes)
+    radius = max(1, int(max(r[a] for a in axes) / max(1.0, r.n) ** (1 / min(len(axes), GRID_AXES))))
+    out, left = None, anchors
+    while True:
+        reach = radius * radius if metric == "l2" else radius
+        bounds = left.select("query_id").distinct().withColumn("bound", F.lit(reach).cast("long"))
+        near = near_anchors(cand, left, bounds, metric).groupBy("query_id", "anchor").agg(F.min(F.struct("gap", "obj_id")).alias("o")).select("query_id", "anchor", "o.gap", "o.obj_id")
+        near = saved(near, "nearest")
+        out = near if out is None else out.unionByName(near)
+        if radius > widest * (len(axes) if metric != "linf" else 1):  # all candidates were met
+            return out
+        left = saved(left.join(near.select("query_id", F.col("anchor").alias("obj_id")), ["query_id", "obj_id"], "left_anti"), "left")
+        if not left.limit(1).count():
+            return out
+        radius *= 4
+
+
 def rarest(cand: DataFrame) -> DataFrame:
     """(query_id, apos): the keyword with the fewest tuples."""
     return cand.groupBy("query_id", "pos").agg(F.count(F.lit(1)).alias("n")).groupBy("query_id").agg(F.min_by("pos", F.struct("n", "pos")).alias("apos"))
@@ -116,6 +145,19 @@ def extent_bound(cand: DataFrame, metric: str) -> DataFrame:
     return lo_hi.select("query_id", distance(cols("h", axes), cols("l", axes), metric).alias("bound"), F.lit(None).cast("array<long>").alias("ids"))
 
 
+def crowded_bound(cand: DataFrame, metric: str, m: int, k: int) -> DataFrame:
+    """(query_id, bound, ids null): the diameter of the box of the tuples in the finest grid cell that holds at least k groups; valid for the k-th best."""
+    axes = axes_of(cand)
+    at = F.explode(F.array(*[F.struct(F.lit(i).alias("level"), *[cell_of(F.col(a), s).alias(f"g{a}") for a in axes[:GRID_AXES]]) for i, s in enumerate(LEVELS)]))
+    box = [f(a).alias(f"{n}{a}") for a in axes for n, f in (("l", F.min), ("h", F.max))]
+    per = cand.select("query_id", "pos", *axes, at.alias("cell")).groupBy("query_id", "cell", "pos").agg(F.count(F.lit(1)).alias("n"), *box)
+    whole = [f(f"{n}{a}").alias(f"{n}{a}") for a in axes for n, f in (("l", F.min), ("h", F.max))]
+    full = per.groupBy("query_id", "cell").agg(F.count(F.lit(1)).alias("held"), F.sum(F.log("n")).alias("groups"), *whole).where((F.col("held") == m) & (F.col("groups") >= math.log(k) + 1e-9))
+    width = distance(cols("h", axes), cols("l", axes), metric)
+    finest = full.groupBy("query_id").agg(F.min(F.struct(F.col("cell.level").alias("level"), width.alias("bound"))).alias("g"))
+    return finest.select("query_id", "g.bound", F.lit(None).cast("array<long>").alias("ids"))
+
+
 def initial_bound(cand: DataFrame, m: int, metric: str = "l2", how: str = "anchor", k: int = 1, share: float = 0.1) -> DataFrame:
     """(query_id, bound, ids): a valid upper bound of the (k-th) best diameter with the group that shows it.
 
@@ -126,12 +168,17 @@ def initial_bound(cand: DataFrame, m: int, metric: str = "l2", how: str = "ancho
     if how == "cell" and k == 1:
         return cell_bound(cand, m, metric)
     axes = axes_of(cand)
-    start = saved(cell_bound(cand, m, metric) if k == 1 else extent_bound(cand, metric), "start")  # a row a query, used twice
+    if k > 1:
+        wide = extent_bound(cand, metric).unionByName(crowded_bound(cand, metric, m, k))
+        start = wide.groupBy("query_id").agg(F.min("bound").alias("bound")).withColumn("ids", F.lit(None).cast("array<long>"))
+    else:
+        start = cell_bound(cand, m, metric)
+    start = saved(start, "start")  # a row a query, used twice
     anchors = cand.join(rarest(cand), "query_id").where(F.col("pos") == F.col("apos")).drop("pos")
     if how == "sample":
         anchors = anchors.where(F.pmod(F.xxhash64("obj_id"), F.lit(1000)) < int(1000 * share))
     found = anchor_bound(near_anchors(cand, anchors, start, metric), m, axes, metric, k)
-    both = start.unionByName(found) if k == 1 or how == "sample" else start.join(found, "query_id", "left_anti").unionByName(found)
+    both = start.unionByName(found)
     return both.groupBy("query_id").agg(F.min(F.struct("bound", "ids")).alias("g")).select("query_id", "g.bound", "g.ids")
 
 

@@ -5,12 +5,13 @@ sets: members array<long> (sorted), fl.., fh.. (feasible box).  nodes: node, l..
 
 from __future__ import annotations
 
+import math
 from functools import reduce
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from closegroups.functions.geometry import box_gap
+from closegroups.functions.geometry import box_gap, cell_of
 from closegroups.sources.views import axes_of
 
 
@@ -29,7 +30,16 @@ def prefix_join(prev: DataFrame, axes: list[str], size: int) -> DataFrame:
     last = F.element_at("members", -1)
     a = prev.select(head().alias("head"), last.alias("x"), *[F.col(f"f{k}{c}").alias(f"a{k}{c}") for c in axes for k in "lh"])
     b = prev.select(head().alias("head"), last.alias("y"), *[F.col(f"f{k}{c}").alias(f"b{k}{c}") for c in axes for k in "lh"])
-    met = a.join(b, "head").where(F.col("x") < F.col("y"))
+    keys = ["head"]
+    if size == 2:  # no members in common: boxes that meet have lower corners in one cell or neighbours, at cells as wide as the widest box
+        wide = prev.agg(*[F.max(F.col(f"fh{c}") - F.col(f"fl{c}")).alias(c) for c in axes]).first()
+        for c in axes[:2]:
+            side = max(1, math.ceil(wide[c] or 0) + 1)
+            a = a.withColumn(f"g{c}", F.explode(F.array(*[cell_of(F.col(f"al{c}"), side) + i for i in (-1, 0, 1)])))
+            b = b.withColumn(f"g{c}", cell_of(F.col(f"bl{c}"), side))
+        keys = [f"g{c}" for c in axes[:2]]
+        b = b.drop("head")
+    met = a.join(b, keys).where(F.col("x") < F.col("y"))
     lo = [F.greatest(f"al{c}", f"bl{c}").alias(f"fl{c}") for c in axes]
     hi = [F.least(f"ah{c}", f"bh{c}").alias(f"fh{c}") for c in axes]
     return met.select(F.concat("head", F.array("x", "y")).alias("members"), "x", "y", *lo, *hi)

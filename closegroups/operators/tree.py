@@ -107,8 +107,8 @@ def search(index: Index, queries: dict[int, GroupQuery], checks: str = "both", k
     bound = saved(initial_bound(cand, m, metric, how), "bound")
     has_all = cand.groupBy("query_id").agg(F.count_distinct("pos").alias("n")).where(F.col("n") == m).select("query_id")
     top = index.nodes.where(F.col("level") == index.levels - 1).select("node")
-    none = F.array().cast("array<double>")
-    root = bound.join(has_all, "query_id").crossJoin(top).select("query_id", F.col("bound").alias("delta"), F.array("node").alias("members"), F.lit(0.0).alias("lb"), none.alias("lo"), none.alias("hi"))
+    everywhere = lambda x: F.array_repeat(F.lit(float(x)), len(index.axes))
+    root = bound.join(has_all, "query_id").crossJoin(top).select("query_id", F.col("bound").alias("delta"), F.array("node").alias("members"), F.lit(0.0).alias("lb"), everywhere("-inf").alias("lo"), everywhere("inf").alias("hi"))
     witness = bound.where(F.col("ids").isNotNull()).select("query_id", F.col("bound").alias("d"), "ids")
     lowest = index.levels - 2  # of the root's children
 

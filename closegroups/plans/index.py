@@ -10,7 +10,8 @@ from __future__ import annotations
 
 import json
 import math
-from dataclasses import dataclass
+import time
+from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -24,8 +25,11 @@ SHIFT = 1 << 31  # a node's number is slab * SHIFT + tile
 
 
 def place_in(x: Column, cuts: Column) -> Column:
-    """How many of the sorted cuts lie below x."""
-    return F.size(F.filter(cuts, lambda c: c < x))
+    """How many of the sorted cuts lie below x: a look at every s-th cut, then at the s after the last of those below, s being the root of their number."""
+    step = F.greatest(F.lit(1), F.ceil(F.sqrt(F.size(cuts).cast("double"))).cast("int"))
+    whole = F.floor(F.size(cuts) / step).cast("int")
+    passed = F.size(F.filter(F.sequence(F.lit(1), F.greatest(whole, F.lit(1))), lambda i: F.coalesce(F.try_element_at(cuts, (i * step).cast("int")) < x, F.lit(False)))) * step
+    return F.size(F.filter(F.slice(cuts, passed + 1, step), lambda c: c < x)) + passed
 
 
 def tiled(rows: DataFrame, capacity: int, by: str | None = None, fanout: int = 30) -> DataFrame:
@@ -89,6 +93,8 @@ class Index:
     order: str
     fanout: int
     capacity: int
+    path: str = ""
+    seconds: dict = field(default_factory=dict)  # of tiling and summarising
 
     @property
     def axes(self) -> list[str]:
@@ -127,12 +133,14 @@ def build_index(postings: DataFrame, fanout: int = 30, leaf_capacity: int = 4096
     """Builds and writes a tree; nodes and node_terms are clustered so that a query reads the rows of its keywords and level."""
     if order not in ("str", "zorder"):
         raise ValueError(order)
-    path = path or scratch(postings.sparkSession, "index")
+    path, begin = path or scratch(postings.sparkSession, "index"), time.perf_counter()
     own = (tiled(postings, leaf_capacity, fanout=fanout) if order == "str" else z_tiled(postings, leaf_capacity, fanout)).drop("parent")
     own.repartitionByRange("leaf").sortWithinPartitions("leaf", "term").write.parquet(f"{path}/tuples")
-    tuples = postings.sparkSession.read.parquet(f"{path}/tuples")
+    tuples, tiled_at = postings.sparkSession.read.parquet(f"{path}/tuples"), time.perf_counter()
     nodes, terms, levels = summarise(tuples, order, fanout)
-    return write_summaries(postings.sparkSession, path, nodes, terms, levels, order, fanout, leaf_capacity)
+    index = write_summaries(postings.sparkSession, path, nodes, terms, levels, order, fanout, leaf_capacity)
+    index.seconds = {"tiling": tiled_at - begin, "summaries": time.perf_counter() - tiled_at}
+    return index
 
 
 def write_summaries(spark: SparkSession, path: str, nodes: DataFrame, terms: DataFrame, levels: int, order: str, fanout: int, capacity: int) -> Index:
@@ -145,23 +153,35 @@ def write_summaries(spark: SparkSession, path: str, nodes: DataFrame, terms: Dat
 
 def open_index(spark: SparkSession, path: str) -> Index:
     m = json.loads(spark.read.text(f"{path}/manifest").first().value)
-    return Index(spark.read.parquet(f"{path}/tuples"), spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/node_terms"), m["levels"], m["order"], m["fanout"], m["leaf_capacity"])
+    return Index(spark.read.parquet(f"{path}/tuples"), spark.read.parquet(f"{path}/nodes"), spark.read.parquet(f"{path}/node_terms"), m["levels"], m["order"], m["fanout"], m["leaf_capacity"], path)
+
+
+def placed(index: Index, batch: DataFrame) -> DataFrame:
+    """batch with leaf: each tuple goes down from the root, level by level, to the child whose box grows least; ties to the smaller node.
+
+    A level is one equi-join with the children of each node, which are at most as many as the fan-out; the choice is made within the row.
+    """
+    axes = index.axes
+    outside = lambda k: distance([F.greatest(k[f"l{a}"] - F.col(a), F.col(a) - k[f"h{a}"], F.lit(0)) for a in axes], [F.lit(0)] * len(axes))
+    best = lambda kids: F.array_min(F.transform(kids, lambda k: F.struct(outside(k).alias("far"), k["node"].alias("node"))))["node"]
+    box = [f"{k}{a}" for a in axes for k in "lh"]
+    first = index.nodes.where(F.col("level") == max(0, index.levels - 2)).select("node", *box).collect()
+    # The root's children, at most as many as the fan-out, are a constant of the plan.
+    down = batch.select("obj_id", *axes, "term", best(F.array(*[F.struct(*[F.lit(r[c]).cast("long").alias(c) for c in ("node", *box)]) for r in first])).alias("leaf"))
+    for level in range(index.levels - 3, -1, -1):
+        kids = index.nodes.where(F.col("level") == level).groupBy(F.col("parent").alias("leaf")).agg(F.collect_list(F.struct("node", *box)).alias("kids"))
+        down = down.join(kids, "leaf").withColumn("leaf", best("kids")).drop("kids")
+    return down
 
 
 def append(index: Index, batch: DataFrame, path: str | None = None) -> Index:
-    """A new version of the index with more tuples: each goes to the leaf whose box grows least; ancestors are summed anew.
+    """A new version of the index with more tuples, placed from the root down; ancestors are summed anew.
 
     Where a leaf would exceed twice its capacity, all tuples are tiled again.
     """
     spark, axes = batch.sparkSession, index.axes
     path = path or scratch(spark, "index")
-    boxes = index.nodes.where("level = 0").select(F.col("node").alias("leaf"), *[f"{k}{a}" for a in axes for k in "lh"])
-    outside = [F.greatest(F.col(f"l{a}") - F.col(a), F.col(a) - F.col(f"h{a}"), F.lit(0)) for a in axes]
-    near = F.min_by(F.struct("leaf"), F.struct(distance(outside, [F.lit(0)] * len(axes)), F.col("leaf"))).alias("to")
-    if boxes.count() > MAX_CUTS:
-        raise ValueError("too many leaves to compare a batch with; rebuild the index")
-    placed = batch.crossJoin(F.broadcast(boxes)).groupBy("obj_id", "term", *axes).agg(near).select("obj_id", *axes, "term", F.col("to.leaf").alias("leaf"))
-    every = index.tuples.select("obj_id", *axes, "term", "leaf").unionByName(placed)
+    every = index.tuples.select("obj_id", *axes, "term", "leaf").unionByName(placed(index, batch))
     crowded = every.groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > 2 * index.capacity).limit(1).count()
     if crowded:
         return build_index(every.drop("leaf"), index.fanout, index.capacity, index.order, path)

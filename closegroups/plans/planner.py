@@ -14,6 +14,7 @@ from closegroups.sources.views import axes_of
 STRATEGIES = ("auto", "nested_loop", "multiway", "tree", "grid")
 LOOP_LIMIT = 1_000_000
 GRID_FACTOR = 10
+JOIN_TERMS = 3
 
 
 @dataclass
@@ -24,7 +25,11 @@ class Choice:
 
 
 def choose(postings: DataFrame, query: GroupQuery, has_index: bool = False, bound: int | None = None) -> Choice:
-    """Empty for a keyword that occurs nowhere; loops for tiny products; the grid where it reads little more than the tuples; else the tree."""
+    """Empty for a keyword that occurs nowhere; loops for tiny products; the grid where it reads little more than the tuples; else the tree.
+
+    Without a tree, up to JOIN_TERMS keywords whose grid would meet too many tuples go to the multiway join, whose boxes are
+    tighter than cells where tuples crowd; more keywords stay on the grid, since the join's box combinations grow with each.
+    """
     axes = axes_of(postings)
     own = postings.where(F.col("term").isin(*query.terms))
     per = own.groupBy("term").agg(F.count(F.lit(1)).alias("n"), *[f(a).alias(f"{k}{a}") for a in axes for k, f in (("l", F.min), ("h", F.max))]).collect()  # m rows
@@ -43,6 +48,8 @@ def choose(postings: DataFrame, query: GroupQuery, has_index: bool = False, boun
     least = min(sizes.values())
     grid = least + sum(least * n * share for n in sizes.values())
     estimates = {"nested_loop": loops, "grid": grid, "read": read}
-    if grid <= GRID_FACTOR * read or not has_index:
+    if grid <= GRID_FACTOR * read:
         return Choice("grid", sizes, estimates)
+    if not has_index:
+        return Choice("multiway" if bound is not None and query.m <= JOIN_TERMS else "grid", sizes, estimates)
     return Choice("tree", sizes, estimates)

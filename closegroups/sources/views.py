@@ -32,6 +32,12 @@ _DUCK = {"minutes": "date_diff('minute', TIMESTAMP '{0}', {1})", "days": "date_d
 _DEDUP = "(SELECT *, row_number() OVER (PARTITION BY l_orderkey, l_linenumber ORDER BY l_partkey, l_suppkey, l_extendedprice, l_quantity, l_shipdate) AS rn FROM lineitem)"
 
 
+def numbered_keys(table: str, *keys: str) -> str:
+    """Distinct keys of a table, numbered in their order: only these few rows are sorted in one place."""
+    own = ", ".join(keys)
+    return f"(SELECT {own}, cast(row_number() OVER (ORDER BY {own}) - 1 AS int) AS term FROM (SELECT DISTINCT {own} FROM {table}) k)"
+
+
 def sql_of(view: str, dialect: str = "spark") -> str:
     """The SELECT of a view: ev, ev_kd<n>, li<TK>, li4_<d>, ord, ord_ps, emb<d>, prod, cu, doc; lp has text terms."""
     f = _SPARK if dialect == "spark" else _DUCK
@@ -59,7 +65,8 @@ def sql_of(view: str, dialect: str = "spark") -> str:
         when = " ".join(f"WHEN (7919 * o_orderkey) % {N_CLASSED} < {hi} THEN {c}" for c, _, hi in class_ranges())
         return f"SELECT o_orderkey AS obj_id, cast({f['days'].format('1995-01-01', 'o_orderdate')} AS bigint) AS c0, cast(floor(o_totalprice / 200) AS bigint) AS c1, CASE {when} END AS term FROM orders"
     if view == "ord_ps":
-        return f"SELECT o_orderkey AS obj_id, cast({f['days'].format('1995-01-01', 'o_orderdate')} AS bigint) AS c0, cast(floor(o_totalprice / 200) AS bigint) AS c1, cast(dense_rank() OVER (ORDER BY o_orderpriority, o_orderstatus) - 1 AS int) AS term FROM orders"
+        numbered = numbered_keys("orders", "o_orderpriority", "o_orderstatus")
+        return f"SELECT o_orderkey AS obj_id, cast({f['days'].format('1995-01-01', 'o_orderdate')} AS bigint) AS c0, cast(floor(o_totalprice / 200) AS bigint) AS c1, q.term FROM orders JOIN {numbered} q USING (o_orderpriority, o_orderstatus)"
     if view.startswith("emb"):
         d = int(view[3:])
         item = "embedding[{0}]" if dialect == "spark" else "embedding[{0} + 1]"
@@ -68,7 +75,7 @@ def sql_of(view: str, dialect: str = "spark") -> str:
     if view == "prod":
         return "SELECT p_partkey AS obj_id, cast(20 * p_size AS bigint) AS c0, cast(floor(10 * p_retailprice) AS bigint) AS c1, cast(regexp_replace(p_brand, '[^0-9]', '', 'g') AS int) AS term FROM part" if dialect != "spark" else "SELECT p_partkey AS obj_id, cast(20 * p_size AS bigint) AS c0, cast(floor(10 * p_retailprice) AS bigint) AS c1, cast(regexp_replace(p_brand, '[^0-9]', '') AS int) AS term FROM part"
     if view == "cu":
-        return "SELECT c_custkey AS obj_id, cast(floor(c_acctbal) AS bigint) AS c0, cast(400 * c_nationkey AS bigint) AS c1, cast(dense_rank() OVER (ORDER BY c_mktsegment) - 1 AS int) AS term FROM customer"
+        return f"SELECT c_custkey AS obj_id, cast(floor(c_acctbal) AS bigint) AS c0, cast(400 * c_nationkey AS bigint) AS c1, q.term FROM customer JOIN {numbered_keys('customer', 'c_mktsegment')} q USING (c_mktsegment)"
     if view == "doc":
         s = "cast(regexp_replace(source, '[^0-9]', '') AS bigint)" if dialect == "spark" else "cast(regexp_replace(source, '[^0-9]', '', 'g') AS bigint)"
         return f"SELECT doc_id AS obj_id, 5000 * (s % 5) + (7919 * doc_id) % 4001 AS c0, cast(5000 * floor(s / 5) AS bigint) + (104729 * doc_id) % 4001 AS c1, cast(s AS int) AS term FROM (SELECT doc_id, {s} AS s FROM documents) q"

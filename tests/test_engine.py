@@ -80,10 +80,11 @@ def test_options_of_the_tree_agree(spark, random_rows, small_index):
     rows = [r for r in random_rows if r[0] < 200]
     query = GroupQuery((1, 2, 4))
     want, counted = brute(rows, query.terms), {}
-    for options in ({"checks": "none", "cross": "lattice"}, {"checks": "distance", "how": "cell"}, {"checks": "both", "keyword_check": "exact"}, {"order": "best_first", "wave": 500}):
+    for options in ({"checks": "none", "cross": "lattice"}, {"checks": "distance", "how": "cell"}, {"checks": "both", "keyword_check": "exact"}, {"order": "best_first", "wave": 500}, {"how": "none"}, {"how": "none", "order": "falling", "wave": 4}):
         stats = tree.SearchStats()
         assert answer(tree.search(small_index, {0: query}, stats=stats, **options)) == want, options
         counted[str(options)] = stats.leaf_sets
+    assert counted["{'how': 'none', 'order': 'falling', 'wave': 4}"] < counted["{'how': 'none'}"]  # the threshold fell on the way
     assert counted["{'checks': 'both', 'keyword_check': 'exact'}"] <= counted["{'checks': 'none', 'cross': 'lattice'}"]
 
 
@@ -208,7 +209,11 @@ def test_measures(spark, random_rows, small_index):
     assert measures.combinations_examined(own, GroupQuery((0, 1))) == sizes[0] * sizes[1]
     stats = tree.SearchStats()
     tree.search(small_index, {0: GroupQuery((0, 1, 2))}, stats=stats).collect()
-    assert measures.pruning_power(stats)["made"] > 0 and measures.index_size(small_index)["tuples"] == 160
+    size = measures.index_size(small_index)
+    assert measures.pruning_power(stats)["made"] > 0 and size["tuples"] == 160
+    assert all(b > 0 for b in size["bytes"].values()) and size["seconds"]["tiling"] > 0
+    assert stats.tuples_read > 0 and sum(level["read"] for level in stats.levels) > 0
+    assert measures.data_touched(spark, lambda: small_index.tuples.groupBy("term").count())["input"] > 0
     took = measures.response_time(lambda: own.limit(1), 2, 1)
     assert took["n"] == 2 and took["mean"] > 0
 
@@ -236,3 +241,62 @@ def test_graph_groups_see_nodes_that_no_landmark_reaches(spark):
     got = run([(2, 0), (5, 1), *crowd], 3)
     assert got.d == 3 and not got.certain
     assert run([(2, 0), (5, 1)], 50).certain
+
+
+def test_graph_search_is_exact(spark):
+    """Against all combinations, on graphs whose landmarks say little."""
+    from itertools import product as every
+
+    from closegroups.operators import experimental
+
+    rng = random.Random(3)
+    for n, m in ((14, 2), (16, 3)):
+        links = {(rng.randrange(n), rng.randrange(n)) for _ in range(n + 4)}
+        links = {(a, b) for a, b in links if a != b}
+        hops = {(a, b): 0 if a == b else 99 for a in range(n) for b in range(n)} | {e: 1 for a, b in links for e in ((a, b), (b, a))}
+        for c, a, b in every(range(n), repeat=3):
+            hops[a, b] = min(hops[a, b], hops[a, c] + hops[c, b])
+        terms = [(i, rng.randrange(m)) for i in range(n)]
+        lists = [[i for i, t in terms if t == k] for k in range(m)]
+        want = min((max(hops[a, b] for a in ids for b in ids) for ids in every(*lists)), default=99)
+        got = experimental.graph_search(spark.createDataFrame(sorted(links), "a long, b long"), spark.createDataFrame(terms, "obj_id long, term long"), [0], GroupQuery(tuple(range(m))), 6, 2).collect()
+        assert [(r.d, r.certain) for r in got] == ([(want, True)] if want <= 6 else [])
+        for r in got:
+            assert [dict(terms)[i] for i in r.ids] == list(range(m)) and max(hops[a, b] for a in r.ids for b in r.ids) == want
+
+
+def test_queries_go_to_the_index_of_their_group(spark, random_rows):
+    from closegroups.operators import experimental
+
+    own = points(spark, random_rows)
+    indexes = experimental.build_grouped(own, spark.createDataFrame([(0, 0), (1, 0), (2, 2), (3, 2), (4, 4)], "term int, grp int"), fanout=4, leaf_capacity=16)
+    assert set(indexes.of_group) == {0, 2} and indexes.route(GroupQuery((1, 0))) is indexes.of_group[0]
+    assert indexes.route(GroupQuery((1, 2))) is indexes.common and indexes.route(GroupQuery((4,))) is indexes.common
+    for terms in ((0, 1), (1, 2)):
+        assert answer(indexes.search(GroupQuery(terms))) == brute(random_rows, terms)
+
+
+def test_nearest_and_places_in_cuts(spark, random_rows):
+    from closegroups.operators import grid
+    from closegroups.plans.index import place_in
+
+    cand = points(spark, random_rows).where("term < 2").select(F.lit(0).cast("long").alias("query_id"), F.col("term").alias("pos"), "obj_id", "c0", "c1")
+    anchors = cand.where("pos = 0").withColumnRenamed("pos", "apos")
+    got = {r.anchor: (r.gap, r.obj_id) for r in grid.nearest(cand.where("pos = 1"), anchors).collect()}
+    a, b = [[r for r in random_rows if r[3] == t] for t in (0, 1)]
+    assert got == {o: min(((x - u) ** 2 + (y - v) ** 2, p) for p, u, v, _ in b) for o, x, y, _ in a}
+    rng = random.Random(8)
+    for n in (0, 1, 2, 3, 10, 97):
+        cuts = sorted(rng.sample(range(500), n))
+        rows = spark.createDataFrame([(x, cuts) for x in range(-1, 502, 7)], "x int, cuts array<int>")
+        assert all(r.at == sum(c < r.x for c in cuts) for r in rows.select("x", place_in(F.col("x"), F.col("cuts")).alias("at")).collect())
+
+
+def test_lattice_and_append_plans_have_no_nested_loops(spark, small_index):
+    from closegroups.operators import lattice_frames
+    from closegroups.plans.index import placed
+
+    nodes = lattice_frames.grid_leaves(postings(spark, SF, "ev"), 4096)[0]
+    for df in (lattice_frames.lattice_levels(nodes, 4096 * 4096, 2)[1], placed(small_index, small_index.tuples.drop("leaf"))):
+        text = plan(df)
+        assert "CartesianProduct" not in text and "BroadcastNestedLoop" not in text
