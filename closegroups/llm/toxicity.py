@@ -1,12 +1,12 @@
 """Toxicity: a weighted finite-state pattern grammar over clauses.
 
 Words are mapped to symbols by a lexicon: targets, intent, threats, negation,
-reporting verbs, intensifiers, and insults with a weight.  Five small
-transducers read the symbols: one emits insults, one marks those aimed at a target, one marks
-threats, and one each opens the scope of a negation and of reported speech.
-They are composed into one table, which runs once over each clause that holds
-an insult or threat.  A document's score comes from the summed weights of its matched
-clauses, kept apart by kind, through a logistic fit.
+reporting verbs, intensifiers, and insults with a weight.  Five small transducers form a cascade, each
+reading what the one before it writes: one writes a hit for an insult, one turns a hit into one aimed at a target, one
+writes a hit for intent, threat and target in turn, and one each rewrites the hits in the scope of a negation and of reported
+speech.  They are composed into one transducer, whose arcs carry the kind of hit that comes out in the end; it runs once over
+each clause that holds an insult or threat.  The weight of a path is the sum over its hits of the word's weight, kept apart by kind; a logistic
+fit gives the kinds theirs, drawn toward fixed weights, which stand where the labelled rows show no hit of a kind.
 
 The insults' weights, and further word forms and stems with theirs, are learned
 from labelled rows: log-odds of a form's presence in toxic texts, kept where chance does
@@ -37,7 +37,7 @@ from closegroups.llm.neardup import sketch
 BOUND = 8_000  # labelled rows of each class that are learned from, about
 COPY = 0.25  # of the sketch's keys that near copies share; texts of similarity 0.8 share 0.41 of them, of 0.5 0.06
 FOLDS, HELD = 5, 0
-STEMS = range(3, 9)
+STEMS = range(4, 9)
 MAX_FORMS = 200_000
 
 # The built-in lexicon.
@@ -57,73 +57,66 @@ TOKEN = re.compile(r"[^\W\d_]+|[.!?;:\n]")
 SCORED = "doc_id long, held_out boolean, score double, predicted int, n_clauses int"
 
 
-# --- transducers: step(state, symbol) -> (state, mark) -------------------------------------------------------------
+# --- transducers: step(state, symbol read) -> (state, symbol written); symbols of hits begin with "!" -----------------
 
 
 def insults(state, symbol):
-    return 0, "hit" if symbol == "insult" else ""
+    return 0, "!plain" if symbol == "insult" else symbol
 
 
 def aims(state, symbol, reach=6):
-    """A target before an insult in reach marks it."""
+    """A target before a hit in reach aims it."""
     if symbol == "target":
-        return reach, ""
-    return max(0, state - 1), "aimed" if symbol == "insult" and state else ""
+        return reach, symbol
+    return max(0, state - 1), "!aimed" if symbol == "!plain" and state else symbol
 
 
 def threats(state, symbol, reach=5):
-    """Intent, then a threat verb, then a target."""
+    """Intent, then a threat verb, then a target, which becomes the hit."""
     stage, left = state
     if symbol == "intent":
-        return (1, reach), ""
+        return (1, reach), symbol
     if symbol == "threat" and stage == 1:
-        return (2, reach), ""
+        return (2, reach), symbol
     if symbol == "target" and stage == 2:
-        return (0, 0), "threat"
-    return ((stage, left - 1) if left > 1 else (0, 0)), ""
+        return (0, 0), "!threat"
+    return ((stage, left - 1) if left > 1 else (0, 0)), symbol
 
 
 def negations(state, symbol, reach=3):
     if symbol == "negation":
-        return reach, ""
-    left = state if symbol == "strong" else max(0, state - 1)
-    return left, "negated" if state and symbol in ("insult", "threat") else ""
+        return reach, symbol
+    return (state if symbol == "strong" else max(0, state - 1)), "!negated" if state and symbol[0] == "!" else symbol
 
 
 def reports(state, symbol):
-    return (1, "") if symbol == "report" else (state, "reported" if state and symbol in ("insult", "threat") else "")
+    return (1 if symbol == "report" else state), "!reported" if state and symbol[0] == "!" else symbol
 
 
-PARTS = ((insults, 0), (aims, 0), (threats, (0, 0)), (negations, 0), (reports, 0))
+CASCADE = ((insults, 0), (aims, 0), (threats, (0, 0)), (negations, 0), (reports, 0))
 SYMBOLS = ("other", *WORDS)
 
 
-def composed(parts=PARTS, symbols=SYMBOLS) -> list[list[tuple[int, frozenset]]]:
-    """The product of the transducers as a table: state, symbol -> next state, marks."""
-    start = tuple(s for _, s in parts)
+def composed(cascade=CASCADE, symbols=SYMBOLS) -> list[list[tuple[int, int]]]:
+    """The composition of the cascade as a table: state, symbol of the lexicon -> next state, index into KINDS of the hit written or -1."""
+    start = tuple(s for _, s in cascade)
     number, table, todo = {start: 0}, [], [start]
     while todo:
         state, row = todo.pop(0), []
         for symbol in symbols:
-            moves = [f(s, symbol) for (f, _), s in zip(parts, state, strict=True)]
-            to = tuple(m[0] for m in moves)
+            to, tape = [], symbol
+            for (step, _), own in zip(cascade, state, strict=True):
+                after, tape = step(own, tape)
+                to.append(after)
+            to = tuple(to)
             if to not in number:
                 number[to] = len(number)
                 todo.append(to)
-            row.append((number[to], kind_of({m[1] for m in moves} - {""})))
+            row.append((number[to], KINDS.index(tape[1:]) if tape[0] == "!" else -1))
         table.append(row)
     return table
 
 
-def kind_of(marks: set[str]) -> int:
-    """Index into KINDS of what the transducers say together, or -1."""
-    if "threat" in marks:
-        return KINDS.index("threat")
-    if "hit" not in marks:
-        return -1
-    return KINDS.index("reported" if "reported" in marks else "negated" if "negated" in marks else "aimed" if "aimed" in marks else "plain")
-
-
 # --- lexicon -----------------------------------------------------------------------------------------------------
 
 
@@ -246,12 +239,13 @@ def learned_forms(sample: DataFrame) -> dict[str, float]:
 
 
 def logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.1) -> np.ndarray:
-    """Newton steps with a small ridge; the first column is the bias."""
-    w = np.zeros(x.shape[1])
+    """Newton steps with a small ridge toward DEFAULT; the first column is the bias, which is free of it."""
+    prior, pull = np.array(DEFAULT), ridge * np.array([0.0, *[1.0] * (x.shape[1] - 1)])
+    w = prior.copy()
     for _ in range(25):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        g = x.T @ (weight * (p - y)) + ridge * w
-        h = (x * (weight * p * (1 - p))[:, None]).T @ x + ridge * np.eye(len(w))
+        g = x.T @ (weight * (p - y)) + pull * (w - prior)
+        h = (x * (weight * p * (1 - p))[:, None]).T @ x + np.diag(pull + 1e-9)
         step = np.linalg.solve(h, g)
         w -= step
         if np.abs(step).max() < 1e-8:
@@ -267,7 +261,8 @@ def train(docs: DataFrame, labels: DataFrame, bound: int = BOUND) -> dict:
         for b in batches:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t.as_py()) for t in b.column(1)], pa.list_(pa.int64()))], ["doc_id", "text", "toxic", "weight", "keys"])
 
-    one = rows.select("doc_id", "text", "toxic", "weight").mapInArrow(keyed, "doc_id long, text string, toxic int, weight double, keys array<long>").dropDuplicates(["keys", "toxic"])
+    one = rows.select("doc_id", "text", "toxic", "weight").mapInArrow(keyed, "doc_id long, text string, toxic int, weight double, keys array<long>")
+    one = one.groupBy("keys", "toxic").agg(F.min(F.struct("doc_id", "text", "weight")).alias("r")).select("r.doc_id", "r.text", "toxic", "r.weight", "keys")  # of equal sketches, the smallest id
     one = saved(one.withColumn("uid", F.monotonically_increasing_id()), "toxic-keys")
     known = [(r.uid, r.toxic, r["keys"]) for r in one.select("uid", "doc_id", "toxic", "keys").orderBy("doc_id", "keys").collect()]  # a few numbers a row of the bounded sample
     own = docs.sparkSession.createDataFrame(pa.table({"uid": pa.array(unlike(known), pa.int64())}))

@@ -155,12 +155,34 @@ def test_grammar_scopes():
     assert kinds("you are a total idiot") == {"aimed"}
     assert kinds("you are not a very stupid man") == {"negated"}
     assert kinds("she said that he is an idiot. fine") == {"reported"}
-    assert kinds("i will hurt you") == {"threat"}
+    assert kinds("i will hurt you") == {"threat"} and kinds("i will not hurt you") == {"negated"}
+    assert kinds("he wrote that they will burn you") == {"reported"} and kinds("hurt, you will") == set()
     assert kinds("not here. you idiot") == {"aimed"}
     assert kinds("a calm sentence about nothing") == set() and kinds("") == set()
     assert len(table) < 5000
 
 
+def test_the_composition_equals_the_cascade_run_word_by_word():
+    rng, table = random.Random(5), toxicity.composed()
+    for _ in range(300):
+        tape = [rng.choice(toxicity.SYMBOLS) for _ in range(rng.randrange(1, 14))]
+        want = list(tape)
+        for step, state in toxicity.CASCADE:  # each transducer over the whole tape that the one before wrote
+            for i, symbol in enumerate(want):
+                state, want[i] = step(state, symbol)
+        at, got = 0, []
+        for symbol in tape:
+            at, kind = table[at][toxicity.SYMBOLS.index(symbol)]
+            got.append(kind)
+        assert got == [toxicity.KINDS.index(x[1:]) if x[0] == "!" else -1 for x in want]
+
+
+def test_kinds_without_examples_keep_their_weights():
+    x = np.array([[1.0, 0.0, 1.0, 0, 0, 0], [1.0, 0, 0, 0, 0, 0]] * 20)
+    w = toxicity.logistic(x, np.array([1.0, 0.0] * 20), np.ones(40))
+    assert w[2] > toxicity.DEFAULT[2] and w[5] == pytest.approx(toxicity.DEFAULT[5]) and w[4] == pytest.approx(toxicity.DEFAULT[4])
+
+
 def test_only_near_copies_count_once():
     rng = random.Random(3)
     least = sorted((f"w{i}" for i in range(9000)), key=lambda w: zlib.crc32(w.encode()))[:3]  # equal smallest words in unlike texts
