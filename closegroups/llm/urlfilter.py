@@ -3,7 +3,7 @@
 FP-growth mines the token combinations of labelled URLs together with an item
 that stands for the label.  Rules whose consequent is the blocking item are
 kept by confidence, lift and a test against chance; no share of the table is asked for.  Matching goes through an inverted index:
-a rule is filed under its first token, a URL looks up each of its tokens there, and
+a rule is filed under its rarest token, a URL looks up each of its tokens there, and
 a rule fires if the URL holds all its other tokens.
 
 Explicit rules (host, path prefix) come first: a rule fits its host and all
@@ -22,6 +22,8 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from closegroups.llm.common import saved
+
 BAD = "=block"
 MAX_RULES = 100_000
 #: (rule host, rule path, verdict): fixed values of the contract.
@@ -54,42 +56,54 @@ def explicit_rule(host: Column, path: Column, rules=RULES) -> Column:
 
 
 def url_tokens(url: Column) -> Column:
-    """Distinct items of a URL: host, its labels and their hyphened parts, path segments that are not numbers, query keys."""
+    """Distinct items of a URL: the host's labels (l:), or their parts (t:) where they have hyphens, path segments that are not numbers (p:), query keys (q:).
+
+    No item says what others say together: a whole host is the set of its labels.
+    """
     host, path = host_of(url), path_of(url)
     tag = lambda kind, xs: F.transform(xs, lambda x: F.concat(F.lit(kind), x))
     worded = lambda xs: F.filter(xs, lambda x: (x != "") & ~x.rlike(r"^[0-9]+(\.\w+)?$"))
     labels = worded(F.split(host, r"\."))
-    parts = worded(F.flatten(F.transform(labels, lambda x: F.split(x, "[-_]"))))
+    parts = worded(F.flatten(F.transform(F.filter(labels, lambda x: x.rlike("[-_]")), lambda x: F.split(x, "[-_]"))))
+    labels = F.filter(labels, lambda x: ~x.rlike("[-_]"))
     segments = worded(F.split(path, "/"))
     query = worded(F.regexp_extract_all(F.coalesce(url, F.lit("")), F.lit(r"[?&]([^=&#]+)="), 1))
-    return F.array_distinct(F.concat(F.array(F.concat(F.lit("h:"), host)), tag("l:", labels), tag("t:", parts), tag("p:", segments), tag("q:", query)))
+    return F.array_distinct(F.concat(tag("l:", labels), tag("t:", parts), tag("p:", segments), tag("q:", query)))
 
 
-def mine_rules(labelled: DataFrame, chance: float = 0.01, confidence: float = 0.5, lift: float = 1.5) -> DataFrame:
-    """Rules (tokens, confidence, lift, support) from rows (url, bad boolean); bad null counts as unlabelled.
+def mine_rules(labelled: DataFrame, chance: float = 0.01, confidence: float = 0.5, lift: float = 1.5, support: float = 1e-4) -> DataFrame:
+    """Rules (tokens, confidence, lift, support, rarest) from rows (url, bad boolean); bad null counts as unlabelled.
 
     A rule must be so unlikely at the base rate that among all sets tested fewer than `chance` pass by accident.  Sets are mined
-    from the number of occurrences on below which even blocked ones alone can't pass, whatever the size of the table.
+    from the number of occurrences on below which even blocked ones alone can't pass, and from `support` of the labelled URLs on, so that
+    there are at most items a URL / support frequent items at any size.  A rule goes if without one of its tokens it is as confident.
     """
     items = labelled.where(F.col("bad").isNotNull()).select("bad", F.concat(url_tokens(F.col("url")), F.when(F.col("bad"), F.array(F.lit(BAD))).otherwise(F.array())).alias("items"))
     total = items.agg(F.count(F.lit(1)).alias("n"), F.avg(F.col("bad").cast("double")).alias("base")).first()
     n, base = total.n, total.base or 0.0
     if not 0 < base < 1:  # no set can be worse than the rest
-        return items.limit(0).select(F.col("items").alias("tokens"), *[F.lit(0.0).alias(c) for c in ("confidence", "lift", "support")])
+        return items.limit(0).select(F.col("items").alias("tokens"), *[F.lit(0.0).alias(c) for c in ("confidence", "lift", "support")], F.lit("").alias("rarest"))
     tests = items.select(F.explode("items").alias("item")).distinct().count()
     least = max(1, math.ceil(math.log(tests / chance) / -math.log(base) - 1e-9))
-    model = FPGrowth(itemsCol="items", minSupport=min(1.0, (least - 0.5) / n), minConfidence=confidence).fit(items)
+    model = FPGrowth(itemsCol="items", minSupport=min(1.0, max(support, (least - 0.5) / n)), minConfidence=confidence).fit(items)
     tests = max(tests, model.freqItemsets.count())
     bad = F.round(F.col("support") * n)
     seen = F.round(bad / F.col("confidence"))
     gain = bad * F.log(bad / (seen * base)) + F.when(seen > bad, (seen - bad) * F.log((seen - bad) / (seen * (1 - base)))).otherwise(0.0)
     rules = model.associationRules.where((F.element_at("consequent", 1) == BAD) & (F.col("lift") >= lift) & (gain >= math.log(tests / chance)))
-    return rules.select(F.array_sort("antecedent").alias("tokens"), "confidence", "lift", "support")
+    rules = saved(rules.select(F.array_sort("antecedent").alias("tokens"), "confidence", "lift", "support"), "rules")
+    shorter = rules.select(F.col("tokens").alias("less"), F.col("confidence").alias("as_sure"))
+    less = rules.select("tokens", "confidence", F.explode(F.transform("tokens", lambda t: F.array_remove("tokens", t))).alias("less")).join(shorter, "less").where("as_sure >= confidence")
+    rules = rules.join(less.select("tokens").distinct(), "tokens", "left_anti")
+    held = model.freqItemsets.where(F.size("items") == 1).select(F.col("items")[0].alias("token"), "freq")
+    rarest = rules.select("tokens", F.explode("tokens").alias("token")).join(held, "token").groupBy("tokens").agg(F.min_by("token", F.struct("freq", "token")).alias("rarest"))
+    return rules.join(rarest, "tokens").select("tokens", "confidence", "lift", "support", "rarest")
 
 
 def matched(pages: DataFrame, rules: DataFrame, id_col: str = "page_id") -> DataFrame:
     """(id, url digest, score, n_rules) of URLs on which some mined rule fires."""
-    index = rules.select(F.element_at("tokens", 1).alias("token"), "tokens", "confidence")
+    filed = F.col("rarest") if "rarest" in rules.columns else F.element_at("tokens", 1)
+    index = rules.select(filed.alias("token"), "tokens", "confidence")
     own = pages.select(F.col(id_col).alias("id"), F.xxhash64("url").alias("digest"), url_tokens(F.col("url")).alias("own")).dropDuplicates(["id", "digest"])
     hits = own.select("*", F.explode("own").alias("token")).join(index, "token").where(F.size(F.array_except("tokens", "own")) == 0)
     return hits.groupBy("id", "digest").agg(F.max("confidence").alias("score"), F.count(F.lit(1)).alias("n_rules"))

@@ -292,6 +292,7 @@ def test_mined_rules(spark):
     mined = urlfilter.mine_rules(spark.createDataFrame(rows, "url string, bad boolean"))
     tokens = {t for r in mined.collect() for t in r.tokens}
     assert "t:pills" in tokens and "l:news" not in tokens
+    assert not any({"t:pills", "t:cheap"} <= set(r.tokens) for r in mined.collect())  # says no more than one of the two
     empty = spark.createDataFrame([], "url string, bad boolean")
     assert urlfilter.mine_rules(empty).count() == 0
 
