@@ -71,7 +71,7 @@ def has_letter(text: str) -> bool:
 class Ftrl:
     """Per-coordinate proximal steps for a softmax over k classes."""
 
-    def __init__(self, k: int, alpha: float = 1.0, beta: float = 1.0, l1: float = 2e-4, l2: float = 1e-4):
+    def __init__(self, k: int, alpha: float = 1.0, beta: float = 1.0, l1: float = 0.2, l2: float = 1e-4):
         self.z, self.n = np.zeros((COLUMNS + 1, k)), np.zeros((COLUMNS + 1, k))
         self.alpha, self.beta, self.l1, self.l2 = alpha, beta, l1, l2
 

@@ -1,6 +1,7 @@
 """Kernels of the pipeline operators against brute force, without Spark."""
 
 import hashlib
+import math
 import random
 import zlib
 
@@ -216,6 +217,43 @@ PAGE = """<html><head><title>T</title><style>p{}</style></head><body><nav><ul><l
  four<script>var t="</p>";</script></p><ul><li>a<li>b</ul><div class="ad">Buy</div><form><p>Sign up</form><section class="comments"><p>first!</section></article></div><footer>&copy; x</footer></body></html>"""
 
 
+def test_language_counts_and_steps_equal_plain_loops(monkeypatch):
+    text = "Été, naïve  ÑANDÚ 12 x!"
+    x = langid.letters(text).tolist()
+    want = [0] * langid.COLUMNS
+    for n in (1, 2, 3):
+        for i in range(len(x) - n + 1):
+            h = 0
+            for j in range(n):
+                h = (h * 31 + x[i + j]) * langid.MULTIPLIERS[j] % (1 << 32)
+            want[h >> (32 - langid.BITS)] += 1
+    assert langid.counts_of(text).tolist() == want
+    # Steps of follow-the-regularised-leader, coordinate by coordinate.
+    monkeypatch.setattr(langid, "COLUMNS", 5)
+    rng, k = random.Random(2), 3
+    model = langid.Ftrl(k, l1=0.6)
+    z, n = [[0.0] * k for _ in range(6)], [[0.0] * k for _ in range(6)]
+
+    def weight(i, c):
+        if abs(z[i][c]) <= 0.6:
+            return 0.0
+        return -(z[i][c] - math.copysign(0.6, z[i][c])) / ((1.0 + math.sqrt(n[i][c])) / 1.0 + 1e-4)
+
+    for _ in range(60):
+        cols = sorted(rng.sample(range(6), 3))
+        v, y = [rng.random() for _ in cols], rng.randrange(k)
+        model.step(np.array(cols), np.array(v), y)
+        w = [[weight(i, c) for c in range(k)] for i in cols]
+        e = [math.exp(sum(a * r[c] for a, r in zip(v, w, strict=True))) for c in range(k)]
+        for i, a, r in zip(cols, v, w, strict=True):
+            for c in range(k):
+                g = a * (e[c] / sum(e) - (c == y))
+                z[i][c] += g - (math.sqrt(n[i][c] + g * g) - math.sqrt(n[i][c])) * r[c]
+                n[i][c] += g * g
+    got = model.rows(slice(None))
+    assert all(got[i, c] == pytest.approx(weight(i, c), abs=1e-9) for i in range(6) for c in range(k)) and (got == 0).any()
+
+
 def test_html_blocks():
     assert html.main_text(PAGE) == "Head & line\n\nOne two\n\nThree <b> four\n\na\n\nb"
 

@@ -1,6 +1,8 @@
 """The pipeline operators on small tables: edge cases, brute force, and what each promises."""
 
 import hashlib
+import itertools
+import math
 import random
 import tarfile
 import zlib
@@ -251,6 +253,41 @@ def test_quality(spark):
     assert quality.judged(docs.limit(0), labels).count() == 0
 
 
+def test_quality_equals_plain_arithmetic(spark):
+    rng = random.Random(17)
+    rows = [(i, prose(rng, rng.randrange(5, 60)) + " # |" * rng.randrange(6), rng.choice(["en", "fr", None]), f"s{rng.randrange(5)}") for i in range(260)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string")
+    labels = spark.createDataFrame([(i, int(rng.random() < (0.8 if rows[i][3] < "s2" else 0.3)), 0) for i in range(0, 260, 2)], "doc_id long, quality int, toxic int")
+    measured = quality.measured(docs)
+    model, own = quality.train(measured, labels), {r.doc_id: r for r in measured.collect()}
+    good = {r.doc_id: r.quality for r in labels.collect() if zlib.crc32(str(r.doc_id).encode()) % 5}
+    share = (sum(good.values()) + 1) / (len(good) + 2)
+    bin_of = lambda c, x: sum(x > b for b in model["borders"][c])
+    cells, hosts, paths = {}, {}, {}
+    for i, y in good.items():
+        r = own[i]
+        for c in model["borders"]:
+            cells.setdefault((c, bin_of(c, r[c])), []).append(y)
+        hosts.setdefault(r.host, []).append(y)
+        paths.setdefault((r.host, r.path), []).append(y)
+    logit = lambda p: math.log(p / (1 - p))
+    odds = {k: logit((sum(v) + 2 * share) / (len(v) + 2)) - logit(share) for k, v in cells.items()}
+
+    def strength(groups):
+        n = sum(map(len, groups))
+        chi = sum((sum(v) - len(v) * share) ** 2 / len(v) for v in groups)
+        rho = min(0.9, max(0.0, (chi / (share * (1 - share)) - len(groups)) / max(1.0, n - sum(len(v) ** 2 for v in groups) / n)))
+        return min(1e4, (1 - rho) / rho) if rho else 1e4
+
+    a, b = strength(list(hosts.values())), strength(list(paths.values()))
+    for r in quality.score(measured, model).collect():
+        o = own[r.doc_id]
+        host = (sum(hosts[o.host]) + a * share) / (len(hosts[o.host]) + a) if o.host in hosts else share
+        path = (sum(paths[o.host, o.path]) + b * host) / (len(paths[o.host, o.path]) + b) if (o.host, o.path) in paths else host
+        evidence = sum(odds.get((c, bin_of(c, o[c])), 0.0) for c in model["borders"]) / len(model["borders"]) ** 0.5
+        assert r.score == pytest.approx(1 / (1 + math.exp(-evidence - logit(path))), abs=1e-9)
+
+
 def test_language_id(spark):
     rng = random.Random(8)
     make = lambda parts: " ".join("".join(rng.choice(parts) for _ in range(3)) for _ in range(30))
@@ -297,6 +334,35 @@ def test_mined_rules(spark):
     assert urlfilter.mine_rules(empty).count() == 0
 
 
+def test_mined_rules_equal_brute_force(spark):
+    rng = random.Random(29)
+    rows = []
+    for i in range(240):
+        a, b, c = rng.choice(["win", "news", "shop"]), rng.choice(["casino", "blog", "pills"]), rng.choice(["com", "org"])
+        rows.append((f"http://{a}-{b}.{c}/{rng.choice('pqr')}/{i}?{rng.choice(['ref', 'id'])}=1", rng.random() < (0.95 if (a, b) == ("win", "casino") or b == "pills" and c == "org" else 0.1)))
+    labelled = spark.createDataFrame(rows, "url string, bad boolean")
+    tokens = labelled.select("bad", urlfilter.url_tokens(F.col("url")).alias("t")).collect()
+    n, base = len(tokens), sum(r.bad for r in tokens) / len(tokens)
+    held = {}
+    for r in tokens:
+        items = sorted([*r.t, *([urlfilter.BAD] if r.bad else [])])
+        for size in range(1, len(items) + 1):
+            for combo in itertools.combinations(items, size):
+                held[combo] = held.get(combo, 0) + 1
+    least = max(1, math.ceil(math.log(sum(len(k) == 1 for k in held) / 0.01) / -math.log(base) - 1e-9))
+    frequent = {k: v for k, v in held.items() if v >= least}
+    rules = {}
+    for k, seen in frequent.items():
+        bad = frequent.get(tuple(sorted([*k, urlfilter.BAD])), 0) if urlfilter.BAD not in k else 0
+        if bad and bad / seen >= 0.5 and bad / seen / base >= 1.5:
+            gain = bad * math.log(bad / (seen * base)) + ((seen - bad) * math.log((seen - bad) / (seen * (1 - base))) if seen > bad else 0.0)
+            if gain >= math.log(max(len(frequent), sum(len(x) == 1 for x in held)) / 0.01):
+                rules[k] = bad / seen
+    want = {k: v for k, v in rules.items() if not any(rules.get(tuple(x for x in k if x != t), -1) >= v - 1e-12 for t in k)}
+    got = {tuple(r.tokens): r.confidence for r in urlfilter.mine_rules(labelled).collect()}
+    assert want and set(got) == set(want) and all(got[k] == pytest.approx(want[k]) for k in want)
+
+
 def test_a_small_spam_family_is_mined(spark):
     rows = [(f"http://win-casino.site{i % 5}.com/p/{i}", True) for i in range(20)] + [(f"http://news.site{i % 7}.com/p/{i}", i % 5 == 0) for i in range(1980)]
     mined = urlfilter.mine_rules(spark.createDataFrame(rows, "url string, bad boolean")).collect()
