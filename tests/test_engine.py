@@ -31,12 +31,22 @@ def points(spark, rows):
 
 
 def brute(rows, terms, k=1):
-    lists = [[r for r in rows if r[3] == t] for t in terms]
-    found = set()
-    for g in itertools.product(*lists):
-        d = max([(a[1] - b[1]) ** 2 + (a[2] - b[2]) ** 2 for a, b in itertools.combinations(g, 2)], default=0)
-        found.add((d, tuple(r[0] for r in g)))
-    return sorted(found)[:k]
+    """The k best of all groups; a group is given up only once its diameter is over that of the k-th best so far."""
+    lists, found = [[r for r in rows if r[3] == t] for t in terms], []
+
+    def go(chosen, d):
+        if len(found) == k and d > found[-1][0]:
+            return
+        if len(chosen) < len(lists):
+            for r in lists[len(chosen)]:
+                go([*chosen, r], max([d, *((r[1] - c[1]) ** 2 + (r[2] - c[2]) ** 2 for c in chosen)]))
+            return
+        got = (d, tuple(r[0] for r in chosen))
+        if got not in found:
+            found[:] = sorted([*found, got])[:k]
+
+    go([], 0)
+    return found
 
 
 @pytest.fixture(scope="module")
