@@ -10,7 +10,9 @@ it has none of them.
 Null or empty html, or html without text: the empty string.  Unclosed tags, stray end tags
 and cut references are read as browsers read them.  Very long pages are read whole.  Repeated rows
 each keep a row.  Pages without a host vote together under the empty host.
-Ties between paths: more text, then the smaller path.
+Ties between paths: more text, then the smaller path; between containers of a page: the first.
+A quote that a tag never closes does not hide what follows: that tag ends at the next `>`.  All steps take time in proportion to the
+page, however deep or broken it is.
 """
 
 from __future__ import annotations
@@ -18,6 +20,7 @@ from __future__ import annotations
 import html as references
 import re
 from collections.abc import Iterator
+from typing import NamedTuple
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -52,101 +55,198 @@ SIDE_WORDS = frozenset(
 )
 BODY_WORDS = frozenset("article content post entry story main body text maincontent articlebody postbody".split())
 
-TAG = re.compile(r"""<(?:!--(.*?)(?:--!?>|\Z)|(/?)([a-zA-Z][^\s/>]*)((?:[^>"']|"[^"]*"|'[^']*')*)>|[!?/][^>]*>)""", re.S)
+TAG = re.compile(r"""<(/?)([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>""")
+NAME = re.compile(r"</?([a-zA-Z][^\s/>]*+)")
+COMMENT_END = re.compile(r"--!?>")
+MARK = re.compile(r"""[>"']""")
 ATTR = re.compile(r"""(?<![^\s"'/])(class|id|role|hidden|aria-hidden|style)(?:\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
 SPACE = re.compile(r"\s+")
-PAIRED = re.compile(rf"""<!--.*?(?:--!?>|\Z)|<({"|".join(sorted(RAW - {"head"}))})\b.*?(?:</\1\s*>|\Z)|<(/?)({"|".join(sorted(SKIPPED))})(?=[\s/>])((?:[^>"']|"[^"]*"|'[^']*')*)>""", re.S | re.I)
 CONTAINERS = frozenset("#root html body main article section div td blockquote".split())
 DECAY = 0.75  # of a nested container's score that counts for the one around it
 SIBLING = 0.2  # of the best container's text that makes one beside it a part of the same article
 
 
+# For each tag, the scopes it ends or bounds; the last open node of a scope says whether there is one to end.
+SCOPES = {"p": ({"p"}, {"td", "th", "table", "button"})} | {tag: (CLOSES[tag], BOUNDS[tag]) for tag in CLOSES}
+SCOPES_OF = {tag: [key for key, (names, bounds) in SCOPES.items() if tag in names | bounds] for tag in set().union(*(n | b for n, b in SCOPES.values()))}
+
+
 class Node:
-    __slots__ = ("tag", "words", "parent", "kids", "side", "path")
+    __slots__ = ("tag", "words", "parent", "kids", "depth")
 
     def __init__(self, tag: str, words: frozenset, parent: Node | None):
-        self.tag, self.words, self.parent, self.kids = tag, words, parent, []  # kids: nodes and strings
-        step = ".".join([tag, *sorted({re.sub(r"\d+", "", w) for w in words} - {""})])
-        self.path = f"{parent.path}>{step}" if parent else step
-        self.side = False
+        self.tag, self.words, self.parent, self.kids, self.depth = tag, words, parent, [], 0  # kids: nodes and strings; depth: of open nodes
+
+    @property
+    def step(self) -> str:
+        return ".".join([self.tag, *sorted({re.sub(r"\d+", "", w) for w in self.words} - {""})])
+
+    @property
+    def path(self) -> str:
+        steps, x = [], self
+        while x is not None:
+            steps.append(x.step)
+            x = x.parent
+        return ">".join(reversed(steps))
+
+
+class Token(NamedTuple):
+    start: int
+    end: int
+    tag: str  # empty: a comment or declaration
+    closing: bool
+    attrs: str
+
+
+def raw_end(tag: str, html: str, at: int, unclosed: set[str]) -> int:
+    """Where the raw content that begins at a position ends; all to the end of the page if nothing closes it, but for a head."""
+    end = None if tag in unclosed else re.compile(rf"</{tag}\s*+>", re.I).search(html, at)
+    if end is None:
+        unclosed.add(tag)
+        return at if tag == "head" else len(html)
+    return end.end()
+
+
+def tokens(html: str) -> Iterator[Token]:
+    """Tags, comments and declarations in page order; those of raw elements reach over their content.
+
+    Each scan that finds no end is remembered by the quotes it passed, and not walked again.
+    """
+    at, next_gt, none_from = 0, -1, len(html)
+    absent: dict[str, int] = {}  # from where on there is no more quote of a kind
+    failed: set[int] = set()  # opening quotes from which no tag's end is reached
+    unclosed: set[str] = set()
+    broken = False
+
+    def end_of(start: int) -> int | None:
+        """Position of the `>` outside of quotes that is reached from outside of quotes."""
+        nonlocal none_from
+        i, passed = start, []
+        while i < none_from:
+            m = MARK.search(html, i)
+            if m is None:
+                none_from = i
+                break
+            if m[0] == ">":
+                return m.start()
+            q = m.start()
+            if q in failed:
+                break
+            passed.append(q)
+            close = html.find(m[0], q + 1) if q < absent.get(m[0], q + 1) else -1
+            if close < 0:
+                absent[m[0]] = min(q, absent.get(m[0], q))
+                break
+            i = close + 1
+        failed.update(passed)
+        return None
+
+    while (lt := html.find("<", at)) >= 0:
+        if html.startswith("<!--", lt):
+            end = COMMENT_END.search(html, lt + 4)
+            at = end.end() if end else len(html)
+            yield Token(lt, at, "", False, "")
+            continue
+        if next_gt < lt:
+            next_gt = html.find(">", lt)
+            if next_gt < 0:  # nothing more but a comment that is not closed
+                at = html.find("<!--", lt)
+                if at >= 0:
+                    yield Token(at, len(html), "", False, "")
+                return
+        m = None if broken else TAG.match(html, lt)
+        if m:
+            end, tag, closing, attrs = m.end(), m[2].lower(), bool(m[1]), m[3]
+        elif name := NAME.match(html, lt):
+            broken = True
+            gt = end_of(name.end())
+            end, tag, closing = (next_gt if gt is None else gt) + 1, name[1].lower(), html[lt + 1] == "/"
+            attrs = html[name.end() : end - 1]
+        elif html[lt + 1 : lt + 2] in ("!", "?", "/"):
+            at = next_gt + 1
+            yield Token(lt, at, "", False, "")
+            continue
+        else:
+            at = lt + 1
+            continue
+        at = raw_end(tag, html, end, unclosed) if tag in RAW and not closing else end
+        yield Token(lt, at, tag, closing, attrs)
 
 
-def paired(html: str) -> dict[int, int]:
-    """End of each SKIPPED element that is closed, by the end of its opening tag."""
+def paired(found: list[Token]) -> dict[int, int]:
+    """For each SKIPPED element that is closed: the place of its end tag among the tokens, by that of its opening tag."""
     ends: dict[int, int] = {}
     opened: dict[str, list[int]] = {}
-    for m in PAIRED.finditer(html):
-        if not m[3]:
-            continue
-        tag = m[3].lower()
-        if not m[2]:
-            if not (m[4].endswith("/") and tag in ("svg", "math", "canvas")):
-                opened.setdefault(tag, []).append(m.end())
-        elif opened.get(tag):
-            ends[opened[tag].pop()] = m.end()
+    for i, t in enumerate(found):
+        if t.tag in SKIPPED:
+            if not t.closing:
+                if not (t.attrs.endswith("/") and t.tag in ("svg", "math", "canvas")):
+                    opened.setdefault(t.tag, []).append(i)
+            elif opened.get(t.tag):
+                ends[opened[t.tag].pop()] = i
     return ends
 
 
 def parse(html: str) -> Node:
     root = Node("#root", frozenset(), None)
-    at, top, n = 0, root, len(html)
-    skips: dict[int, int] | None = None
-
-    def unwind(names: set[str], bounds: set[str]) -> None:
-        nonlocal top
-        x = top
-        while x.parent is not None and x.tag not in bounds:
-            if x.tag in names:
-                top = x.parent
-                return
-            x = x.parent
-
-    while at < n:
-        m = TAG.search(html, at)
-        if m is None:
-            top.kids.append(html[at:])
-            break
-        if m.start() > at:
-            top.kids.append(html[at : m.start()])
-        at = m.end()
-        if m[3] is None:
+    nodes, counts, scopes = [root], {}, {key: [] for key in SCOPES}  # open nodes; how many by tag; those that matter to each scope
+
+    def close(node: Node) -> None:
+        while len(nodes) > node.depth:
+            x = nodes.pop()
+            counts[x.tag] -= 1
+            for key in SCOPES_OF.get(x.tag, ()):
+                scopes[key].pop()
+
+    def unwind(key: str) -> None:
+        if scopes[key] and scopes[key][-1].tag not in SCOPES[key][1]:
+            close(scopes[key][-1])
+
+    found = list(tokens(html))
+    skips = paired(found)
+    at = i = 0
+    while i < len(found):
+        start, end, tag, closing, attributes = found[i]
+        if start > at:
+            nodes[-1].kids.append(html[at:start])
+        if not closing and i in skips:
+            i = skips[i]
+            end = found[i].end
+        at, i = end, i + 1
+        if not tag or tag in SKIPPED and not closing or tag in RAW and not closing:
             continue
-        tag = m[3].lower()
-        if m[2]:
-            x = top
-            while x.parent is not None and x.tag != tag:
-                x = x.parent
-            if x.parent is not None:
-                top = x.parent
+        if closing:
+            if counts.get(tag):
+                while nodes[-1].tag != tag:
+                    close(nodes[-1])
+                close(nodes[-1])
             elif tag == "br":
-                top.kids.append(" ")
-            continue
-        if tag in SKIPPED:
-            skips = paired(html) if skips is None else skips
-            at = skips.get(at, at)
-            continue
-        if tag in RAW:
-            end = re.compile(rf"</{tag}\s*>", re.I).search(html, at)
-            at = end.end() if end else n if tag != "head" else at
+                nodes[-1].kids.append(" ")
             continue
         if tag == "br":
-            top.kids.append(" ")
+            nodes[-1].kids.append(" ")
             continue
         words: frozenset = frozenset()
-        if m[4]:
-            attrs = {a[0].lower(): a[1] or a[2] or a[3] for a in ATTR.findall(m[4])}
+        if attributes:
+            attrs = {a[0].lower(): a[1] or a[2] or a[3] for a in ATTR.findall(attributes)}
             if attrs:
                 words = frozenset(re.findall(r"[a-z0-9]+", re.sub(r"(?<=[a-z])(?=[A-Z])", "-", f"{attrs.get('class', '')} {attrs.get('id', '')} {attrs.get('role', '')}").lower()))
                 if "hidden" in attrs or attrs.get("aria-hidden") == "true" or re.search(r"display\s*:\s*none", attrs.get("style", "")):
                     words |= {"hidden"}
         if tag in ENDS_P:
-            unwind({"p"}, {"td", "th", "table", "button"})
+            unwind("p")
         if tag in CLOSES:
-            unwind(CLOSES[tag], BOUNDS[tag])
-        node = Node(tag, words, top)
-        top.kids.append(node)
-        if tag not in VOID and not (m[4].endswith("/") and tag not in BLOCKS):
-            top = node
+            unwind(tag)
+        node = Node(tag, words, nodes[-1])
+        nodes[-1].kids.append(node)
+        if tag not in VOID and not (attributes.endswith("/") and tag not in BLOCKS):
+            node.depth = len(nodes)
+            nodes.append(node)
+            counts[tag] = counts.get(tag, 0) + 1
+            for key in SCOPES_OF.get(tag, ()):
+                scopes[key].append(node)
+    if at < len(html):
+        nodes[-1].kids.append(html[at:])
     return root
 
 
@@ -200,7 +300,7 @@ def masses(root: Node) -> dict[Node, tuple[float, int]]:
         x, inside, link = stack.pop()
         order.append((x, link))
         inside, link = inside or x.tag in ("article", "main"), link or x.tag == "a"
-        stack += [(k, inside, link) for k in x.kids if not isinstance(k, str) and not is_side(k, inside)]
+        stack += [(k, inside, link) for k in reversed(x.kids) if not isinstance(k, str) and not is_side(k, inside)]
     found: dict[Node, tuple[float, int]] = {}
     for x, link in reversed(order):  # children before parents
         own = 0 if link or x.tag == "a" else sum(len(k.strip()) for k in x.kids if isinstance(k, str))
@@ -246,10 +346,23 @@ def best(root: Node) -> tuple[float, Node] | None:
     found = containers(root, mass)
     if not found:
         return None
-    score, node = min(found, key=lambda x: (-x[0], x[1].path))
+    score, node = max(reversed(found), key=lambda x: x[0])  # back in page order, so that the first of equals wins
     return score / sum(f[0] for f in found), whole(node, mass)
 
 
+def on_path(root: Node, path: str) -> Iterator[Node]:
+    """Nodes on a path, in page order."""
+    steps = path.split(">")
+    stack = [(root, 0)]
+    while stack:
+        x, i = stack.pop()
+        if x.step == steps[i]:
+            if i + 1 == len(steps):
+                yield x
+            else:
+                stack += [(k, i + 1) for k in reversed(x.kids) if not isinstance(k, str)]
+
+
 def main_text(html: str | None, winning: list[str] = ()) -> str:
     """Text of the container on the first winning path that the page has, else of its best one."""
     if not html:
@@ -258,12 +371,7 @@ def main_text(html: str | None, winning: list[str] = ()) -> str:
     top = best(root)
     own = top[1] if top else None
     if winning and (own is None or own.path not in winning):
-        at, stack = {}, [root]
-        while stack:
-            x = stack.pop()
-            at[x.path] = x if x.path not in at else at[x.path]
-            stack += [k for k in reversed(x.kids) if not isinstance(k, str)]
-        own = next((at[p] for p in winning if p in at and blocks_of(at[p])), own)
+        own = next((x for p in winning for x in on_path(root, p) if blocks_of(x)), own)
     return "\n\n".join(blocks_of(own if own is not None else root))
 
 

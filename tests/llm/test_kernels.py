@@ -3,7 +3,9 @@
 import hashlib
 import math
 import random
+import time
 import zlib
+from html import unescape
 
 import numpy as np
 import pytest
@@ -290,6 +292,51 @@ def test_an_unclosed_element_does_not_cut_the_page():
     assert html.main_text("<p>a<button>no</button>b<script>'</svg>'</script><svg>c") == "abc"
 
 
+@pytest.mark.parametrize("piece", ["<a ", '<a href="x', "<div class=k>", "<p>x", "<ul><li>", "<b></i>", "<svg ", "<svg>", "<script x ", "<!", "< ", "<section>y", "<table><td>", '<a ">" ', "<head>", "<option>", "<a '><b \">"])
+def test_time_grows_with_the_page_only(piece):
+    def took(n):
+        begin = time.perf_counter()
+        html.main_text(piece * n)
+        return time.perf_counter() - begin
+
+    took(100)
+    assert took(20_000) < 4  # the slowest takes under a second; it took minutes where time grows with the square
+
+
+def test_very_broken_and_deep_pages():
+    begin = time.perf_counter()
+    assert html.main_text("<a " * 400_000 + "x").endswith("x")
+    assert html.main_text("<div>" * 100_000 + "deep") == "deep"
+    assert html.main_text("<b>" * 50_000 + "in" + "</i>" * 50_000) == "in"
+    assert time.perf_counter() - begin < 20
+
+
+def test_a_quote_that_is_not_closed_hides_nothing():
+    assert html.main_text('<article><p>one</p><p title="x>two</p><p>three</p></article>') == "one\n\ntwo\n\nthree"
+    assert html.main_text("<article><p title='a>b'>one</p>1 < 2</article>") == "one\n\n1 < 2"
+    assert html.main_text("<p>a 1<2 <!-- no") == "a 1<2"
+
+
+def test_pages_of_known_articles():
+    rng = random.Random(5)
+    words = lambda n: " ".join(rng.choice(["alpha", "beta", "Gamma,", "&amp;", "delta.", "&eacute;t&eacute;", "1&lt;2"]) for _ in range(n))
+    tagged = {"p": "<p>{}</p>", "open p": "<p class=t1>{}", "h2": "<h2>{}</h2>", "quote": "<blockquote>{}</blockquote>", "li": "<ul><li>{}</ul>", "div": "<div><p>{}</p></div>", "bold": "<p><b>{}</b></p>", "span": "<div><span>{}</span></div>"}
+    sides = ["<nav><ul><li><a href=/a>{}</a></ul></nav>", "<div class='ad'>{}</div>", "<aside><p>{}</p></aside>", "<div id=comments><p>{}</p></div>", "<form><p>{}</p></form>", "<script>var t='</p>{}';</script>", "<div class='cookie-notice'>{}</div>", "<!-- {} -->", "<header><p>{}</p></header>", "<style>{}</style>"]
+    frames = ["<article>{}</article>", "<main>{}</main>", "<div class='post-content'>{}</div>", "<div class=wrap><article>{}</article></div>", "<main><div>{}</div></main>", "<div id=content><section>{}</section></div>"]
+    for _ in range(200):
+        texts, body = [], []
+        for _ in range(rng.randint(2, 9)):
+            t = words(rng.randint(3, 60))
+            texts.append(unescape(t))
+            body.append(tagged[rng.choice(sorted(tagged))].format(t.replace(" ", rng.choice([" ", "\n  ", " \t"]))))
+            if rng.random() < 0.2:
+                body.append(rng.choice(sides[1:4] + sides[5:6]).format(words(20)))
+        beside = [rng.choice(sides).format(words(rng.randint(2, 30))) for _ in range(rng.randint(0, 6))]
+        cut = rng.randint(0, len(beside))
+        page = f"<!DOCTYPE html><html><head><title>T</title></head><body>{''.join(beside[:cut])}{rng.choice(frames).format(''.join(body))}{''.join(beside[cut:])}<footer>&copy;</footer></body></html>"
+        assert html.main_text(page) == "\n\n".join(texts), page
+
+
 def test_crc_and_digest_of_an_empty_payload():
     p = media.as_payload(None)
     assert len(p) == 576 and zlib.crc32(p[-32:]) == zlib.crc32(b"\xff" * 32) and hashlib.sha256(p).hexdigest()
