@@ -4,6 +4,8 @@ A valid upper bound of the diameter comes first: the finest of several grids
 with a cell that holds all keywords, then the nearest tuples around each tuple of the rarest keyword (the anchor).
 Every group within the bound lies within it of its anchor, so anchors are joined to the other
 tuples by grid cell, and groups grow by one keyword at a time with their running diameter.
+Near a hot place partial groups would multiply with each keyword; where the counts say so, a beam of the best partial groups
+of each anchor gives a bound close to the best diameter first, and the exact growth keeps only what is within that.
 
 Tuples of one keyword at one place can stand for each other, so only the
 smallest id is kept (the k smallest for k groups); a hot place is merged before any shuffle.
@@ -25,6 +27,8 @@ from closegroups.sources.views import axes_of
 
 GRID_AXES = 2  # projections never lengthen a distance, so a grid over the first axes loses nothing
 LEVELS = tuple(4**i for i in range(0, 21))
+MANY_GROUPS = 2_000_000  # groups that may grow before a tighter bound is looked for first
+BEAM = 16  # partial groups an anchor goes on with, where only a bound is looked for
 
 
 def query_table(spark: SparkSession, queries: dict[int, GroupQuery]) -> DataFrame:
@@ -182,8 +186,26 @@ def initial_bound(cand: DataFrame, m: int, metric: str = "l2", how: str = "ancho
     return both.groupBy("query_id").agg(F.min(F.struct("bound", "ids")).alias("g")).select("query_id", "g.bound", "g.ids")
 
 
-def grow(near: DataFrame, anchors: DataFrame, bounds: DataFrame, m: int, axes: list[str], metric: str) -> DataFrame:
-    """(query_id, d, ids): all groups within the bound, grown from each anchor keyword by keyword."""
+def most_groups(near: DataFrame) -> float:
+    """At most how many groups can grow: the sum over the anchors of the product of their near tuples by keyword."""
+    per = near.groupBy("query_id", "anchor", "pos").agg(F.count(F.lit(1)).alias("n"))
+    each = per.groupBy("query_id", "anchor").agg(F.sum(F.log("n")).alias("l"))
+    return each.agg(F.sum(F.exp(F.least("l", F.lit(600.0)))).alias("n")).first().n or 0.0
+
+
+def tightened(bounds: DataFrame, groups: DataFrame, k: int) -> DataFrame:
+    """bounds, lowered to the k-th best of the given groups where that is less."""
+    nth = F.row_number().over(Window.partitionBy("query_id").orderBy("d", "ids"))
+    found = groups.withColumn("nth", nth).where(F.col("nth") <= k).where(F.col("nth") == k)
+    both = bounds.select("query_id", "bound", "ids").unionByName(found.select("query_id", F.col("d").alias("bound"), "ids"))
+    return both.groupBy("query_id").agg(F.min(F.struct("bound", "ids")).alias("g")).select("query_id", "g.bound", "g.ids")
+
+
+def grow(near: DataFrame, anchors: DataFrame, bounds: DataFrame, m: int, axes: list[str], metric: str, beam: int | None = None) -> DataFrame:
+    """(query_id, d, ids): all groups within the bound, grown from each anchor keyword by keyword.
+
+    beam: go on with this many partial groups of an anchor only, for groups that are good but perhaps not the best.
+    """
     limit = bounds.select("query_id", F.col("bound").alias("limit"))
     kept = near.join(limit, "query_id").where(F.col("gap") <= F.col("limit"))
     turn = F.when(F.col("pos") > F.col("apos"), F.col("pos")).otherwise(F.col("pos") + 1)  # 1..m-1, the anchor being 0
@@ -193,6 +215,9 @@ def grow(near: DataFrame, anchors: DataFrame, bounds: DataFrame, m: int, axes: l
         step = kept.where(F.col("turn") == t).select("query_id", F.col("anchor").alias("i0"), F.col("obj_id").alias(f"i{t}"), *[F.col(a).alias(f"p{t}{a}") for a in axes], "gap")
         gaps = [distance([F.col(f"p{j}{a}") for a in axes], [F.col(f"p{t}{a}") for a in axes], metric) for j in range(1, t)]
         groups = groups.join(step, ["query_id", "i0"]).withColumn("d", F.greatest("d", "gap", *gaps)).drop("gap").where(F.col("d") <= F.col("limit"))
+        if beam is not None:
+            nth = F.row_number().over(Window.partitionBy("query_id", "i0").orderBy("d", *[f"i{j}" for j in range(1, t + 1)]))
+            groups = groups.withColumn("nth", nth).where(F.col("nth") <= beam).drop("nth")
     ids = [F.col(f"i{t}") for t in range(m)]
     # Back from turns to the order of the query's terms.
     order = F.array(*[F.element_at(F.array(*ids), F.when(F.lit(p) == F.col("apos"), 1).when(F.lit(p) > F.col("apos"), p + 1).otherwise(p + 2)) for p in range(m)])
@@ -219,6 +244,8 @@ def closest_groups(postings: DataFrame, terms: DataFrame, m: int, metric: str =
     start = saved(initial_bound(cand, m, metric, how, k), "bound")
     anchors = saved(cand.join(rarest(cand), "query_id").where(F.col("pos") == F.col("apos")).drop("pos"), "anchors")
     near = saved(near_anchors(cand, anchors, start, metric), "near")
+    if m > 2 and most_groups(near) > MANY_GROUPS:  # a bound near the best first, so that few partial groups pass it
+        start = saved(tightened(start, grow(near, anchors, start, m, axes, metric, max(BEAM, k)), k), "tightened")
     return best_of(grow(near, anchors, start, m, axes, metric), k)
 
 

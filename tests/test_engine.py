@@ -109,6 +109,31 @@ def test_batch_top_k_and_ties(spark, random_rows):
     assert sorted(got[11]) == brute(random_rows, (4, 1), 3) and sorted(got[10]) == brute(random_rows, (3,), 3)
 
 
+def test_a_tighter_bound_keeps_the_answer(spark, monkeypatch):
+    rng = random.Random(4)
+    rows = [(i, rng.randrange(40), rng.randrange(40), i % 5) for i in range(400)]  # a hot place of all keywords
+    own, query = points(spark, rows), GroupQuery((0, 1, 2, 3))
+    terms = grid.query_table(spark, {0: query, 1: GroupQuery((4, 2, 1, 0))})
+    axes = ["c0", "c1"]
+    cand = saved(grid.candidates(own, terms), "cand")
+    start = grid.extent_bound(cand, "l2").withColumn("bound", F.lit(200).cast("long"))
+    anchors = cand.join(grid.rarest(cand), "query_id").where("pos = apos").drop("pos")
+    near = saved(grid.near_anchors(cand, anchors, start, "l2"), "near")
+    whole = grid.grow(near, anchors, start, 4, axes, "l2")
+    n = {r.query_id: r["count"] for r in whole.groupBy("query_id").count().collect()}
+    assert grid.most_groups(near) >= sum(n.values())
+    best = {q: brute(rows, t)[0][0] for q, t in ((0, (0, 1, 2, 3)), (1, (4, 2, 1, 0)))}
+    lower = grid.tightened(start, grid.grow(near, anchors, start, 4, axes, "l2", 2), 1)
+    got = {r.query_id: r.bound for r in lower.collect()}
+    assert all(best[q] <= got[q] < 200 for q in best)
+    left = {r.query_id: r["count"] for r in grid.grow(near, anchors, lower, 4, axes, "l2").groupBy("query_id").count().collect()}
+    assert all(1 <= left[q] < n[q] / 10 for q in n)
+    monkeypatch.setattr(grid, "MANY_GROUPS", 0)
+    monkeypatch.setattr(grid, "BEAM", 1)
+    for k, terms in ((1, (0, 1, 2, 3)), (4, (4, 2, 1))):
+        assert answer(closest_group(own, GroupQuery(terms, k=k), "grid")) == brute(rows, terms, k)
+
+
 def test_edges(spark):
     own = points(spark, [(1, 0, 0, 1), (2, None, 0, 2), (3, 5, 5, 1)]).dropna()
     assert answer(closest_group(own, GroupQuery((1,)), "grid")) == [(0, (1,))]
