@@ -8,6 +8,7 @@ from pyspark.sql.window import Window
 
 from closegroups.catalog import ORACLES, QUERIES, SIDE, _bits, add, leaves
 from closegroups.functions.bands import asof_join, pairs_within
+from closegroups.functions.shared import saved
 from closegroups.operators import geotag, grid
 from closegroups.sources.views import postings, sql_of
 
@@ -73,9 +74,11 @@ add("full_outer_terms", lambda s, d: ev(s, d).where("term < 40").groupBy("term")
 
 def _nn(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Nearest tuple of keyword 2 to each of keyword 1, by grid joins at a growing radius."""
-    cand = grid.candidates(ev(spark, sf_dir), spark.createDataFrame([(0, 0, 1), (0, 1, 2)], "query_id long, pos int, term int"))
-    anchors = cand.where("pos = 0").select("query_id", F.col("pos").alias("apos"), "obj_id", "c0", "c1")
-    return grid.nearest(cand.where("pos = 1"), anchors).select("anchor", F.col("gap").alias("d"), F.col("obj_id").alias("nearest"))
+    own = ev(spark, sf_dir)
+    cand = grid.candidates(own, spark.createDataFrame([(0, 1, 2)], "query_id long, pos int, term int"))
+    # Every tuple asks, also where several lie at one place; only the candidates are merged by place.
+    anchors = own.where("term = 1").select(F.lit(0).cast("long").alias("query_id"), F.lit(0).alias("apos"), "obj_id", "c0", "c1")
+    return grid.nearest(saved(cand, "candidates"), saved(anchors, "anchors")).select("anchor", F.col("gap").alias("d"), F.col("obj_id").alias("nearest"))
 
 
 add("nn_per_term", _nn, f"WITH {EV} SELECT anchor, d, nearest FROM (SELECT a.obj_id AS anchor, (a.c0 - b.c0) * (a.c0 - b.c0) + (a.c1 - b.c1) * (a.c1 - b.c1) AS d, b.obj_id AS nearest FROM ev a, ev b WHERE a.term = 1 AND b.term = 2) QUALIFY row_number() OVER (PARTITION BY anchor ORDER BY d, nearest) = 1")
