@@ -14,8 +14,6 @@ from closegroups.operators.grid import best_of, candidates, initial_bound, query
 from closegroups.plans.index import tiled
 from closegroups.sources.views import axes_of
 
-ROW_BUDGET = 500_000_000
-
 
 def list_sizes(postings: DataFrame, query: GroupQuery) -> dict:
     """Tuples of each query keyword."""
@@ -27,19 +25,29 @@ def combinations(sizes: dict) -> int:
     return reduce(lambda a, b: a * b, sizes.values(), 1)
 
 
-def nested_loop(postings: DataFrame, query: GroupQuery, budget: int = ROW_BUDGET) -> DataFrame:
-    """(query_id, rank, d, ids) from all combinations of the m lists; refuses more than `budget` of them."""
-    n = combinations(list_sizes(postings, query))
-    if n > budget:
+def nested_loop(postings: DataFrame, query: GroupQuery, budget: int | None = None) -> DataFrame:
+    """(query_id, rank, d, ids) from loops over the m lists, in which a partial group ends once it is wider than a group that is known.
+
+    budget: refuse more combinations of the lists than this.
+    """
+    if budget is not None and (n := combinations(list_sizes(postings, query))) > budget:
         raise ValueError(f"{n} combinations, over the budget of {budget}")
     axes, groups = axes_of(postings), None
-    for i, t in enumerate(query.terms):
-        own = postings.where(F.col("term") == t).select(F.col("obj_id").alias(f"i{i}"), *[F.col(a).alias(f"p{i}{a}") for a in axes])
+    # Tuples of one keyword at one place stand for each other; the smallest ids do.
+    cand = saved(candidates(postings, query_table(postings.sparkSession, {0: query}), query.k), "candidates")
+    limit = None
+    if query.m > 1:
+        head = initial_bound(cand, query.m, query.metric, "cell" if query.k == 1 else "anchor", query.k).first()
+        limit = head.bound if head else None
+    for i in range(query.m):
+        own = cand.where(F.col("pos") == i).select(F.col("obj_id").alias(f"i{i}"), *[F.col(a).alias(f"p{i}{a}") for a in axes])
         if groups is None:
             groups = own.withColumn("d", F.lit(0).cast("long"))
             continue
         gaps = [distance([F.col(f"p{j}{a}") for a in axes], [F.col(f"p{i}{a}") for a in axes], query.metric) for j in range(i)]
         groups = groups.crossJoin(own).withColumn("d", F.greatest("d", *gaps))
+        if limit is not None:
+            groups = groups.where(F.col("d") <= limit)
     ids = F.array(*[F.col(f"i{i}") for i in range(query.m)])
     top = groups.select("d", ids.alias("ids")).orderBy("d", "ids").limit(query.k)
     return best_of(top.select(F.lit(0).cast("long").alias("query_id"), "d", "ids"), query.k)
