@@ -25,7 +25,7 @@ from closegroups.functions.shared import saved
 from closegroups.model import GroupQuery
 from closegroups.sources.views import axes_of
 
-GRID_AXES = 2  # projections never lengthen a distance, so a grid over the first axes loses nothing
+GRID_AXES = 4  # projections never lengthen a distance, so a grid over the first axes loses nothing
 LEVELS = tuple(4**i for i in range(0, 21))
 MANY_GROUPS = 2_000_000  # groups that may grow before a tighter bound is looked for first
 BEAM = 16  # partial groups an anchor goes on with, where only a bound is looked for
