@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from closegroups import oracles
 from closegroups.api import closest_group, expand_fuzzy, flat, partial_group, sql_closest_group
+from closegroups.functions.shared import saved
 from closegroups.model import GroupQuery, to_postings
 from closegroups.operators import experimental, geotag, grid, lattice_frames, tree
 from closegroups.plans.index import build_index
@@ -307,8 +308,13 @@ group("w5_docs_top", "doc", [0, 5, 9], strategy="auto")
 
 
 def places(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(obj_id, c0, c1, text) of the documents; where no doc_id repeats, which is the rule, each row has its own place and nothing is joined."""
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    if geotag.unique(docs, "doc_id"):
+        register(spark, sf_dir, "documents")
+        return spark.sql(sql_of("doc_text")).dropna(subset=["obj_id", "c0", "c1", "term"]).drop("term")
     own = postings(spark, sf_dir, "doc").select("obj_id", "c0", "c1")
-    return own.join(spark.read.parquet(f"{sf_dir}/documents.parquet").select(F.col("doc_id").alias("obj_id"), "text"), "obj_id")
+    return own.join(docs.select(F.col("doc_id").alias("obj_id"), "text"), "obj_id")
 
 
 TURNS = 1 << 20  # turns that a conversation may have
@@ -368,10 +374,12 @@ add("w6_geotag_pages", _geotag("pages"), _geotag_sql("pages"))
 def _hit_rate(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Share of benchmark passages placed within 10 of a document that holds their text."""
     texts, place = query_texts(spark, sf_dir, "benchmark"), places(spark, sf_dir)
-    tagged = geotag.geotag(texts, place)
-    # A document can hold a passage only if it has the passage's rarest token.
-    picked = geotag.pick_terms(texts, geotag.token_df(geotag.token_postings(place)), 1).select("query_id", "token")
-    holding = place.select("obj_id", "c0", "c1", "text", F.explode(geotag.tokens_of(F.col("text"))).alias("token")).join(picked, "token").join(texts.withColumnRenamed("text", "item"), "query_id").where(F.expr("contains(text, item)"))
+    own = saved(geotag.token_postings(place), "tokens")
+    picked = saved(geotag.pick_terms(texts, geotag.token_df(own, geotag.unique(place))), "picked")
+    tagged = geotag.geotag(texts, place, postings=own, picked=picked)
+    # A document can hold a passage only if it has the passage's rarest token; texts are joined to these pairs, not to all tokens.
+    pairs = saved(own.join(picked.where("pos = 0"), "token").select("query_id", "obj_id").distinct(), "pairs")
+    holding = place.join(pairs, "obj_id").join(texts.withColumnRenamed("text", "item"), "query_id").where(F.expr("contains(text, item)"))
     return geotag.hit_rate(tagged, holding.select("query_id", F.col("c0").alias("tx"), F.col("c1").alias("ty")), 10.0).select(F.col("n"), F.col("hits").cast("long").alias("hits"))
 
 

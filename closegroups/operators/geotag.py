@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from closegroups.api import closest_groups
+from closegroups.functions.shared import saved
 
 TOKEN = "[a-z]+"
 
@@ -26,7 +27,15 @@ def token_postings(places: DataFrame, text: str = "text") -> DataFrame:
     return places.select("obj_id", *axes, F.explode(tokens_of(F.col(text))).alias("token"))
 
 
-def token_df(postings: DataFrame) -> DataFrame:
+def unique(rows: DataFrame, key: str = "obj_id") -> bool:
+    """Whether no key repeats; only the keys are read."""
+    return not rows.select(key).groupBy(key).count().where("count > 1").limit(1).count()
+
+
+def token_df(postings: DataFrame, one_row: bool = False) -> DataFrame:
+    """(token, df); one_row says that each object is one text, so that its tokens are distinct and rows can be counted before any shuffle."""
+    if one_row:
+        return postings.groupBy("token").agg(F.count("obj_id").alias("df"))
     return postings.groupBy("token").agg(F.count_distinct("obj_id").alias("df"))
 
 
@@ -39,13 +48,15 @@ def pick_terms(queries: DataFrame, df: DataFrame, m: int = 3) -> DataFrame:
     return picked.join(whole, "query_id", "left_semi").select("query_id", "pos", "token", "df")
 
 
-def geotag(queries: DataFrame, places: DataFrame, m: int = 3, metric: str = "l2") -> DataFrame:
+def geotag(queries: DataFrame, places: DataFrame, m: int = 3, metric: str = "l2", postings: DataFrame | None = None, picked: DataFrame | None = None) -> DataFrame:
     """(query_id, d, ids, x, y): the closest group of each text's rarest tokens, and the centre of its box.
 
-    queries: query_id, text; places: obj_id, c0, c1, text.
+    queries: query_id, text; places: obj_id, c0, c1, text; postings and picked, where the caller has them: token_postings and pick_terms of these.
     """
-    postings = token_postings(places)
-    picked = pick_terms(queries, token_df(postings), m)
+    if postings is None:
+        postings = saved(token_postings(places), "tokens")  # texts are cut into tokens once
+    if picked is None:
+        picked = saved(pick_terms(queries, token_df(postings, unique(places)), m), "picked")
     # Numbers for the tokens that some query uses.
     used = picked.select("token").distinct().withColumn("term", F.xxhash64("token"))
     numbered = postings.join(used, "token").drop("token")

@@ -39,7 +39,7 @@ def numbered_keys(table: str, *keys: str) -> str:
 
 
 def sql_of(view: str, dialect: str = "spark") -> str:
-    """The SELECT of a view: ev, ev_kd<n>, li<TK>, li4_<d>, ord, ord_ps, emb<d>, prod, cu, doc; lp has text terms."""
+    """The SELECT of a view: ev, ev_kd<n>, li<TK>, li4_<d>, ord, ord_ps, emb<d>, prod, cu, doc, doc_text (with the text); lp has text terms."""
     f = _SPARK if dialect == "spark" else _DUCK
     key = f["key"].format("props")
     if view == "ev":
@@ -76,9 +76,10 @@ def sql_of(view: str, dialect: str = "spark") -> str:
         return "SELECT p_partkey AS obj_id, cast(20 * p_size AS bigint) AS c0, cast(floor(10 * p_retailprice) AS bigint) AS c1, cast(regexp_replace(p_brand, '[^0-9]', '', 'g') AS int) AS term FROM part" if dialect != "spark" else "SELECT p_partkey AS obj_id, cast(20 * p_size AS bigint) AS c0, cast(floor(10 * p_retailprice) AS bigint) AS c1, cast(regexp_replace(p_brand, '[^0-9]', '') AS int) AS term FROM part"
     if view == "cu":
         return f"SELECT c_custkey AS obj_id, cast(floor(c_acctbal) AS bigint) AS c0, cast(400 * c_nationkey AS bigint) AS c1, q.term FROM customer JOIN {numbered_keys('customer', 'c_mktsegment')} q USING (c_mktsegment)"
-    if view == "doc":
+    if view in ("doc", "doc_text"):
+        text = ", text" if view == "doc_text" else ""
         s = "cast(regexp_replace(source, '[^0-9]', '') AS bigint)" if dialect == "spark" else "cast(regexp_replace(source, '[^0-9]', '', 'g') AS bigint)"
-        return f"SELECT doc_id AS obj_id, 5000 * (s % 5) + (7919 * doc_id) % 4001 AS c0, cast(5000 * floor(s / 5) AS bigint) + (104729 * doc_id) % 4001 AS c1, cast(s AS int) AS term FROM (SELECT doc_id, {s} AS s FROM documents) q"
+        return f"SELECT doc_id AS obj_id, 5000 * (s % 5) + (7919 * doc_id) % 4001 AS c0, cast(5000 * floor(s / 5) AS bigint) + (104729 * doc_id) % 4001 AS c1, cast(s AS int) AS term{text} FROM (SELECT doc_id, {s} AS s{text} FROM documents) q"
     raise KeyError(view)
 
 
