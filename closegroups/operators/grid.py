@@ -224,6 +224,15 @@ def grow(near: DataFrame, anchors: DataFrame, bounds: DataFrame, m: int, axes: l
     return groups.select("query_id", "d", order.alias("ids"))
 
 
+def close_bound(cand: DataFrame, start: DataFrame, m: int, metric: str) -> DataFrame:
+    """(query_id, bound, ids): the bounds, lowered by a beam of each anchor's best partial groups to near the best diameter."""
+    if m < 3:
+        return start
+    anchors = saved(cand.join(rarest(cand), "query_id").where(F.col("pos") == F.col("apos")).drop("pos"), "anchors")
+    near = saved(near_anchors(cand, anchors, start, metric), "near")
+    return saved(tightened(start, grow(near, anchors, start, m, axes_of(cand), metric, BEAM), 1), "tightened")
+
+
 def best_of(groups: DataFrame, k: int = 1) -> DataFrame:
     """(query_id, rank, d, ids): the k smallest by diameter, then ids."""
     if k == 1:

@@ -137,12 +137,12 @@ class Rules:
         self.counts["made"] += 1
         lo = tuple(max(x, y) for x, y in zip(a.feasible[0], b.feasible[0], strict=True))
         hi = tuple(min(x, y) for x, y in zip(a.feasible[1], b.feasible[1], strict=True))
-        if self.by_distance:
-            slack = 1e-9 * (1 + self.reach)
-            touching = all(x <= y + slack for x, y in zip(lo, hi, strict=True)) and all(cl <= h + slack and ch >= lo_ - slack for c in members for cl, ch, lo_, h in zip(c.lo, c.hi, lo, hi, strict=True))
-            if not touching or not all(self.near(x, y) for x, y in new):
-                self.counts["distance"] += 1
-                return None
+        slack = 1e-9 * (1 + self.reach)
+        touching = not self.by_distance or all(x <= y + slack for x, y in zip(lo, hi, strict=True)) and all(cl <= h + slack and ch >= lo_ - slack for c in members for cl, ch, lo_, h in zip(c.lo, c.hi, lo, hi, strict=True))
+        # Members further apart than the threshold are in no group together: without this, sets grow with the m-th power of the nodes whatever the checks.
+        if not touching or not all(self.near(x, y) for x, y in new):
+            self.counts["distance"] += 1
+            return None
         if self.by_keyword and self.keyword_conflict(members):
             self.counts["keyword"] += 1
             return None

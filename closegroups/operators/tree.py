@@ -22,7 +22,7 @@ from pyspark.sql.window import Window
 
 from closegroups.functions.shared import saved
 from closegroups.model import GroupQuery
-from closegroups.operators.grid import best_of, candidates, initial_bound, query_table
+from closegroups.operators.grid import best_of, candidates, close_bound, initial_bound, query_table
 from closegroups.operators.lattice import Child, Rules, expand, solve
 from closegroups.plans.index import Index
 
@@ -105,6 +105,8 @@ def search(index: Index, queries: dict[int, GroupQuery], checks: str = "both", k
     if m == 1:
         return best_of(cand.select("query_id", F.lit(0).cast("long").alias("d"), F.array("obj_id").alias("ids")))
     bound = saved(initial_bound(cand, m, metric, how), "bound")
+    if how == "anchor":  # up to twice the best; leaf sets multiply with it
+        bound = close_bound(cand, bound, m, metric)
     has_all = cand.groupBy("query_id").agg(F.count_distinct("pos").alias("n")).where(F.col("n") == m).select("query_id")
     top = index.nodes.where(F.col("level") == index.levels - 1).select("node")
     everywhere = lambda x: F.array_repeat(F.lit(float(x)), len(index.axes))
@@ -137,7 +139,7 @@ def search(index: Index, queries: dict[int, GroupQuery], checks: str = "both", k
         return best_of(solved(frontier, witness))
     if order != "best_first":
         raise ValueError(order)
-    # Waves of the sets with the lowest lower bounds; each wave's result lowers the threshold of the rest.
+    # Waves of the sets with the lowest lower bounds; each wave's result lowers the threshold of the rest. Each is twice the last, so that waves stay few.
     best, rest = witness, frontier
     while True:
         rest = saved(lowered(rest, best), "rest")
@@ -145,6 +147,7 @@ def search(index: Index, queries: dict[int, GroupQuery], checks: str = "both", k
         if not first.limit(1).count():
             return best_of(best)
         stats.waves += 1
+        wave *= 2
         best = solved(first, best)
         rest = rest.join(first.select("query_id", "members"), ["query_id", "members"], "left_anti")
 
