@@ -134,6 +134,7 @@ def build_index(postings: DataFrame, fanout: int = 30, leaf_capacity: int = 4096
     if order not in ("str", "zorder"):
         raise ValueError(order)
     path, begin = path or scratch(postings.sparkSession, "index"), time.perf_counter()
+    postings = saved(postings, "postings")  # the tiling reads it several times
     own = (tiled(postings, leaf_capacity, fanout=fanout) if order == "str" else z_tiled(postings, leaf_capacity, fanout)).drop("parent")
     own.repartitionByRange("leaf").sortWithinPartitions("leaf", "term").write.parquet(f"{path}/tuples")
     tuples, tiled_at = postings.sparkSession.read.parquet(f"{path}/tuples"), time.perf_counter()
