@@ -105,7 +105,7 @@ def search(index: Index, queries: dict[int, GroupQuery], checks: str = "both", k
     if m == 1:
         return best_of(cand.select("query_id", F.lit(0).cast("long").alias("d"), F.array("obj_id").alias("ids")))
     bound = saved(initial_bound(cand, m, metric, how), "bound")
-    if how == "anchor":  # up to twice the best; leaf sets multiply with it
+    if how == "anchor" and checks == "none":  # up to twice the best; without checks leaf sets multiply with it
         bound = close_bound(cand, bound, m, metric)
     has_all = cand.groupBy("query_id").agg(F.count_distinct("pos").alias("n")).where(F.col("n") == m).select("query_id")
     top = index.nodes.where(F.col("level") == index.levels - 1).select("node")
