@@ -8,8 +8,11 @@ from pyspark.sql.window import Window
 
 from closegroups.api import closest_groups
 from closegroups.functions.shared import saved
+from closegroups.operators import packed
+from closegroups.sources.views import axes_of
 
 TOKEN = "[a-z]+"
+LONG_TOKEN = "[a-z]{3,}"  # whole tokens that tokens_of keeps
 
 
 def tokens_of(text: Column, least: int = 3) -> Column:
@@ -48,11 +51,34 @@ def pick_terms(queries: DataFrame, df: DataFrame, m: int = 3) -> DataFrame:
     return picked.join(whole, "query_id", "left_semi").select("query_id", "pos", "token", "df")
 
 
+def asked_terms(queries: DataFrame, df: DataFrame, m: int = 3) -> DataFrame:
+    """(query_id, terms): pick_terms as one row a query, the tokens joined by a space from the rarest on."""
+    own = queries.where("query_id IS NOT NULL").select("query_id", F.explode(tokens_of(F.col("text"))).alias("token")).join(df, "token")
+    nth = F.row_number().over(Window.partitionBy("query_id").orderBy("df", "token"))
+    picked = own.withColumn("pos", nth).where(F.col("pos") <= m).groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("pos", "token"))).alias("own"))  # m tokens a query
+    return picked.where(F.size("own") == m).select("query_id", F.array_join("own.token", " ").alias("terms"))
+
+
+def by_lists(queries: DataFrame, places: DataFrame, m: int, metric: str) -> DataFrame:
+    """geotag by packed lists: a token's places are sent to the sets that use it, and no row a query and place is made."""
+    placed = places.dropna(subset=["obj_id", "c0", "c1"]).select("obj_id", "c0", "c1", F.lower(F.coalesce("text", F.lit(""))).alias("lowered"))
+    layout = packed.layout_of(placed)
+    if layout is None:
+        return queries.limit(0).select("query_id", *[F.lit(None).cast(t).alias(n) for n, t in (("d", "long"), ("ids", "array<long>"), ("x", "double"), ("y", "double"))])
+    vocabulary = queries.select(F.explode(tokens_of(F.col("text"))).alias("token")).distinct()
+    lists = saved(packed.lists_of(packed.postings_of(placed, "lowered", LONG_TOKEN, layout), vocabulary, layout), "lists")
+    asked = saved(asked_terms(queries, lists.where("part = 0").select("token", "df"), m), "asked")
+    found = packed.closest_sets(asked.select("terms").distinct(), lists, layout, metric)
+    return asked.join(found, "terms").select("query_id", "d", "ids", "x", "y")
+
+
 def geotag(queries: DataFrame, places: DataFrame, m: int = 3, metric: str = "l2", postings: DataFrame | None = None, picked: DataFrame | None = None) -> DataFrame:
     """(query_id, d, ids, x, y): the closest group of each text's rarest tokens, and the centre of its box.
 
     queries: query_id, text; places: obj_id, c0, c1, text; postings and picked, where the caller has them: token_postings and pick_terms of these.
     """
+    if postings is None and picked is None and axes_of(places) == ["c0", "c1"]:
+        return by_lists(queries, places, m, metric)
     if postings is None:
         postings = saved(token_postings(places), "tokens")  # texts are cut into tokens once
     if picked is None:
