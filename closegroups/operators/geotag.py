@@ -52,11 +52,11 @@ def pick_terms(queries: DataFrame, df: DataFrame, m: int = 3) -> DataFrame:
 
 
 def asked_terms(queries: DataFrame, df: DataFrame, m: int = 3) -> DataFrame:
-    """(query_id, terms): pick_terms as one row a query, the tokens joined by a space from the rarest on."""
+    """(query_id, terms, weight): pick_terms as one row a query, the tokens joined by a space from the rarest on; weight: the sum of df of all but the last."""
     own = queries.where("query_id IS NOT NULL").select("query_id", F.explode(tokens_of(F.col("text"))).alias("token")).join(df, "token")
     nth = F.row_number().over(Window.partitionBy("query_id").orderBy("df", "token"))
-    picked = own.withColumn("pos", nth).where(F.col("pos") <= m).groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("pos", "token"))).alias("own"))  # m tokens a query
-    return picked.where(F.size("own") == m).select("query_id", F.array_join("own.token", " ").alias("terms"))
+    picked = own.withColumn("pos", nth).where(F.col("pos") <= m).groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("pos", "token"))).alias("own"), F.sum(F.when(F.col("pos") < m, F.col("df")).otherwise(0)).alias("weight"))  # m tokens a query
+    return picked.where(F.size("own") == m).select("query_id", F.array_join("own.token", " ").alias("terms"), "weight")
 
 
 def by_lists(queries: DataFrame, places: DataFrame, m: int, metric: str) -> DataFrame:
@@ -68,7 +68,7 @@ def by_lists(queries: DataFrame, places: DataFrame, m: int, metric: str) -> Data
     vocabulary = queries.select(F.explode(tokens_of(F.col("text"))).alias("token")).distinct()
     lists = saved(packed.lists_of(packed.postings_of(placed, "lowered", LONG_TOKEN, layout), vocabulary, layout), "lists")
     asked = saved(asked_terms(queries, lists.where("part = 0").select("token", "df"), m), "asked")
-    found = packed.closest_sets(asked.select("terms").distinct(), lists, layout, metric)
+    found = packed.closest_sets(asked.select("terms", "weight").distinct(), lists, placed, layout, metric)
     return asked.join(found, "terms").select("query_id", "d", "ids", "x", "y")
 
 

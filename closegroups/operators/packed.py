@@ -3,14 +3,19 @@
 A word's list holds each of its places once, with the smallest id there, in a few bytes a place. Sets are dealt to blocks by their
 most frequent keyword, so that the longest lists travel once; equal sets are solved once. A block looks for groups within a
 distance that grows fourfold until one is found: all groups within it are gone through, so the best of them is the best of all.
+
+Sets of frequent keywords would send long lists to many blocks, but their groups are small. They are looked for by tile first: each
+place goes to its tile and to the tiles within a short reach, so a tile sees all groups of that size around its own places. Only
+sets without a group within the reach go on to the blocks.
 """
 
 from __future__ import annotations
 
+import math
 import re
 from collections import OrderedDict, defaultdict
 from collections.abc import Iterator
-from itertools import count
+from itertools import count, pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +32,9 @@ BLOCK = 2_000_000  # places that the lists of a block hold, about
 CACHED = 8_000_000  # places that a block keeps in the order of some grid
 SLICE = 1_000_000  # partial groups at a time
 FINEST = 8  # side of the finest grid
+FREQUENT = 500  # rows of a set's keywords but the last, from which tiles are tried first
+REACHES = 32  # the reach is this part of the narrowest tile
+SMALL = 400_000  # rows up to which a table is sent to all executors
 LISTS = "token string, df long, n int, part int, places binary"
 FOUND = "terms string, d long, ids array<long>, x double, y double"
 
@@ -174,6 +182,56 @@ def lists_of(postings: DataFrame, vocabulary: DataFrame, layout: Layout) -> Data
     return both.repartition("token").sortWithinPartitions("token").mapInArrow(read, LISTS)
 
 
+class Tiles:
+    """Strips of one axis, each cut along the other, with as many places in each tile."""
+
+    def __init__(self, xs: list[int], ys: list[list[int]], reach: int):
+        self.xs, self.ys, self.reach = np.array(xs, np.int64), [np.array(y, np.int64) for y in ys], reach
+        self.first = np.append(0, np.cumsum([len(y) + 1 for y in ys]))
+
+    @property
+    def count(self) -> int:
+        return int(self.first[-1])
+
+    def own(self, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        """The tile of each place."""
+        strip = np.searchsorted(self.xs, x, "right")
+        out = self.first[strip]
+        for s in np.unique(strip).tolist():
+            out[strip == s] += np.searchsorted(self.ys[s], y[strip == s], "right")
+        return out
+
+    def near(self, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(place, tile) with all tiles within reach, sorted by tile, then place."""
+        lo = np.searchsorted(self.xs, x - self.reach, "right")
+        n = np.searchsorted(self.xs, x + self.reach, "right") - lo + 1
+        place, strip = np.repeat(np.arange(len(x)), n), ranged(lo, n)
+        places, tiles = [], []
+        for s in np.unique(strip).tolist():
+            at = place[strip == s]
+            lo = np.searchsorted(self.ys[s], y[at] - self.reach, "right")
+            n = np.searchsorted(self.ys[s], y[at] + self.reach, "right") - lo + 1
+            places.append(np.repeat(at, n))
+            tiles.append(ranged(lo + self.first[s], n))
+        place, tile = np.concatenate(places), np.concatenate(tiles)
+        order = np.lexsort((place, tile))
+        return place[order], tile[order]
+
+
+def tiles_of(places: DataFrame, layout: Layout, total: int) -> Tiles:
+    """Tiles for lists of so many places in all; the driver gets the cuts."""
+    k = math.ceil(max(-(-total // BLOCK), 2 * places.sparkSession.sparkContext.defaultParallelism) ** 0.5)
+    shares = F.array(*[F.lit(i / k) for i in range(1, k)]) if k > 1 else F.array(F.lit(0.5))
+    at = places.select("c0", "c1").distinct()
+    xs = sorted(set(at.agg(F.percentile_approx("c0", shares)).first()[0]) - {layout.least[0]})
+    strip = F.size(F.filter(F.array(*[F.lit(x) for x in xs]).cast("array<long>"), lambda x: x <= F.col("c0")))
+    cuts = {r.strip: r.y for r in at.groupBy(strip.alias("strip")).agg(F.percentile_approx("c1", shares).alias("y")).collect()}
+    ys = [sorted(set(cuts.get(i, ())) - {layout.least[1]}) for i in range(len(xs) + 1)]
+    far = [layout.least[0] + layout.extent, layout.least[1] + layout.extent]
+    narrowest = min(b - a for line, i in [(xs, 0), *[(y, 1) for y in ys]] for a, b in pairwise([layout.least[i], *line, max([far[i], *[c + 1 for c in line[-1:]]])]))
+    return Tiles(xs, ys, max(1, narrowest // REACHES))
+
+
 class Points:
     """A word's places, and their orders by cell."""
 
@@ -266,12 +324,24 @@ class Solver:
         if met is not None:
             return self.best_of([met[i] for i in back], lists, 0)
         side, everything = self.finest, np.arange(len(own[0].x))
+        likely = self.extent / math.sqrt(len(own[0].x) * len(own[min(1, len(own) - 1)].x))  # below this, pairs of the two shortest lists are rare
+        while 4 * side <= likely:
+            side *= 4
         while True:
             got = self.within(own, back, lists, everything, side)
             if got is not None:
                 return got
             side *= 4
 
+    def solve_near(self, lists: list[Points], core: np.ndarray, reach: int) -> tuple | None:
+        """The same, if it is within reach, for groups whose first member is in the core."""
+        if not len(core):
+            return None
+        met = self.same_place(lists)
+        if met is not None:
+            return self.best_of(met, lists, 0)
+        return self.within(lists, list(range(len(lists))), lists, core, reach) if reach >= self.extent >> 29 else None
+
     def best_of(self, members: list[np.ndarray], lists: list[Points], d: int) -> tuple:
         ids = [p.ids[m] for p, m in zip(lists, members, strict=True)]
         i = np.lexsort(ids[::-1])[0]
@@ -346,10 +416,9 @@ class Solver:
             i = j
 
 
-def dealt(wanted: DataFrame, lists: DataFrame) -> DataFrame:
-    """(terms, block) of the sets of keywords; a keyword whose sets need long lists is dealt to several blocks."""
+def dealt(wanted: DataFrame, sizes: DataFrame) -> DataFrame:
+    """(terms, block) of the sets of keywords; a keyword whose sets need long lists is dealt to several blocks. sizes: token, n."""
     sets = wanted.select("terms", F.split("terms", " ").alias("t")).select("terms", "t", F.element_at("t", -1).alias("last"))
-    sizes = lists.where("part = 0").select("token", "n")
     weights = saved(sets.select("last", F.explode("t").alias("token")).distinct().join(sizes, "token").groupBy("last").agg(F.sum("n").alias("w")), "weights")
     total = weights.agg(F.sum("w").alias("w")).first().w or 0
     blocks = max(-(-total // BLOCK), 4 * wanted.sparkSession.sparkContext.defaultParallelism)
@@ -357,34 +426,84 @@ def dealt(wanted: DataFrame, lists: DataFrame) -> DataFrame:
     return sets.join(weights, "last").select("terms", F.pmod(F.xxhash64("last", share), F.lit(blocks)).alias("block"))
 
 
-def closest_sets(wanted: DataFrame, lists: DataFrame, layout: Layout, metric: str = "l2") -> DataFrame:
-    """FOUND for each of the wanted sets: terms are words joined by a space, from the rarest to the most frequent; lists: LISTS with all of them."""
+def used(lists: DataFrame, needed: DataFrame, name: str) -> DataFrame:
+    """lists joined to needed by token; the lists are not dealt anew where what is needed is a small table."""
+    needed = saved(needed, name)
+    return lists.join(F.broadcast(needed) if needed.count() <= SMALL else needed, "token")
+
+
+def solved(sent: DataFrame, asked: DataFrame, layout: Layout, metric: str, tiles: Tiles | None) -> DataFrame:
+    """FOUND by block. sent: block, token, n, part, places with n places a row; asked: block, terms; tiles: blocks are tiles, and only groups within reach count."""
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, chunks, points, solver = None, {}, {}, None
+        block, chunks, points, solver, cores = None, {}, {}, None, {}
 
         def of(name: str) -> Points:
             if name not in points:
                 points[name] = Points(layout.unpack(np.concatenate(chunks.pop(name))), name)
             return points[name]
 
+        def group(names: list[str]) -> tuple | None:
+            if tiles is None:
+                return solver.solve([of(t) for t in names])
+            if not all(t in points or t in chunks for t in names):
+                return None
+            first = of(names[0])
+            if names[0] not in cores:
+                cores[names[0]] = np.flatnonzero(tiles.own(first.x, first.y) == block)
+            return solver.solve_near([of(t) for t in names], cores[names[0]], tiles.reach)
+
         for b in batches:
             out: list[tuple] = []
             for own, key, n, places in zip(*(b.column(i).to_pylist() for i in (0, 2, 3, 5)), strict=True):
                 if own != block:
-                    block, chunks, points, solver = own, {}, {}, Solver(layout.least[:2], layout.extent, metric)
+                    block, chunks, points, solver, cores = own, {}, {}, Solver(layout.least[:2], layout.extent, metric), {}
                 if places is not None:
-                    rows = min(CHUNK, n - CHUNK * len(chunks.get(key, ())))
-                    chunks.setdefault(key, []).append(expanded(places, rows, layout.size))
-                    continue
-                d, ids, at = solver.solve([of(t) for t in key.split(" ")])
-                xs, ys = zip(*at, strict=True)
-                out.append((key, d, ids, (min(xs) + max(xs)) / 2, (min(ys) + max(ys)) / 2))
+                    chunks.setdefault(key, []).append(expanded(places, n, layout.size))
+                elif (got := group(key.split(" "))) is not None:
+                    xs, ys = zip(*got[2], strict=True)
+                    out.append((key, got[0], got[1], (min(xs) + max(xs)) / 2, (min(ys) + max(ys)) / 2))
             cols = list(zip(*out, strict=True)) or [()] * 5
             yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.string(), pa.int64(), pa.list_(pa.int64()), pa.float64(), pa.float64()), strict=True)], ["terms", "d", "ids", "x", "y"])
 
-    blocks = saved(dealt(wanted, lists), "blocks")
-    needed = blocks.select("block", F.explode(F.split("terms", " ")).alias("token")).distinct()
-    sent = needed.join(lists, "token").select("block", F.lit(0).alias("kind"), F.col("token").alias("key"), "n", "part", "places")
-    asked = blocks.select("block", F.lit(1).alias("kind"), F.col("terms").alias("key"), F.lit(0).alias("n"), F.lit(0).alias("part"), F.lit(None).cast("binary").alias("places"))
-    return sent.unionByName(asked).repartition("block").sortWithinPartitions("block", "kind", "key", "part").mapInArrow(read, FOUND)
+    rows = sent.select("block", F.lit(0).alias("kind"), F.col("token").alias("key"), "n", "part", "places")
+    sets = asked.select("block", F.lit(1).alias("kind"), F.col("terms").alias("key"), F.lit(0).alias("n"), F.lit(0).alias("part"), F.lit(None).cast("binary").alias("places"))
+    return rows.unionByName(sets).repartition("block").sortWithinPartitions("block", "kind", "key", "part").mapInArrow(read, FOUND)
+
+
+def tiled(lists: DataFrame, layout: Layout, tiles: Tiles) -> DataFrame:
+    """(block, token, n, part, places): what each tile gets of the lists."""
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out: list[tuple] = []
+            for token, n, part, places in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                rows = expanded(places, n, layout.size)
+                x, y, _ = layout.unpack(rows)
+                place, tile = tiles.near(x, y)
+                at = np.append(np.flatnonzero(first_of([tile])), len(tile)).tolist()
+                out += [(int(tile[i]), token, j - i, part, compressed(rows[place[i:j]])) for i, j in pairwise(at)]
+            cols = list(zip(*out, strict=True)) or [()] * 5
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, (pa.int64(), pa.string(), pa.int32(), pa.int32(), pa.binary()), strict=True)], ["block", "token", "n", "part", "places"])
+
+    return lists.select("token", "n", "part", "places").mapInArrow(read, "block long, token string, n int, part int, places binary")
+
+
+def closest_sets(wanted: DataFrame, lists: DataFrame, places: DataFrame, layout: Layout, metric: str = "l2") -> DataFrame:
+    """FOUND for each of the wanted sets (terms, weight): terms are words joined by a space, from the rarest to the most frequent; weight: the rows of all but the last.
+
+    lists: LISTS with all the words; places: c0, c1 of what they were made of.
+    """
+    sizes = lists.where("part = 0").select("token", "n")
+    rows = lists.withColumn("n", F.least(F.lit(CHUNK), F.col("n") - F.col("part") * CHUNK))
+    words = F.explode(F.split("terms", " ")).alias("token")
+    total = sizes.agg(F.sum("n").alias("n")).first().n or 0
+    tiles = tiles_of(places, layout, total)
+    tried = wanted.where(F.col("weight") >= FREQUENT)
+    sent = tiled(used(rows, tried.select(words).distinct(), "frequent"), layout, tiles)
+    asked = tried.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(tiles.count - 1).cast("long"))).alias("block"), "terms")
+    best = solved(sent, asked, layout, metric, tiles).groupBy("terms").agg(F.min(F.struct("d", "ids", "x", "y")).alias("g"))
+    near = saved(best.select("terms", "g.*"), "near")
+    blocks = saved(dealt(wanted.join(near, "terms", "left_anti"), sizes), "blocks")
+    sent = used(rows, blocks.select("block", words).distinct(), "needed")
+    return near.unionByName(solved(sent, blocks, layout, metric, None))
